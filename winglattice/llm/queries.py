@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from . import decontaminate, exact_dedup, simhash_dedup, substring_dedup, url_filter
+from . import decontaminate, exact_dedup, quality_qda, simhash_dedup, substring_dedup, suffix_dedup, url_filter
 
 QUERIES = {
     "op2_url_filter": url_filter.op2_url_filter,
     "op3_simhash_pigeonring": simhash_dedup.op3_simhash_pigeonring,
     "op5_decontaminate": decontaminate.op5_decontaminate,
     "op6_substring_dedup": substring_dedup.op6_substring_dedup,
+    "op7_quality_qda": quality_qda.op7_quality_qda,
+    "op9_suffix_dedup": suffix_dedup.op9_suffix_dedup,
     "op10_exact_dedup": exact_dedup.op10_exact_dedup,
 }
 ORACLES = {

@@ -39,7 +39,10 @@ def host_and_path(url: Column) -> tuple[Column, Column]:
 
 def make_rules(spark: SparkSession, rules) -> DataFrame:
     """Rules as a table: host (lower case), path, verdict."""
-    return spark.createDataFrame([(h, p, v) for h, p, v in rules], "host string, path string, verdict string")
+    rows = [F.struct(F.lit(h).alias("host"), F.lit(p).alias("path"), F.lit(v).alias("verdict")) for h, p, v in rules]
+    if not rows:
+        return spark.createDataFrame([], "host string, path string, verdict string")
+    return spark.range(1).select(F.inline(F.array(*rows)))
 
 
 def apply_rules(urls: DataFrame, rules: DataFrame, url_col: str = "url", default: str = DEFAULT_VERDICT) -> DataFrame:

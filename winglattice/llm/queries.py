@@ -2,9 +2,19 @@
 
 from __future__ import annotations
 
-from . import decontaminate, exact_dedup, quality_qda, simhash_dedup, substring_dedup, suffix_dedup, url_filter
+from . import decontaminate, exact_dedup, packing, quality_qda, simhash_dedup, substring_dedup, suffix_dedup, url_filter
+
+
+
+def pipeline(spark, sf_dir):
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
 
 QUERIES = {
+    "pipeline": pipeline,
+    "op1_length_packing": packing.op1_length_packing,
     "op2_url_filter": url_filter.op2_url_filter,
     "op3_simhash_pigeonring": simhash_dedup.op3_simhash_pigeonring,
     "op5_decontaminate": decontaminate.op5_decontaminate,

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, exact_dedup, packing, quality_qda, simhash_dedup, substring_dedup, suffix_dedup, url_filter
+from . import decontaminate, exact_dedup, packing, pii_spans, quality_qda, simhash_dedup, substring_dedup, suffix_dedup, url_filter
 
 
 
@@ -20,6 +20,7 @@ QUERIES = {
     "op5_decontaminate": decontaminate.op5_decontaminate,
     "op6_substring_dedup": substring_dedup.op6_substring_dedup,
     "op7_quality_qda": quality_qda.op7_quality_qda,
+    "op8_pii_spans": pii_spans.op8_pii_spans,
     "op9_suffix_dedup": suffix_dedup.op9_suffix_dedup,
     "op10_exact_dedup": exact_dedup.op10_exact_dedup,
 }

@@ -11,13 +11,11 @@ id is reported under the id ``null``; repeated benchmark rows count once by id;
 
 from __future__ import annotations
 
-import hashlib
-
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD_CHARS, Words, blocks, group_starts, materialise, table, windows
+from .common import WORD_CHARS, Words, blocks, materialise, table, windows
 
 PART_BYTES = 16 << 20  #: benchmark text in one broadcast
 _SIEVE_BITS = 22
@@ -82,9 +80,9 @@ def _benchmark_parts(benchmark: DataFrame, id_col: str, text_col: str, part_byte
 
 
 def scan(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_col: str = "item_id", item_text: str = "text", size: int = 13, part_bytes: int = PART_BYTES) -> DataFrame:
-    """``docs`` with _n_words, _spans (start and end word of each maximal hit run) and _items (sorted ids as strings)."""
+    """``docs`` with _wl_n_words, _wl_spans (start and end word of each maximal hit run) and _wl_items (sorted ids as strings)."""
     sc = docs.sparkSession.sparkContext
-    df = docs.select("*", F.lit(0).cast("long").alias("_n_words"), F.expr("cast(array() as array<struct<s:bigint,e:bigint>>)").alias("_spans"), F.expr("cast(array() as array<string>)").alias("_items"))
+    df = docs.select("*", F.lit(0).cast("long").alias("_wl_n_words"), F.expr("cast(array() as array<struct<s:bigint,e:bigint>>)").alias("_wl_spans"), F.expr("cast(array() as array<string>)").alias("_wl_items"))
     parts = _benchmark_parts(benchmark, item_col, item_text, part_bytes)
     for part in parts:
         tables = sc.broadcast(window_table([(r["i"], r["t"]) for r in part.collect()], size))  # at most part_bytes of text
@@ -128,12 +126,12 @@ def _scanner(tables, text_at: int):
 
 
 def hit_words():
-    return F.aggregate("_spans", F.lit(0).cast("long"), lambda acc, x: acc + x["e"] - x["s"])
+    return F.aggregate("_wl_spans", F.lit(0).cast("long"), lambda acc, x: acc + x["e"] - x["s"])
 
 
 def is_contaminated():
     """The contract's rule: some word is hit, and hit words are a twentieth of all words or more."""
-    return (hit_words() > 0) & (hit_words() * 20 >= F.col("_n_words"))
+    return (hit_words() > 0) & (hit_words() * 20 >= F.col("_wl_n_words"))
 
 
 def _cut(text: str, spans) -> str:
@@ -165,16 +163,16 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, remove: str = "document
             cols = [pa.array(texts, b.schema.field(k).type) if k == at else b.column(k) for k in range(b.num_columns - 1)]
             yield pa.RecordBatch.from_arrays(cols, names=b.schema.names[:-1])
 
-    return found.select(*docs.columns, "_spans").mapInArrow(run, kinds)
+    return found.select(*docs.columns, "_wl_spans").mapInArrow(run, kinds)
 
 
 def op5_decontaminate(spark, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return scan(docs, table(spark, sf_dir, "benchmark")).select(
         "doc_id",
-        F.col("_n_words").alias("n_words"),
+        F.col("_wl_n_words").alias("n_words"),
         hit_words().alias("n_hit"),
-        F.size("_items").cast("long").alias("n_items"),
-        F.sha2(F.array_join("_items", ","), 256).alias("items_sha256"),
+        F.size("_wl_items").cast("long").alias("n_items"),
+        F.sha2(F.array_join("_wl_items", ","), 256).alias("items_sha256"),
         is_contaminated().alias("contaminated"),
     )

@@ -51,12 +51,12 @@ def drop_exact_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     repeats = docs.groupBy(id_col).count().where((F.col("count") > 1) & F.col(id_col).isNotNull())
     if repeats.limit(1).count():  # rows that repeat an id: keep one of those that repeat the text too
         plain = kept.join(repeats, id_col, "left_anti").select(*docs.columns)
-        order = Window.partitionBy(id_col, "_h128").orderBy(F.char_length(text_or_empty(text_col)).desc())
+        order = Window.partitionBy(id_col, "_wl_digest").orderBy(F.char_length(text_or_empty(text_col)).desc())
         twice = (
             kept.join(repeats.select(id_col), id_col, "left_semi")
-            .withColumn("_h128", F.sha2(without_spaces(text_or_empty(text_col)), 256))
-            .withColumn("_copy", F.row_number().over(order))
-            .where("_copy = 1")
+            .withColumn("_wl_digest", F.sha2(without_spaces(text_or_empty(text_col)), 256))
+            .withColumn("_wl_copy", F.row_number().over(order))
+            .where("_wl_copy = 1")
             .select(*docs.columns)
         )
         kept = plain.unionByName(twice)

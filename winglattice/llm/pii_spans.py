@@ -138,7 +138,8 @@ def _vote(yes: Column, no: Column) -> Column:
 def votes(s: Column) -> list[Column]:
     m, kind = s["m"], s["kind"]
     lower = F.lower(m)
-    strict = (F.char_length(m) <= 254) & _by_kind(kind, STRICT, lambda p: m.rlike(p))  # longer ones could exhaust the pattern stack
+    short = F.when(F.char_length(m) <= 254, m).otherwise("")  # a longer one could exhaust the pattern stack
+    strict = _by_kind(kind, STRICT, lambda p: short.rlike(p))
     good = F.when(s["loose"], F.when(kind == "card", F.call_function("luhn_check", _digits(m))).when(kind == "phone", F.char_length(_digits(m)) == 10)).otherwise(s["ok"])
     listed = _by_kind(kind, LISTED, lambda p: lower.rlike(p))
     unlisted = _by_kind(kind, UNLISTED, lambda p: lower.rlike(p))
@@ -280,11 +281,16 @@ def redact(docs: DataFrame, text_col: str = "text", mark: str = "[{}]") -> DataF
     """``docs`` with every base match in the text replaced by the mark of its kind."""
     out = text_or_empty(text_col)
     for k in KINDS:
-        hits = F.filter(F.regexp_extract_all(out, F.lit(BASE[k]), F.lit(0)), lambda m, k=k: _valid(k, m))
-        out = F.when(out.rlike(BASE[k]), F.aggregate(F.array_sort(F.array_distinct(hits), lambda a, b: F.char_length(b) - F.char_length(a)), out, lambda t, m, k=k: F.replace(t, m, F.lit(mark.format(k.upper()))))).otherwise(out)
+        out = _replace_matches(out, k, mark.format(k.upper()))
     return docs.withColumn(text_col, F.when(F.col(text_col).isNotNull(), out))
 
 
+def _replace_matches(text: Column, kind: str, mark: str) -> Column:
+    hits = F.filter(F.regexp_extract_all(text, F.lit(BASE[kind]), F.lit(0)), lambda m: _valid(kind, m))
+    longest_first = F.array_sort(F.array_distinct(hits), lambda a, b: F.char_length(b) - F.char_length(a))
+    return F.when(text.rlike(BASE[kind]), F.aggregate(longest_first, text, lambda t, m: F.replace(t, m, F.lit(mark)))).otherwise(text)
+
+
 def op8_pii_spans(spark, sf_dir: str) -> DataFrame:
     out = find_spans(table(spark, sf_dir, "documents"))
     count = lambda k: F.size(F.filter("base", lambda s: s["kind"] == k)).cast("long").alias(f"n_{k}")

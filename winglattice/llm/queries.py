@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, exact_dedup, packing, pii_spans, quality_qda, simhash_dedup, substring_dedup, suffix_dedup, url_filter
+from . import decontaminate, exact_dedup, packing, pii_spans, quality_qda, simhash_dedup, substring_dedup, suffix_dedup, url_filter, warc_derivatives
 
 
 
@@ -17,6 +17,7 @@ QUERIES = {
     "op1_length_packing": packing.op1_length_packing,
     "op2_url_filter": url_filter.op2_url_filter,
     "op3_simhash_pigeonring": simhash_dedup.op3_simhash_pigeonring,
+    "op4_warc_derivatives": warc_derivatives.op4_warc_derivatives,
     "op5_decontaminate": decontaminate.op5_decontaminate,
     "op6_substring_dedup": substring_dedup.op6_substring_dedup,
     "op7_quality_qda": quality_qda.op7_quality_qda,

@@ -18,7 +18,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import table, text_or_empty
+from .common import materialise, table, text_or_empty
 
 MAX_LEN, BUDGET, BUCKETS = 2048, 65_536, 16
 SHARD_ROWS = 100_000  #: sequences that one (bucket, shard) ranks, about
@@ -84,7 +84,7 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length
     A batch is named by (bucket, batch); it holds at most budget // bucket_len sequences (one if a sequence exceeds the budget).
     """
     n = word_count(text_or_empty(text_col)) if length is None else F.coalesce(length, F.lit(0))
-    base = docs.select(F.col(id_col).alias("doc_id"), n.cast("long").alias("_n"))
+    base = materialise(docs.select(F.col(id_col).alias("doc_id"), n.cast("long").alias("_n")), "lengths")  # texts are read once
     pieces = F.greatest(F.ceil(F.col("_n") / max_len), F.lit(1))
     seqs = base.select("doc_id", "_n", F.explode(F.sequence(F.lit(0).cast("long"), pieces - 1)).alias("chunk")).select(
         "doc_id", "chunk", (F.col("chunk") * max_len).alias("start"), F.least(F.lit(max_len), F.col("_n") - F.col("chunk") * max_len).alias("n_tokens")

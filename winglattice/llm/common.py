@@ -179,6 +179,25 @@ class Words:
         return out
 
 
+_calm = False
+
+
+def return_freed_memory() -> None:
+    """Let glibc map arrays over nine megabytes on their own, so that freeing them gives the memory back.
+
+    By default it raises that size as arrays are freed, and a worker that serves many groups keeps their peaks.
+    """
+    global _calm
+    if not _calm:
+        _calm = True
+        import ctypes
+
+        try:
+            ctypes.CDLL("libc.so.6").mallopt(-3, 9 << 20)  # M_MMAP_THRESHOLD
+        except (OSError, AttributeError):
+            pass  # another C library: nothing to set
+
+
 def blocks(batch, text_at: int, limit: int = 1 << 20):
     """Cut an Arrow batch into runs of rows of about ``limit`` text bytes.
 
@@ -188,6 +207,7 @@ def blocks(batch, text_at: int, limit: int = 1 << 20):
     import pyarrow as pa
     import pyarrow.compute as pc
 
+    return_freed_memory()
     col = batch.column(text_at)
     if isinstance(col, pa.ChunkedArray):
         col = pa.concat_arrays(col.chunks) if col.num_chunks != 1 else col.chunk(0)
@@ -221,6 +241,7 @@ def pack(*arrays: np.ndarray) -> bytes:
 
 
 def unpack(data: bytes, *kinds) -> list[np.ndarray]:
+    return_freed_memory()
     raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(data), np.uint8)
     n = int(raw[:8].view(np.int64)[0])
     at, out = 8, []

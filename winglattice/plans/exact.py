@@ -29,7 +29,7 @@ def all_worlds(edges: DataFrame, max_edges: int = MAX_EDGES) -> DataFrame:
 
 
 def butterfly_masks(edges: DataFrame, max_edges: int = MAX_EDGES) -> DataFrame:
-    bits = _numbered(edges, max_edges).select("edge_id", F.shiftleft(F.lit(1).cast("long"), F.col("bit")).alias("m"))
+    bits = _numbered(edges, max_edges).select("edge_id", F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit")).alias("m"))
     b = with_edges(butterflies(edges), edges)
     return b.withColumn("edge_id", F.explode("edges")).join(F.broadcast(bits), "edge_id").groupBy(*KEY, "w").agg(F.sum("m").alias("need"))
 

@@ -39,7 +39,7 @@ def edge_words(cands: DataFrame, edges: DataFrame, n_trials: int, seed: str, coi
     blocks = (n_trials + 63) // 64
     word = e.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
     bits = word.withColumn("bit", F.explode(F.sequence(F.lit(0), F.lit(63)))).withColumn("trial", F.col("block") * 64 + F.col("bit")).where(F.col("trial") < n_trials)
-    one = F.when(present(seed, coin), F.shiftleft(F.lit(1).cast("long"), F.col("bit"))).otherwise(F.lit(0).cast("long"))
+    one = F.when(present(seed, coin), F.call_function("shiftleft", F.lit(1).cast("long"), F.col("bit"))).otherwise(F.lit(0).cast("long"))
     return bits.groupBy("edge_id", "block").agg(F.bit_or(one).alias("word"))
 
 

@@ -32,10 +32,10 @@ from .common import blocks, by_bucket, drop_materialised, group_starts, material
 from .suffix_merge import decode, front_code, merge
 
 SIZE, GRAM = 50, 16
-BUCKET_MB = 24  #: megabytes of text in one bucket of documents or suffixes
+BUCKET_MB = 12  #: megabytes of text in one bucket of documents or suffixes
 SEGMENT = 1 << 19  #: bytes of one text that are worked on at once
 FLUSH = 1_000_000  #: anchors that a task gathers before it sends them
-RUN = 200_000  #: entries of one sorted run
+RUN = 150_000  #: entries of one sorted run
 SAMPLE = 16  #: one bucket in so many is sampled for range limits, at least 4 buckets; limits steer balance, not results
 _POSITION = np.uint64(21)
 

@@ -27,5 +27,8 @@ QUERIES = {
 }
 ORACLES = {
     "op2_url_filter": url_filter.OP2_SQL,
+    "op5_decontaminate": decontaminate.OP5_SQL,
+    "op6_substring_dedup": substring_dedup.OP6_SQL,
+    "op9_suffix_dedup": suffix_dedup.OP9_SQL,
     "op10_exact_dedup": exact_dedup.OP10_SQL,
 }

@@ -184,3 +184,16 @@ def dedup_substrings(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
 
 def op6_substring_dedup(spark, sf_dir: str) -> DataFrame:
     return dedup_substrings(table(spark, sf_dir, "documents"), with_text=False)
+
+
+OP6_SQL = """
+WITH t AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS ws FROM documents),
+p AS (SELECT doc_id, ws, unnest(range(1, len(ws) + 1)) AS i FROM t),
+k AS MATERIALIZED (SELECT doc_id, i, CASE WHEN i + 49 <= len(ws) THEN md5(array_to_string(ws[i:i + 49], ' ')) END AS h, ws[i] AS w FROM p),
+f AS (SELECT h, min(doc_id) AS first FROM k WHERE h IS NOT NULL GROUP BY 1),
+m AS (SELECT k.doc_id, k.i, k.w, max(CAST(coalesce(f.first < k.doc_id, false) AS INT)) OVER (PARTITION BY k.doc_id ORDER BY k.i ROWS BETWEEN 49 PRECEDING AND CURRENT ROW) AS gone
+      FROM k LEFT JOIN f USING (h)),
+g AS (SELECT doc_id, count(*) AS n_words, CAST(sum(gone) AS BIGINT) AS n_removed, string_agg(w, ' ' ORDER BY i) FILTER (gone = 0) AS kept FROM m GROUP BY 1)
+SELECT t.doc_id, coalesce(n_words, 0) AS n_words, coalesce(n_removed, 0) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+FROM t LEFT JOIN g USING (doc_id)
+"""

@@ -477,3 +477,18 @@ def _range_limits(sampled: DataFrame, parts: int) -> list[bytes]:
 
 def op9_suffix_dedup(spark, sf_dir: str) -> DataFrame:
     return dedup_suffixes(table(spark, sf_dir, "documents"), with_text=False)
+
+
+OP9_SQL = """
+WITH t AS (SELECT doc_id, hex(coalesce(text, '')) AS x FROM documents),
+p AS (SELECT doc_id, x, unnest(range(0, CAST(length(x) // 2 AS BIGINT))) AS i FROM t),
+k AS MATERIALIZED (SELECT doc_id, i, CASE WHEN 2 * i + 100 <= length(x) THEN md5_number(substr(x, CAST(2 * i + 1 AS BIGINT), 100)) END AS h FROM p),
+f AS (SELECT h, min(doc_id) AS first FROM k WHERE h IS NOT NULL GROUP BY 1),
+m AS MATERIALIZED (SELECT k.doc_id, k.i, max(CAST(coalesce(f.first < k.doc_id, false) AS INT)) OVER (PARTITION BY k.doc_id ORDER BY k.i ROWS BETWEEN 49 PRECEDING AND CURRENT ROW) AS gone
+      FROM k LEFT JOIN f USING (h)),
+s AS (SELECT *, coalesce(lag(gone) OVER (PARTITION BY doc_id ORDER BY i), 0) AS before FROM m),
+g AS (SELECT doc_id, count(*) AS n_bytes, CAST(sum(gone) AS BIGINT) AS n_removed, count(*) FILTER (gone = 1 AND before = 0) AS n_spans, list(i ORDER BY i) FILTER (gone = 0) AS rest FROM s GROUP BY 1)
+SELECT t.doc_id, coalesce(n_bytes, 0) AS n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans,
+       sha256(unhex(CASE WHEN n_removed > 0 THEN coalesce(array_to_string([substr(x, CAST(2 * j + 1 AS BIGINT), 2) FOR j IN rest], ''), '') ELSE x END)) AS kept_sha256
+FROM t LEFT JOIN g USING (doc_id)
+"""

@@ -378,3 +378,426 @@ def _cube(spark, sf):
 _COST_SQL = "(VALUES " + ", ".join(f"('{a}', '{b}', CAST({c} AS DOUBLE))" for a, b, c in _COSTS) + ") t(workload, method, seconds)"
 add("speedup_cube", _cube, f"SELECT workload, method, CAST(grouping_id(workload, method) AS BIGINT) AS level, sum(seconds) AS seconds FROM {_COST_SQL} GROUP BY CUBE (workload, method)")
 add("speedup_table", lambda spark, sf: ms.speedups(_grid(spark, _COSTS, "workload string, method string, seconds double")), f"SELECT a.workload, a.method AS slow, b.method AS fast, a.seconds / b.seconds AS speedup FROM {_COST_SQL} a(workload, method, seconds) JOIN {_COST_SQL} b(workload, method, seconds) ON a.workload = b.workload AND a.method <> b.method".replace(") t(workload, method, seconds)", ")"))
+
+# ------------------------------------------------------------------------------------- relational operators
+
+
+def _t(spark, sf, name):
+    from .sources.tables import load_table
+
+    return load_table(spark, sf, name)
+
+
+def _cents(c):
+    return F.floor(F.col(c) * 100 + 0.5).cast("long")
+
+
+_C = "CAST(floor({} * 100 + 0.5) AS BIGINT)"
+
+
+def _op(name, sql):
+    def deco(fn):
+        add(name, fn, sql)
+        return fn
+
+    return deco
+
+
+@_op("op_project", "SELECT edge_id, l + r AS ends, w * 2 AS w2, CASE WHEN p_bp >= 5000 THEN 'likely' ELSE 'unlikely' END AS kind, CAST(w AS DOUBLE) / 2 AS half FROM (" + edges_sql("g7") + ")")
+def _project(spark, sf):
+    return rel.project(graph(spark, sf, "g7"), edge_id="edge_id", ends="l + r", w2="w * 2", kind="case when p_bp >= 5000 then 'likely' else 'unlikely' end", half="cast(w as double) / 2")
+
+
+@_op("op_heavy", "SELECT count(*) AS n, min(w) AS w FROM (" + edges_sql("g2") + ") WHERE w >= 4900")
+def _heavy(spark, sf):
+    return rel.heavy(graph(spark, sf, "g2"), 4900).agg(F.count(F.lit(1)).alias("n"), F.min("w").alias("w"))
+
+
+@_op("op_certain_possible", "SELECT count(*) FILTER (p_bp = 10000) AS certain, count(*) FILTER (p_bp >= 9000) AS possible FROM (" + edges_sql("g2") + ")")
+def _certain(spark, sf):
+    e = graph(spark, sf, "g2")
+    return rel.certain(e).agg(F.count(F.lit(1)).alias("certain")).crossJoin(F.broadcast(rel.possible(e, 9000).agg(F.count(F.lit(1)).alias("possible"))))
+
+
+@_op("op_parity_split", "SELECT CASE WHEN l_partkey % 2 = 1 THEN l_partkey ELSE l_suppkey END AS l, CASE WHEN l_partkey % 2 = 0 THEN l_partkey ELSE l_suppkey END AS r, count(*) AS n FROM lineitem WHERE (l_partkey + l_suppkey) % 2 = 1 GROUP BY 1, 2")
+def _parity(spark, sf):
+    return rel.parity_split(_t(spark, sf, "lineitem"), "l_partkey", "l_suppkey").groupBy("l", "r").agg(F.count(F.lit(1)).alias("n"))
+
+
+@_op("op_sample_vertices", f"SELECT count(*) AS edges, CAST(sum(w) AS BIGINT) AS w FROM ({edges_sql('g2')}) WHERE {_KEPT.format(s='l', pct=40)} AND {_KEPT.format(s='r', pct=40)}")
+def _sample(spark, sf):
+    return rel.sample_vertices(graph(spark, sf, "g2"), 40).agg(F.count(F.lit(1)).alias("edges"), F.sum("w").alias("w"))
+
+
+_PRUNE = "WITH e0 AS MATERIALIZED (" + edges_sql("f5") + "), e1 AS (SELECT * FROM e0 WHERE l IN (SELECT l FROM e0 GROUP BY 1 HAVING count(*) >= 2)), e2 AS (SELECT * FROM e1 WHERE r IN (SELECT r FROM e1 GROUP BY 1 HAVING count(*) >= 2)) SELECT edge_id, l, r, w FROM e2"
+
+
+@_op("op_prune_low_degree", _PRUNE)
+def _prune(spark, sf):
+    return rel.prune_low_degree(toy(spark, "f5"), 1).select("edge_id", "l", "r", "w")
+
+
+@_op("op_butterflies_at", f"WITH {o.edges('g7')}, {_BACKBONE} SELECT {K}, w FROM b WHERE 3 IN (l1, l2)")
+def _at(spark, sf):
+    return rel.butterflies_at(graph(spark, sf, "g7"), "l", 3)
+
+
+@_op("op_restrict_region", "SELECT e.edge_id, e.l, e.r, e.w FROM (" + edges_sql("g7") + ") e WHERE l IN (SELECT n_nationkey FROM nation JOIN region ON n_regionkey = r_regionkey WHERE r_regionkey = 1)")
+def _restrict(spark, sf):
+    ids = _t(spark, sf, "nation").join(F.broadcast(_t(spark, sf, "region")), F.col("n_regionkey") == F.col("r_regionkey")).where("r_regionkey = 1").select(F.col("n_nationkey").cast("long"))
+    return rel.restrict(graph(spark, sf, "g7"), "l", ids).select("edge_id", "l", "r", "w")
+
+
+@_op("op_predicates", "SELECT CASE WHEN p_brand LIKE 'Brand#1%' THEN 'one' WHEN regexp_matches(p_brand, '#2[0-5]$') THEN 'two' ELSE 'rest' END AS kind, count(*) AS n, count(*) FILTER (p_size BETWEEN 10 AND 20) AS mid, count(*) FILTER (p_size IN (1, 2, 3)) AS small, count(*) FILTER (p_type IS NULL) AS nulls FROM part GROUP BY 1")
+def _predicates(spark, sf):
+    kind = F.when(F.col("p_brand").like("Brand#1%"), "one").when(F.col("p_brand").rlike("#2[0-5]$"), "two").otherwise("rest")
+    return _t(spark, sf, "part").groupBy(kind.alias("kind")).agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("p_size").between(10, 20)).alias("mid"), F.count_if(F.col("p_size").isin(1, 2, 3)).alias("small"), F.count_if(F.col("p_type").isNull()).alias("nulls"))
+
+
+@_op("op_semi", "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 400000)")
+def _semi(spark, sf):
+    return _t(spark, sf, "customer").join(_t(spark, sf, "orders").where("o_totalprice > 400000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey")
+
+
+@_op("op_anti", "SELECT p_partkey FROM part WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_partkey = p_partkey AND l_quantity = 50)")
+def _anti(spark, sf):
+    return _t(spark, sf, "part").join(_t(spark, sf, "lineitem").where("l_quantity = 50"), F.col("p_partkey") == F.col("l_partkey"), "left_anti").select("p_partkey")
+
+
+_FULL_A, _FULL_B = "SELECT user_id AS u, count(*) AS clicks FROM events WHERE event_type = 'click' AND user_id % 2 = 0 GROUP BY 1", "SELECT user_id AS u, count(*) AS buys FROM events WHERE event_type = 'purchase' AND user_id % 3 = 0 GROUP BY 1"
+
+
+def _side(spark, sf, kind, mod, name):
+    return _t(spark, sf, "events").where((F.col("event_type") == kind) & (F.col("user_id") % mod == 0)).groupBy(F.col("user_id").alias("u")).agg(F.count(F.lit(1)).alias(name))
+
+
+for _how in ("full", "left", "right"):
+    add(f"op_{_how}_outer", lambda spark, sf, how=_how: _side(spark, sf, "click", 2, "clicks").join(_side(spark, sf, "purchase", 3, "buys"), "u", how).select("u", "clicks", "buys"), f"SELECT u, clicks, buys FROM ({_FULL_A}) {_how.upper()} JOIN ({_FULL_B}) USING (u)")
+
+
+@_op("op_range_join", "SELECT l.edge_id, b.i AS band FROM (" + edges_sql("g7") + ") l JOIN (SELECT i, 2000 + 100 * i AS lo, 2000 + 100 * i + 150 AS hi FROM range(0, 12) t(i)) b ON l.w >= b.lo AND l.w < b.hi")
+def _range(spark, sf):
+    bands = spark.range(0, 12).select(F.col("id").alias("band"), (F.col("id") * 100 + 2000).alias("lo"), (F.col("id") * 100 + 2150).alias("hi"))
+    return rel.range_join(graph(spark, sf, "g7"), "w", bands, "lo", "hi", 100).select("edge_id", "band")
+
+
+@_op("op_theta", "SELECT a.edge_id, count(*) AS heavier FROM (" + edges_sql("g7") + ") a JOIN (" + edges_sql("g7") + ") b ON b.l = a.l AND b.w > a.w GROUP BY 1")
+def _theta(spark, sf):
+    e = graph(spark, sf, "g7")
+    b = e.select(F.col("l").alias("lb"), F.col("w").alias("wb"))
+    return e.join(b, (F.col("lb") == F.col("l")) & (F.col("wb") > F.col("w"))).groupBy("edge_id").agg(F.count(F.lit(1)).alias("heavier"))
+
+
+@_op("op_cross", "SELECT r_regionkey, trial FROM region, range(4) t(trial)")
+def _cross(spark, sf):
+    return _t(spark, sf, "region").select("r_regionkey").crossJoin(F.broadcast(spark.range(4).withColumnRenamed("id", "trial")))
+
+
+@_op("op_null_safe", "SELECT count(*) AS n FROM (SELECT CASE WHEN n_nationkey % 5 = 0 THEN NULL ELSE n_regionkey END AS k FROM nation) a JOIN (SELECT CASE WHEN r_regionkey = 0 THEN NULL ELSE r_regionkey END AS k FROM region) b ON a.k IS NOT DISTINCT FROM b.k")
+def _null_safe(spark, sf):
+    a = _t(spark, sf, "nation").select(F.when(F.col("n_nationkey") % 5 != 0, F.col("n_regionkey")).alias("ka"))
+    b = _t(spark, sf, "region").select(F.when(F.col("r_regionkey") != 0, F.col("r_regionkey")).alias("kb"))
+    return a.join(b, F.col("ka").eqNullSafe(F.col("kb"))).agg(F.count(F.lit(1)).alias("n"))
+
+
+@_op("op_asof", f"WITH c AS (SELECT event_id, user_id, ts FROM events WHERE event_type = 'purchase'), k AS (SELECT user_id, ts, max({_C.format('value')}) AS cents FROM events WHERE event_type = 'click' GROUP BY 1, 2) SELECT c.event_id, k.cents AS asof_cents FROM c ASOF LEFT JOIN k ON c.user_id = k.user_id AND c.ts >= k.ts")
+def _asof(spark, sf):
+    ev = _t(spark, sf, "events").withColumn("cents", _cents("value"))
+    clicks = ev.where("event_type = 'click'").groupBy("user_id", "ts").agg(F.max("cents").alias("cents"))
+    return rel.asof_join(ev.where("event_type = 'purchase'").select("event_id", "user_id", "ts"), clicks, "user_id", "ts", "ts", "cents").select("event_id", "asof_cents")
+
+
+@_op("op_star_join", "SELECT n_name, count(*) AS n, CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS q FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey WHERE r_regionkey < 2 GROUP BY 1")
+def _star(spark, sf):
+    j = _t(spark, sf, "lineitem").join(_t(spark, sf, "orders"), F.col("l_orderkey") == F.col("o_orderkey")).join(_t(spark, sf, "customer"), F.col("o_custkey") == F.col("c_custkey"))
+    j = j.join(F.broadcast(_t(spark, sf, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).join(F.broadcast(_t(spark, sf, "region")), F.col("n_regionkey") == F.col("r_regionkey")).where("r_regionkey < 2")
+    return j.groupBy("n_name").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("l_quantity").cast("long")).alias("q"))
+
+
+@_op("op_salted_join", "SELECT s_nationkey, count(*) AS n FROM lineitem JOIN supplier ON l_suppkey = s_suppkey GROUP BY 1")
+def _salted(spark, sf):
+    li = _t(spark, sf, "lineitem").select(F.col("l_suppkey").alias("s"), "l_orderkey", "l_linenumber")
+    return rel.salted_join(li, _t(spark, sf, "supplier").select(F.col("s_suppkey").alias("s"), "s_nationkey"), "s", 4).groupBy("s_nationkey").agg(F.count(F.lit(1)).alias("n"))
+
+
+@_op("op_self_join", "SELECT a.event_type AS x, b.event_type AS y, count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id < b.event_id AND a.user_id < 10 GROUP BY 1, 2")
+def _self(spark, sf):
+    ev = _t(spark, sf, "events").where("user_id < 10")
+    b = ev.select("user_id", F.col("event_id").alias("e2"), F.col("event_type").alias("y"))
+    return ev.join(b, "user_id").where("event_id < e2").groupBy(F.col("event_type").alias("x"), "y").agg(F.count(F.lit(1)).alias("n"))
+
+
+_LI = "l_returnflag, l_linestatus"
+_LI_COLS = ["l_returnflag", "l_linestatus"]
+_QTY = "CAST(sum(CAST(l_quantity AS BIGINT)) AS BIGINT) AS q"
+
+
+def _flags(spark, sf):
+    return _t(spark, sf, "lineitem").withColumn("qq", F.col("l_quantity").cast("long"))
+
+
+add("op_rollup", lambda s, d: _flags(s, d).rollup(*_LI_COLS).agg(F.sum("qq").alias("q")), f"SELECT {_LI}, {_QTY} FROM lineitem GROUP BY ROLLUP ({_LI})")
+add("op_cube", lambda s, d: _flags(s, d).cube(*_LI_COLS).agg(F.sum("qq").alias("q"), F.grouping_id().cast("long").alias("g")), f"SELECT {_LI}, {_QTY}, CAST(grouping_id({_LI}) AS BIGINT) AS g FROM lineitem GROUP BY CUBE ({_LI})")
+
+
+@_op("op_grouping_sets", f"SELECT {_LI}, {_QTY} FROM lineitem GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())")
+def _sets(spark, sf):
+    return spark.sql(f"SELECT {_LI}, sum(qq) AS q FROM {{d}} GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())", d=_flags(spark, sf))
+
+
+@_op("op_distinct_agg", "SELECT l_returnflag, count(DISTINCT l_partkey) AS parts, count(DISTINCT l_suppkey) FILTER (l_quantity > 25) AS suppliers, count(*) AS n FROM lineitem GROUP BY 1 HAVING count(*) > 10")
+def _distinct(spark, sf):
+    return _t(spark, sf, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("parts"), F.count_distinct(F.when(F.col("l_quantity") > 25, F.col("l_suppkey"))).alias("suppliers"), F.count(F.lit(1)).alias("n")).where("n > 10")
+
+
+@_op("op_pivot", "SELECT user_id % 10 AS u, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'purchase') AS purchase FROM events GROUP BY 1")
+def _pivot(spark, sf):
+    out = _t(spark, sf, "events").groupBy((F.col("user_id") % 10).alias("u")).pivot("event_type", ["click", "purchase"]).agg(F.count(F.lit(1)))
+    return out.select("u", *[F.coalesce(c, F.lit(0)).alias(c) for c in ("click", "purchase")])
+
+
+@_op("op_unpivot", "SELECT l, name, value FROM (UNPIVOT (SELECT l, max(w) AS top, min(w) AS low FROM (" + edges_sql("g7") + ") GROUP BY 1) ON top, low INTO NAME name VALUE value)")
+def _unpivot(spark, sf):
+    g = graph(spark, sf, "g7").groupBy("l").agg(F.max("w").alias("top"), F.min("w").alias("low"))
+    return g.unpivot("l", ["top", "low"], "name", "value")
+
+
+@_op("op_bit_agg", "SELECT r % 8 AS k, bit_and(w) AS ba, bit_or(w) AS bo, bit_xor(w) AS bx, CAST(bit_count(bit_or(w)) AS INTEGER) AS ones FROM (" + edges_sql("g3") + ") GROUP BY 1")
+def _bits(spark, sf):
+    return graph(spark, sf, "g3").groupBy((F.col("r") % 8).alias("k")).agg(F.bit_and("w").alias("ba"), F.bit_or("w").alias("bo"), F.bit_xor("w").alias("bx"), F.bit_count(F.bit_or("w")).alias("ones"))
+
+
+@_op("op_arg_max", "SELECT l, arg_max(r, (w, -r)) AS best, arg_min(r, (w, r)) AS worst FROM (" + edges_sql("g7") + ") GROUP BY 1")
+def _argmax(spark, sf):
+    return graph(spark, sf, "g7").groupBy("l").agg(F.max_by("r", F.struct(F.col("w"), (-F.col("r")).alias("n"))).alias("best"), F.min_by("r", F.struct("w", "r")).alias("worst"))
+
+
+@_op("op_moments", "SELECT CAST(round(stddev_samp(w) * 10000) AS BIGINT) AS sd, CAST(round(var_pop(w) * 100) AS BIGINT) AS vp, CAST(round(corr(w, p_bp) * 1000000) AS BIGINT) AS c FROM (" + edges_sql("g7") + ")")
+def _moments(spark, sf):
+    return graph(spark, sf, "g7").agg(F.round(F.stddev_samp("w") * 10_000).cast("long").alias("sd"), F.round(F.var_pop("w") * 100).cast("long").alias("vp"), F.round(F.corr("w", "p_bp") * 1_000_000).cast("long").alias("c"))
+
+
+def _sketches(spark, sf):
+    """Approximate distinct counts and quantiles: rows only, checked against exact values in tests."""
+    return graph(spark, sf, "g2").agg(F.approx_count_distinct("l").alias("n_left"), F.percentile_approx("w", [0.25, 0.5, 0.75]).alias("quartiles"))
+
+
+add("op_sketches", _sketches)
+
+
+@_op("op_product_agg", "SELECT l, CAST(floor(product(p_bp / 10000.0) * 1e12 + 0.5) AS BIGINT) AS p FROM (" + edges_sql("g6") + ") GROUP BY 1")
+def _product(spark, sf):
+    return graph(spark, sf, "g6").groupBy("l").agg(F.floor(F.product(F.col("p_bp") / 10_000.0) * 1e12 + 0.5).cast("long").alias("p"))
+
+
+@_op("op_collect", "SELECT l, array_to_string(list_sort(list(DISTINCT r)), ',') AS rs FROM (" + edges_sql("g6") + ") GROUP BY 1")
+def _collect(spark, sf):
+    return graph(spark, sf, "g6").groupBy("l").agg(F.array_join(F.array_sort(F.collect_set("r")).cast("array<string>"), ",").alias("rs"))
+
+
+_W = "OVER (PARTITION BY l ORDER BY w DESC, r)"
+
+
+@_op("op_rank_windows", f"SELECT edge_id, CAST(row_number() {_W} AS INTEGER) AS rn, CAST(rank() OVER (PARTITION BY l ORDER BY w DESC) AS INTEGER) AS rk, CAST(dense_rank() OVER (PARTITION BY l ORDER BY w DESC) AS INTEGER) AS dr, max(w) OVER (PARTITION BY l) AS top FROM (" + edges_sql("g7") + ")")
+def _ranks(spark, sf):
+    from pyspark.sql import Window as W
+
+    by_w, full = W.partitionBy("l").orderBy(F.desc("w")), W.partitionBy("l").orderBy(F.desc("w"), "r")
+    return graph(spark, sf, "g7").select("edge_id", F.row_number().over(full).alias("rn"), F.rank().over(by_w).alias("rk"), F.dense_rank().over(by_w).alias("dr"), F.max("w").over(W.partitionBy("l")).alias("top"))
+
+
+@_op("op_frames", f"SELECT edge_id, CAST(sum(w) OVER (PARTITION BY l ORDER BY w DESC, r ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running, CAST(sum(w) OVER (PARTITION BY l ORDER BY w DESC, r ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS sliding, count(*) OVER (PARTITION BY l ORDER BY w RANGE BETWEEN 50 PRECEDING AND 50 FOLLOWING) AS near FROM ({edges_sql('g7')})")
+def _frames(spark, sf):
+    from pyspark.sql import Window as W
+
+    full = W.partitionBy("l").orderBy(F.desc("w"), "r")
+    return graph(spark, sf, "g7").select("edge_id", F.sum("w").over(full.rowsBetween(W.unboundedPreceding, 0)).alias("running"), F.sum("w").over(full.rowsBetween(-2, 0)).alias("sliding"), F.count(F.lit(1)).over(W.partitionBy("l").orderBy("w").rangeBetween(-50, 50)).alias("near"))
+
+
+@_op("op_lag_lead", f"SELECT edge_id, w - lead(w) {_W} AS gap, lag(w, 1, CAST(0 AS BIGINT)) {_W} AS before, first_value(r) {_W} AS first_r, last_value(r) OVER (PARTITION BY l ORDER BY w DESC, r ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS last_r, nth_value(r, 2) OVER (PARTITION BY l ORDER BY w DESC, r ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second_r FROM ({edges_sql('g7')})")
+def _lags(spark, sf):
+    from pyspark.sql import Window as W
+
+    full = W.partitionBy("l").orderBy(F.desc("w"), "r")
+    whole = full.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
+    return graph(spark, sf, "g7").select("edge_id", (F.col("w") - F.lead("w").over(full)).alias("gap"), F.lag("w", 1, 0).over(full).alias("before"), F.first("r").over(full).alias("first_r"), F.last("r").over(whole).alias("last_r"), F.nth_value("r", 2).over(whole).alias("second_r"))
+
+
+@_op("op_ntile", f"SELECT edge_id, CAST(ntile(4) {_W} AS INTEGER) AS q, floor(percent_rank() OVER (PARTITION BY l ORDER BY w) * 1e6 + 0.5) AS pr, floor(cume_dist() OVER (PARTITION BY l ORDER BY w) * 1e6 + 0.5) AS cd FROM ({edges_sql('g7')})")
+def _ntile(spark, sf):
+    from pyspark.sql import Window as W
+
+    full, up = W.partitionBy("l").orderBy(F.desc("w"), "r"), W.partitionBy("l").orderBy("w")
+    return graph(spark, sf, "g7").select("edge_id", F.ntile(4).over(full).alias("q"), F.floor(F.percent_rank().over(up) * 1e6 + 0.5).cast("double").alias("pr"), F.floor(F.cume_dist().over(up) * 1e6 + 0.5).cast("double").alias("cd"))
+
+
+@_op("op_topk", f"SELECT edge_id, w FROM ({edges_sql('g2')}) ORDER BY w DESC, edge_id LIMIT 25")
+def _topk(spark, sf):
+    return graph(spark, sf, "g2").orderBy(F.desc("w"), "edge_id").limit(25).select("edge_id", "w")
+
+
+@_op("op_limit_offset", f"SELECT edge_id, w FROM ({edges_sql('g2')}) ORDER BY w DESC, edge_id LIMIT 10 OFFSET 15")
+def _offset(spark, sf):
+    return graph(spark, sf, "g2").orderBy(F.desc("w"), "edge_id").offset(15).limit(10).select("edge_id", "w")
+
+
+@_op("op_topk_per_group", f"SELECT l, r, w FROM (SELECT *, row_number() {_W} AS n FROM ({edges_sql('g7')})) WHERE n <= 3")
+def _topk_group(spark, sf):
+    from pyspark.sql import Window as W
+
+    n = F.row_number().over(W.partitionBy("l").orderBy(F.desc("w"), "r"))
+    return graph(spark, sf, "g7").withColumn("n", n).where("n <= 3").select("l", "r", "w")
+
+
+_A, _B = f"SELECT edge_id FROM ({edges_sql('g2')}) WHERE w > 3000", f"SELECT edge_id FROM ({edges_sql('g2')}) WHERE p_bp > 9000"
+
+
+def _ab(spark, sf):
+    e = graph(spark, sf, "g2")
+    return e.where("w > 3000").select("edge_id"), e.where("p_bp > 9000").select("edge_id")
+
+
+add("op_union", lambda s, d: (lambda a, b: a.unionByName(b).distinct())(*_ab(s, d)), f"{_A} UNION {_B}")
+add("op_intersect", lambda s, d: (lambda a, b: a.intersect(b))(*_ab(s, d)), f"{_A} INTERSECT {_B}")
+add("op_except", lambda s, d: (lambda a, b: a.exceptAll(b))(*_ab(s, d)), f"{_A} EXCEPT ALL {_B}")
+
+
+@_op("op_string", "SELECT p_partkey, upper(p_brand) AS u, length(p_type) AS n, regexp_extract(p_brand, '([0-9]+)', 1) AS d, lpad(CAST(p_size AS VARCHAR), 4, '0') AS s, split_part(p_type, ' ', 1) AS head, md5(p_brand) AS h, trim('  ' || p_brand || ' ') AS t FROM part")
+def _string(spark, sf):
+    return _t(spark, sf, "part").select(
+        "p_partkey", F.upper("p_brand").alias("u"), F.length("p_type").cast("long").alias("n"), F.regexp_extract("p_brand", "([0-9]+)", 1).alias("d"), F.lpad(F.col("p_size").cast("string"), 4, "0").alias("s"),
+        F.split_part("p_type", F.lit(" "), F.lit(1)).alias("head"), F.md5("p_brand").alias("h"), F.trim(F.concat(F.lit("  "), "p_brand", F.lit(" "))).alias("t"),
+    )
+
+
+@_op("op_date", "SELECT o_orderkey, CAST(year(o_orderdate) AS INTEGER) AS y, CAST(month(o_orderdate) AS INTEGER) AS m, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS first_day, date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS days, strftime(CAST(o_orderdate AS DATE) + INTERVAL 10 DAY, '%Y-%m-%d') AS due FROM orders")
+def _date(spark, sf):
+    d = F.to_date("o_orderdate")
+    return _t(spark, sf, "orders").select("o_orderkey", F.year(d).alias("y"), F.month(d).alias("m"), F.date_format(F.trunc(d, "month"), "yyyy-MM-dd").alias("first_day"), F.datediff(d, F.lit("1992-01-01").cast("date")).cast("long").alias("days"), F.date_format(F.date_add(d, 10), "yyyy-MM-dd").alias("due"))
+
+
+@_op("op_math", f"SELECT edge_id, floor(sqrt(w)) AS s, ceil(ln(w + 1.0)) AS l1, w % 7 AS m, w // 7 AS d, greatest(l, r) AS g, least(l, r) AS k, abs(l - r) AS a, CAST(sign(l - r) AS DOUBLE) AS sg, floor(pow(w, 0.5) * 1000) AS p, floor(exp(l / 10.0) * 1000) AS e FROM ({edges_sql('g7')})")
+def _math(spark, sf):
+    return graph(spark, sf, "g7").select(
+        "edge_id", F.floor(F.sqrt("w")).cast("double").alias("s"), F.ceil(F.ln(F.col("w") + F.lit(1.0))).cast("double").alias("l1"), (F.col("w") % 7).alias("m"), F.expr("w div 7").alias("d"), F.greatest("l", "r").alias("g"), F.least("l", "r").alias("k"),
+        F.abs(F.col("l") - F.col("r")).alias("a"), F.sign(F.col("l") - F.col("r")).alias("sg"), F.floor(F.pow("w", F.lit(0.5)) * 1000).cast("double").alias("p"), F.floor(F.exp(F.col("l") / 10.0) * 1000).cast("double").alias("e"),
+    )
+
+
+@_op("op_bit_functions", f"SELECT edge_id, (w << 2) AS sl, (w >> 3) AS sr, w & 255 AS a, w | 1 AS o, ~w AS n, CAST(bit_count(w) AS INTEGER) AS c FROM ({edges_sql('g7')})")
+def _bit_functions(spark, sf):
+    return graph(spark, sf, "g7").select("edge_id", F.shiftleft("w", 2).alias("sl"), F.shiftright("w", 3).alias("sr"), F.col("w").bitwiseAND(255).alias("a"), F.col("w").bitwiseOR(1).alias("o"), F.bitwise_not("w").alias("n"), F.bit_count("w").alias("c"))
+
+
+@_op("op_array", "SELECT vec_id, len(q) AS n, CAST(list_sum(q) AS BIGINT) AS s, list_max(q) AS mx, len(list_distinct(q)) AS d, len([x for x in q if x > 0]) AS pos, q[1] AS head, list_contains(q, q[3]) AS has, len(list_intersect(q[1:8], q[5:12])) AS common FROM (SELECT vec_id, [CAST(floor(CAST(x AS DOUBLE) * 10 + 0.5) AS BIGINT) for x in embedding] AS q FROM embeddings)")
+def _array(spark, sf):
+    v = _t(spark, sf, "embeddings").select("vec_id", F.transform("embedding", lambda x: F.floor(x.cast("double") * 10 + 0.5).cast("long")).alias("q"))
+    return v.select(
+        "vec_id", F.size("q").cast("long").alias("n"), F.aggregate("q", F.lit(0).cast("long"), lambda a, x: a + x).alias("s"), F.array_max("q").alias("mx"), F.size(F.array_distinct("q")).cast("long").alias("d"), F.size(F.filter("q", lambda x: x > 0)).cast("long").alias("pos"),
+        F.element_at("q", 1).alias("head"), F.array_contains("q", F.element_at("q", 3)).alias("has"), F.size(F.array_intersect(F.slice("q", 1, 8), F.slice("q", 5, 8))).cast("long").alias("common"),
+    )
+
+
+@_op("op_vector", "SELECT a.vec_id AS x, b.vec_id AS y, CAST(list_sum([p * b.q[i] for p, i in a.q]) AS BIGINT) AS dot, CAST(list_sum([(p - b.q[i]) * (p - b.q[i]) for p, i in a.q]) AS BIGINT) AS gap FROM (SELECT vec_id, [CAST(floor(CAST(x AS DOUBLE) * 10000 + 0.5) AS BIGINT) for x in embedding] AS q FROM embeddings WHERE vec_id < 30) a JOIN (SELECT vec_id, [CAST(floor(CAST(x AS DOUBLE) * 10000 + 0.5) AS BIGINT) for x in embedding] AS q FROM embeddings WHERE vec_id < 30) b ON a.vec_id < b.vec_id")
+def _vector(spark, sf):
+    v = _t(spark, sf, "embeddings").where("vec_id < 30").select("vec_id", F.transform("embedding", lambda x: F.floor(x.cast("double") * 10_000 + 0.5).cast("long")).alias("q"))
+    a, b = v.select(F.col("vec_id").alias("x"), F.col("q").alias("qa")), v.select(F.col("vec_id").alias("y"), F.col("q").alias("qb"))
+    add_up = lambda arr: F.aggregate(arr, F.lit(0).cast("long"), lambda s, z: s + z)
+    return a.join(F.broadcast(b), F.col("x") < F.col("y")).select("x", "y", add_up(F.zip_with("qa", "qb", lambda p, q: p * q)).alias("dot"), add_up(F.zip_with("qa", "qb", lambda p, q: (p - q) * (p - q))).alias("gap"))
+
+
+@_op("op_map", "SELECT user_id AS u, count(DISTINCT event_type) AS kinds, max(CASE WHEN event_type = 'click' THEN n END) AS clicks, CAST(sum(n) FILTER (n > 5) AS BIGINT) AS many FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY 1, 2) GROUP BY 1")
+def _map(spark, sf):
+    n = _t(spark, sf, "events").groupBy("user_id", "event_type").agg(F.count(F.lit(1)).alias("n"))
+    m = n.groupBy(F.col("user_id").alias("u")).agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m"))
+    big = F.map_values(F.map_filter("m", lambda k, v: v > 5))
+    total = F.when(F.size(big) > 0, F.aggregate(big, F.lit(0).cast("long"), lambda s, x: s + x))
+    return m.select("u", F.size(F.map_keys("m")).cast("long").alias("kinds"), F.try_element_at("m", F.lit("click")).alias("clicks"), total.alias("many"))
+
+
+@_op("op_struct", f"SELECT l, max((w, r)).r AS r_of_max FROM (SELECT l, {{'w': w, 'r': r}} AS s, w, r FROM ({edges_sql('g7')})) GROUP BY 1".replace("max((w, r)).r", "max(s).r"))
+def _struct(spark, sf):
+    return graph(spark, sf, "g7").groupBy("l").agg(F.max(F.struct("w", "r"))["r"].alias("r_of_max"))
+
+
+@_op("op_json", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, json_extract_string(props, '$.missing') AS missing FROM events")
+def _json(spark, sf):
+    parsed = F.from_json("props", "k bigint, missing string")
+    return _t(spark, sf, "events").select("event_id", parsed["k"].alias("k"), parsed["missing"].alias("missing"))
+
+
+@_op("op_conditional", "SELECT event_id, coalesce(nullif(event_type, 'click'), 'none') AS a, CASE WHEN value = 0 THEN NULL ELSE floor(100 / value) END AS b FROM events")
+def _conditional(spark, sf):
+    return _t(spark, sf, "events").select("event_id", F.coalesce(F.nullif("event_type", F.lit("click")), F.lit("none")).alias("a"), F.floor(F.try_divide(F.lit(100), F.col("value"))).cast("double").alias("b"))
+
+
+# ------------------------------------------------------------------------------------------ events and SQL
+
+_EV = f"(SELECT *, CAST(json_extract_string(props, '$.k') AS BIGINT) AS item, {_C.format('value')} AS cents, CAST(epoch_us(ts) AS BIGINT) AS us FROM events)"
+
+
+def _ev(spark, sf):
+    from .streaming import events as ev
+
+    return ev, ev.batch_events(spark, sf)
+
+
+@_op("win_tumbling", f"SELECT (us // 86400000000) * 86400 AS start_s, user_id AS l, item AS r, count(*) AS n, CAST(sum(cents) AS BIGINT) AS w FROM {_EV} GROUP BY 1, 2, 3")
+def _tumbling(spark, sf):
+    ev, b = _ev(spark, sf)
+    return ev.tumbling_edges(b)
+
+
+@_op("win_sliding", f"SELECT (us // 86400000000 - i) * 86400 AS start_s, user_id AS l, count(*) AS n, CAST(sum(cents) AS BIGINT) AS w FROM {_EV}, range(7) t(i) GROUP BY 1, 2")
+def _sliding(spark, sf):
+    ev, b = _ev(spark, sf)
+    return ev.sliding_edges(b)
+
+
+_SESSION = f"SELECT user_id AS l, us, cents, sum(CASE WHEN us - p >= 1800000000 OR p IS NULL THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY us ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT *, lag(us) OVER (PARTITION BY user_id ORDER BY us) AS p FROM {_EV})"
+
+
+@_op("win_session", f"SELECT l, min(us) // 1000000 AS start_s, (max(us) + 1800000000) // 1000000 AS end_s, count(*) AS n, CAST(sum(cents) AS BIGINT) AS w FROM ({_SESSION}) GROUP BY l, s")
+def _session(spark, sf):
+    ev, b = _ev(spark, sf)
+    return ev.session_edges(b)
+
+
+@_op("sessions_by_window", f"SELECT l, count(*) AS n, CAST(sum(cents) AS BIGINT) AS w FROM ({_SESSION}) GROUP BY l, s")
+def _session2(spark, sf):
+    ev, b = _ev(spark, sf)
+    return ev.sessions_by_window(b)
+
+
+@_op("dedupe_events", "SELECT count(*) AS n, CAST(sum(event_id) AS BIGINT) AS ids FROM (SELECT DISTINCT event_id FROM events)")
+def _dedupe(spark, sf):
+    ev, b = _ev(spark, sf)
+    return ev.dedupe(b.unionByName(b.where("event_id % 5 = 0"))).agg(F.count(F.lit(1)).alias("n"), F.sum("event_id").alias("ids"))
+
+
+@_op("click_to_purchase", f"SELECT c.event_id AS click_id, p.event_id AS purchase_id, p.user_id, c.item AS click_item, p.item AS purchase_item FROM {_EV} c JOIN {_EV} p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.us BETWEEN c.us AND c.us + 3600000000")
+def _interval(spark, sf):
+    ev, b = _ev(spark, sf)
+    return ev.click_to_purchase(b, b)
+
+
+@_op("stream_static_join", f"SELECT e.event_type, c.c_mktsegment, count(*) AS n FROM {_EV} e JOIN customer c ON c.c_custkey = e.user_id GROUP BY 1, 2")
+def _static(spark, sf):
+    ev, b = _ev(spark, sf)
+    return ev.with_static(b, _t(spark, sf, "customer").select(F.col("c_custkey").alias("user_id"), "c_mktsegment"), "user_id").groupBy("event_type", "c_mktsegment").agg(F.count(F.lit(1)).alias("n"))
+
+
+@_op("sql_functions_bounds", f"SELECT mu, eps, delta, CAST(ceil(4 * ln(2 / delta) / (mu * eps * eps)) AS BIGINT) AS trials, CAST(floor(0.5 * 1.0 * (0.5 / mu - 1) * 1e6 + 0.5) AS BIGINT) AS ratio, CAST(floor((1 - pow(1 - mu, 100)) * 1e6 + 0.5) AS BIGINT) AS captured FROM (VALUES {_vals(_BOUND_ROWS)}) t(mu, eps, delta)")
+def _sql_functions(spark, sf):
+    from .functions.sqlfns import register
+
+    register(spark)
+    return spark.sql("SELECT mu, eps, delta, ub_trials(mu, eps, delta) AS trials, cast(floor(ub_ratio(0.5D, 1.0D, mu) * 1e6 + 0.5) AS bigint) AS ratio, cast(floor(ub_capture(mu, 100) * 1e6 + 0.5) AS bigint) AS captured FROM {d}", d=_grid(spark, _BOUND_ROWS, "mu double, eps double, delta double"))
+
+
+@_op("udtf_worlds", "SELECT edge, CAST(sum(CAST((mask >> edge) & 1 AS INT)) AS BIGINT) AS present, count(*) AS worlds FROM range(64) a(mask), (SELECT CAST(i AS INTEGER) AS edge FROM range(6) b(i)) GROUP BY 1")
+def _udtf(spark, sf):
+    from .functions.sqlfns import register
+
+    register(spark)
+    return spark.sql("SELECT edge, count_if(present) AS present, count(*) AS worlds FROM possible_worlds(6) GROUP BY edge")

@@ -1,7 +1,7 @@
 """Fast path of heaviest-first trials: numpy over a broadcast edge table, a block of trials a task.
 
-The table goes out once, sorted by falling bound, after a check of its size; beyond the limit the DataFrame rounds are used.
-Trials read a prefix of it and lengthen the prefix until no edge left out can matter.
+The table goes out once, sorted by falling weight, after a check of its size; beyond the limit the DataFrame rounds are used.
+A trial reads a prefix of it until some butterfly is found, and then only those further edges whose bound reaches that weight.
 """
 
 from __future__ import annotations
@@ -23,44 +23,81 @@ def _portable(seed, trial, l, r):
     return np.array([int(hashlib.md5(f"{seed}|{trial}|{a}|{b}".encode()).hexdigest()[:12], 16) for a, b in zip(l.tolist(), r.tolist())], np.int64)
 
 
-def _winners(l, r, w, limit):
-    """Heaviest butterflies of the edges (middle, end, weight given as r, l, w) with weight ``limit`` or more, or None."""
-    order = np.lexsort((l, r))
-    l, r, w = l[order], r[order], w[order]
-    starts = np.flatnonzero(np.concatenate(([True], r[1:] != r[:-1]))) if len(r) else np.empty(0, np.int64)
-    size = np.diff(np.append(starts, len(r)))
-    after = np.repeat(starts + size, size) - np.arange(len(r)) - 1  # partners behind each edge in its middle's group
-    total = int(after.sum())
-    if not total:
+def _winners(ends, mids, w, lower):
+    """(weight, butterflies) of the heaviest butterflies of a world's edges, or None; only those of ``lower`` or more matter.
+
+    A butterfly of weight b is two wedges, so each weighs b - m or more, where m is the heaviest wedge there is. Edges of a
+    middle are sorted by falling weight, so the partners that make a wedge heavy enough are a range behind each edge.
+    """
+    if len(w) < 4:
+        return None
+    order = np.lexsort((-w, mids))
+    ends, mids, w = ends[order], mids[order], w[order]
+    head = np.concatenate(([True], mids[1:] != mids[:-1]))
+    starts = np.flatnonzero(head)
+    size = np.diff(np.append(starts, len(w)))
+    two = starts[size >= 2]
+    if not len(two):
         return None
-    i = np.repeat(np.arange(len(r)), after)
-    j = i + 1 + np.arange(total) - np.repeat(np.cumsum(after) - after, after)
-    x, y, mid, ww = l[i], l[j], r[i], w[i] + w[j]
+    after = np.repeat(starts + size, size)
+    if lower is not None:
+        least = lower - int((w[two] + w[two + 1]).max())
+        group = np.cumsum(head) - 1
+        span = int(w.max() - w.min()) + 1
+        key = group * span + (w.max() - w)  # rises within and across groups
+        wanted = np.clip(w.max() - (least - w), -1, span - 1)
+        after = np.minimum(after, np.searchsorted(key, group * span + wanted, "right"))
+    count = np.maximum(after - np.arange(len(w)) - 1, 0)
+    total = int(count.sum())
+    if total < 2:
+        return None
+    i = np.repeat(np.arange(len(w)), count)
+    j = i + 1 + np.arange(total) - np.repeat(np.cumsum(count) - count, count)
+    a, b = ends[i], ends[j]
+    x, y = np.minimum(a, b), np.maximum(a, b)
+    if total > 4096:  # most pairs of a sparse world have one wedge: count pairs by a small hash and drop the single ones
+        slot = ((x.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) ^ y.view(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)) >> np.uint64(42)).astype(np.int64)
+        many = np.flatnonzero(np.bincount(slot, minlength=1 << 22)[slot] > 1)
+        i, j, x, y = i[many], j[many], x[many], y[many]
+    mid, ww = mids[i], w[i] + w[j]
     order = np.lexsort((-ww, y, x))
     x, y, mid, ww = x[order], y[order], mid[order], ww[order]
-    head = np.concatenate(([True], (x[1:] != x[:-1]) | (y[1:] != y[:-1])))
-    two = np.flatnonzero(~head[1:] & head[:-1]) if total > 1 else np.empty(0, np.int64)  # first wedges of pairs with two or more
+    head = np.concatenate(([True], (x[1:] != x[:-1]) | (y[1:] != y[:-1])))[: len(x)]
+    two = np.flatnonzero(~head[1:] & head[:-1])  # first wedges of pairs with two or more
     if not len(two):
         return None
     best = ww[two] + ww[two + 1]
-    top = best.max()
-    if limit is not None and top < limit:
+    top = int(best.max())
+    if lower is not None and top < lower:
         return None
     out = []
-    ends = np.append(np.flatnonzero(head), total)
+    last = np.append(np.flatnonzero(head), len(x))
     for s in two[best == top]:
-        e = ends[np.searchsorted(ends, s, "right")]
-        k = s
-        if ww[s] == ww[s + 1]:
-            while k < e and ww[k] == ww[s]:
-                k += 1
-            out += [(x[s], y[s], *sorted((mid[a], mid[b])), top) for a in range(s, k) for b in range(a + 1, k)]
+        e = last[np.searchsorted(last, s, "right")]
+        first = int(np.searchsorted(-ww[s:e], -ww[s], "right")) + s
+        if first - s > 1:
+            out += [(x[s], y[s], *sorted((mid[p], mid[q])), top) for p in range(s, first) for q in range(p + 1, first)]
         else:
-            k = s + 1
-            while k < e and ww[k] == ww[s + 1]:
-                out.append((x[s], y[s], *sorted((mid[s], mid[k])), top))
-                k += 1
-    return out
+            second = int(np.searchsorted(-ww[first:e], -ww[first], "right")) + first
+            out += [(x[s], y[s], *sorted((mid[s], mid[q])), top) for q in range(first, second)]
+    return top, out
+
+
+def _trial(e, seed, trial, coins, flipped, prefix, growth):
+    """Winners of one trial: read edges by falling weight until a butterfly is found, then only those whose bound reaches it."""
+    n = len(e["l"])
+    ends, mids = (e["r"], e["l"]) if flipped else (e["l"], e["r"])
+    alive = lambda at: at[coins(seed, trial, e["l"][at], e["r"][at]) < e["p_thr"][at]]
+    size, have, keep, got = min(prefix, n), 0, np.empty(0, np.int64), None
+    while size > have and got is None:
+        keep, have = np.concatenate([keep, alive(np.arange(have, size))]), size
+        got = _winners(ends[keep], mids[keep], e["w"][keep], None)
+        size = min(size * growth, n)
+    if got is None or have == n:
+        return got[1] if got else []
+    rest = np.flatnonzero(e["ub"][have:] >= got[0]) + have
+    keep = np.concatenate([keep, alive(rest)])
+    return _winners(ends[keep], mids[keep], e["w"][keep], got[0])[1]
 
 
 def kernel_winners(edges: DataFrame, n_trials: int, seed: str = "42", coin: str = "fast", pivot: str = "auto", bound: str = "vertex", prefix: int = 2048, growth: int = 4, blocks: int | None = None) -> DataFrame:
@@ -71,7 +108,7 @@ def kernel_winners(edges: DataFrame, n_trials: int, seed: str = "42", coin: str
     pivot = choose_pivot(edges) if pivot == "auto" else pivot
     t = edge_bounds(edges, bound).select("l", "r", "w", "p_thr", "ub").toArrow()  # at most MAX_BROADCAST_EDGES rows
     cols = {c: t.column(c).to_numpy() for c in t.column_names}
-    order = np.argsort(-cols["ub"], kind="stable")
+    order = np.argsort(-cols["w"], kind="stable")
     table = spark.sparkContext.broadcast({c: np.ascontiguousarray(v[order].astype(np.int64)) for c, v in cols.items()})
     coins = fast_coins if coin == "fast" else _portable
     flipped = pivot == "l"
@@ -80,25 +117,11 @@ def kernel_winners(edges: DataFrame, n_trials: int, seed: str = "42", coin: str
         import pyarrow as pa
 
         e = table.value
-        n = len(e["l"])
         for b in batches:
             rows = []
             for trial in b.column(0).to_pylist():
-                size, have, keep = min(prefix, n), 0, np.empty(0, np.int64)
-                while n:
-                    part = slice(have, size)
-                    alive = np.flatnonzero(coins(seed, trial, e["l"][part], e["r"][part]) < e["p_thr"][part]) + have
-                    keep = np.concatenate([keep, alive])
-                    limit = int(e["ub"][size]) + 1 if size < n else None  # strictly above every bound left out
-                    ends, mids = (e["r"], e["l"]) if flipped else (e["l"], e["r"])
-                    found = _winners(ends[keep], mids[keep], e["w"][keep], limit)
-                    if found is not None or limit is None:
-                        break
-                    have, size = size, min(size * growth, n)
-                else:
-                    found = None
-                for x, y, a, c, w in found or []:
-                    rows.append((trial, *((a, c, x, y) if flipped else (x, y, a, c)), w))
+                for x, y, p, q, w in _trial(e, seed, trial, coins, flipped, prefix, growth):
+                    rows.append((trial, *((p, q, x, y) if flipped else (x, y, p, q)), w))
             arr = np.array(rows, np.int64).reshape(-1, 6)
             yield pa.RecordBatch.from_arrays([pa.array(arr[:, k]) for k in range(6)], ["trial", *KEY, "w"])
 

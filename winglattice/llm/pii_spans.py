@@ -7,8 +7,8 @@
    the data. Expectation-maximisation over these counts estimates each labeler's reliability by kind and the share
    of true spans, without labels.
 4. The posterior of each pattern trains a logistic span classifier over the span's features; it is evaluated as one
-   expression. A candidate outside the base is added if its probability is a half or more and it touches no base span of its
-   kind. Base spans always stay.
+   expression. A candidate of a looser pattern is added if its probability is a half or more and it touches no base span of its
+   kind; a base match that fails its test teaches the model and is never added. Base spans always stay.
 
 Offsets are code points. A match list and the pieces between matches give them: no row-at-a-time code is needed.
 Defined results: a null text is empty and has no spans; every input row gives one row.
@@ -268,7 +268,7 @@ def find_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     base = F.transform(F.filter("_all", lambda s: s["ok"]), slim)
     rows = rows.select("doc_id", "_all", base.alias("base"))
     free = lambda s: ~F.exists("base", lambda b: (b["kind"] == s["kind"]) & (b["start"] < s["end"]) & (s["start"] < b["end"]))
-    extra = F.transform(F.filter("_all", lambda s: (~s["ok"]) & (_probability(model, s) >= threshold) & free(s)), slim)
+    extra = F.transform(F.filter("_all", lambda s: s["loose"] & (_probability(model, s) >= threshold) & free(s)), slim)
     added = F.when(F.size("_all") > F.size("base"), extra).otherwise(F.slice("base", 1, 0))
     return rows.select("doc_id", F.array_sort("base").alias("base"), F.array_sort(added).alias("added"))
 

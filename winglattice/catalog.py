@@ -337,6 +337,33 @@ add("topk_scatter_g1", on("g1")(_scatter),
     "SELECT (SELECT count(DISTINCT v) FROM v) AS vertices, (SELECT count(DISTINCT (x.b, y.b)) FROM ed x JOIN ed y USING (e) WHERE x.b < y.b) AS pairs_sharing_edge, (SELECT count(DISTINCT c) FROM (SELECT b, min(b2) AS c FROM reach GROUP BY 1)) AS clusters")
 
 
+def _items(spark, sf):
+    """Items of the ten best butterflies with and without the reward on cold items: how often bought, how likely present."""
+    out = None
+    for g in ("g2", "g5"):
+        e = graph(spark, sf, g)
+        c = prepared(e, g)
+        top = cut(top_k(shared_estimator.shared_trial_estimate_bits(c, e, 400), 10), "top")
+        deg = e.groupBy("r").agg(F.count(F.lit(1)).alias("d"))
+        items = top.select(F.explode(F.array("r1", "r2")).alias("r")).join(deg, "r").agg(F.count(F.lit(1)).alias("items"), F.sum("d").alias("degrees"))
+        sure = top.join(c.select(*KEY, "p_exist_num"), KEY).agg(millionths(F.avg(F.col("p_exist_num") / 1e16)).alias("p_exist"))
+        one = items.crossJoin(F.broadcast(sure)).select(F.lit(g).alias("graph"), "items", "degrees", "p_exist")
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
+def _items_sql(g):
+    return f"""SELECT '{g}' AS graph, (SELECT count(*) * 2 FROM t{g}) AS items, (SELECT CAST(sum(d) AS BIGINT) FROM (SELECT unnest([r1, r2]) AS r FROM t{g}) JOIN (SELECT r, count(*) AS d FROM ({edges_sql(g)}) GROUP BY 1) USING (r)) AS degrees,
+       (SELECT CAST(floor(avg(p_exist_num / 1e16) * 1e6 + 0.5) AS BIGINT) FROM t{g}) AS p_exist"""
+
+
+def _items_top(g):
+    return f"t{g} AS MATERIALIZED ({_head(g)},{o.shared(400)}, sl AS ({o.shared_leaders(400)}), tt AS ({o.top('SELECT * FROM sl', 10)}) SELECT tt.*, c.p_exist_num FROM tt JOIN c USING ({K}))"
+
+
+add("hot_and_cold_items", _items, f"WITH {_items_top('g2')}, {_items_top('g5')} {_items_sql('g2')} UNION ALL {_items_sql('g5')}")
+
+
 def _agree(e):
     a, b = priority_trials.priority_wedge_leaders(e, 200), heaviest_first.heaviest_first_leaders(e, 200)
     return ms.agreement(a, b).agg(F.count(F.lit(1)).alias("n"), millionths(F.max("diff")).alias("max_diff"))
@@ -356,6 +383,29 @@ _KEPT = "CAST('0x' || substr(md5('v|{s}|' || {s}), 1, 8) AS BIGINT) % 100 < {pct
 for _pct in (25, 50, 75, 100):
     _w = f"e AS MATERIALIZED (SELECT * FROM ({edges_sql('g2')}) WHERE {_KEPT.format(s='l', pct=_pct)} AND {_KEPT.format(s='r', pct=_pct)})"
     add(f"scalability_g2_{_pct}", on("g2")(lambda e, p=_pct: heaviest_first.heaviest_first_leaders(cut(rel.sample_vertices(e, p), "sample"), 10)), f"WITH {_w},{o.winners(10)} {o.leaders(10)}")
+
+
+def _work(e):
+    """Rounds of each bound on the same worlds: limit, edges read, open trials, wedges kept and winners found."""
+    out = []
+    for name, kw in (("global", {"bound": "global"}), ("vertex", {"bound": "vertex"}), ("none", {"edge_order": False})):
+        c = heaviest_first.Counters()
+        heaviest_first.heaviest_first_winners(e, 5, prefix=1000, counters=c, **kw)
+        out += [(name, i, r["edges"], r["trials"], r["wedges_kept"], r["winners"]) for i, r in enumerate(c.rounds)]
+    return _grid(e.sparkSession, out, "bound string, round int, edges bigint, trials bigint, wedges_kept bigint, winners bigint")
+
+
+add("work_by_bound_g2", on("g2")(_work))  # counters: rows only; tests hold them to be monotone
+
+
+def _memory(e):
+    c = heaviest_first.Counters()
+    heaviest_first.heaviest_first_winners(e, 5, counters=c)
+    m = ms.memory_report(e, max(r["wedges_kept"] for r in c.rounds), prepared(e, "g2").count())
+    return _grid(e.sparkSession, list(m.items()), "what string, amount bigint")
+
+
+add("memory_g2", on("g2")(_memory))
 add("phase_share_g7", on("g7")(lambda e: _phase_share(e)), f"{_head('g7')},{o.shared(400)}, p AS (SELECT unnest([0, 100, 200, 300, 400]) AS n) SELECT CAST(p.n AS BIGINT) AS n, (SELECT count(*) FROM c) AS candidates, count(sh.trial) AS wins FROM p LEFT JOIN sh ON sh.trial < p.n GROUP BY p.n")
 
 

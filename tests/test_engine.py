@@ -266,3 +266,43 @@ def test_rounds_do_less_work(spark):
     heaviest_first.heaviest_first_winners(e, 5, bound="vertex", prefix=500, counters=a)
     heaviest_first.heaviest_first_winners(e, 5, edge_order=False, counters=b)
     assert sum(r["wedges_kept"] for r in a.rounds) < sum(r["wedges_kept"] for r in b.rounds)
+
+
+def test_capture_follows_its_formula(spark):
+    """Blocks of ten preparing trials see a butterfly of probability .144 as often as the formula says."""
+    w = kernels.kernel_winners(toy(spark, "f4"), 3000)
+    seen = w.where("l1 = 2 and l2 = 3 and r1 = 1 and r2 = 3").select(F.floor(F.col("trial") / 10).alias("b")).distinct().count()
+    assert seen / 300 == pytest.approx(bounds.capture_probability(0.144, 10), abs=0.07)
+
+
+def test_sides_and_names_do_not_matter(spark):
+    e, rows = random_graph(spark, 8, 4)
+    p = probs(exact.exact_leaders(e))
+    swapped = probs(exact.exact_leaders(literal_edges(spark, [(r, l, w, x) for l, r, w, x in rows])))
+    assert swapped == pytest.approx({(k[2], k[3], k[0], k[1]): v for k, v in p.items()})
+    moved = probs(exact.exact_leaders(literal_edges(spark, [(l + 7, r + 3, w, x) for l, r, w, x in reversed(rows)]).repartition(3)))
+    assert moved == pytest.approx({(k[0] + 7, k[1] + 7, k[2] + 3, k[3] + 3): v for k, v in p.items()})
+
+
+def test_a_lighter_edge_changes_nothing_above_it(spark):
+    base = [(l, r, 10 + l + r, 0.5) for l in range(3) for r in range(3)]
+    more = probs(exact.exact_leaders(literal_edges(spark, [*base, (3, 0, -99, 0.5), (3, 1, -99, 0.5)])))
+    assert {k: v for k, v in more.items() if k[1] < 3} == pytest.approx(probs(exact.exact_leaders(literal_edges(spark, base))))
+
+
+def test_statistical_error_is_within_the_bound(spark):
+    """Trials by the bound keep the relative error of the toy's leaders within eps."""
+    e = toy(spark, "f4")
+    n = trials_required(0.066528, 0.15, 0.1)
+    est = leaders_from_winners(kernels.kernel_winners(e, n), n)
+    err = ms.errors(est, exact.exact_leaders(e)).where("p_exact > 0.06")
+    assert err.count() == 3 and err.where("rel_err > 0.15").count() == 0
+
+
+def test_convergence_trace_settles(spark):
+    """From the bound's number of trials on, up to twice as many, the running estimate stays in the band."""
+    n = trials_required(0.252, 0.1, 0.1)
+    w = kernels.kernel_winners(toy(spark, "f4"), 2 * n).cache()
+    points = [n // 4, n // 2, n, n + n // 2, 2 * n]
+    t = {r["n"]: r for r in ms.trace(w, (1, 3, 1, 2), points, 0.252, 0.1).collect()}
+    assert all(t[p]["inside"] for p in points[2:]) and [t[p]["hits"] for p in points] == sorted(t[p]["hits"] for p in points)

@@ -235,9 +235,12 @@ def _sorted_runs(entries, size: int, gram: int, limits: list[bytes], parts: int)
     firsts = np.flatnonzero(~same)
     owner = np.repeat(ids[firsts], np.diff(np.append(firsts, len(ids))))
     lost = ids > owner
-    rows = list(_lost_rows(ids[lost], pos[lost], _all_offsets(least[lost], most[lost]), parts))
-    keep = ~same | (ids == owner)  # an id that repeats a string keeps all its places: any smaller id removes them all
-    right, left, ids, pos, least, most = (x[keep] for x in (right, left, ids, pos, least, most))
+    alone = np.zeros(int(lost.sum()), np.int64)
+    rows = list(_lost_rows(ids[lost], pos[lost], _all_offsets(least[lost], most[lost]), alone, alone + 1, parts))
+    keep = ~same | (ids == owner)
+    again = same[keep]  # the same bytes under the same id: any smaller id elsewhere removes all its places
+    heads, step, times = _progressions(pos[keep], again)
+    right, left, ids, pos, least, most = (x[keep][heads] for x in (right, left, ids, pos, least, most))
     lead = [r.tobytes() for r in right[:, :gram]] if len(limits) else []
     cuts = np.searchsorted(np.array(lead, dtype=object), np.array(limits, dtype=object), "left") if len(limits) else []
     edges = [0, *map(int, cuts), len(ids)]
@@ -245,22 +248,37 @@ def _sorted_runs(entries, size: int, gram: int, limits: list[bytes], parts: int)
         if e > s:
             lcp, tails = front_code(right[s:e], size - least[s:e])
             lefts = left[s:e][np.arange(left.shape[1]) < most[s:e, None]].tobytes()
-            head = pack(lcp.astype(np.uint8), least[s:e].astype(np.uint8), most[s:e].astype(np.uint8), ids[s:e], pos[s:e])
+            head = pack(lcp.astype(np.uint8), least[s:e].astype(np.uint8), most[s:e].astype(np.uint8), ids[s:e], pos[s:e], step[s:e], times[s:e])
             body = zstandard.ZstdCompressor(level=3).compress(tails + lefts)
             rows.append((0, r, len(head).to_bytes(4, "little") + head + body))
     return rows
 
 
+def _progressions(pos: np.ndarray, again: np.ndarray):
+    """Places of repeated entries as arithmetic progressions: (first entries, steps, lengths).
+
+    A text that repeats a word or a letter repeats its suffixes at even distances; these become one entry.
+    """
+    step = np.zeros(len(pos), np.int64)
+    step[1:] = np.where(again[1:], pos[1:] - pos[:-1], 0)
+    fresh = ~again
+    fresh[1:] |= again[1:] & again[:-1] & (step[1:] != step[:-1])
+    heads = np.flatnonzero(fresh)
+    times = np.diff(np.append(heads, len(pos)))
+    second = np.minimum(heads + 1, len(pos) - 1)
+    return heads, np.where(times > 1, step[second], 0), times
+
+
 def _read_run(data: bytes, size: int, gram: int):
     n = int.from_bytes(data[:4], "little")
-    lcp, least, most, ids, pos = unpack(data[4 : 4 + n], np.uint8, np.uint8, np.uint8, np.int64, np.int64)
+    lcp, least, most, ids, pos, step, times = unpack(data[4 : 4 + n], np.uint8, np.uint8, np.uint8, *[np.int64] * 4)
     body = zstandard.ZstdDecompressor().decompress(data[4 + n :])
     lcp, least, most = lcp.astype(np.int64), least.astype(np.int64), most.astype(np.int64)
     split = int((size - least - lcp).sum())
     left = np.zeros((len(ids), size - gram), np.uint8)
     left[np.arange(size - gram) < most[:, None]] = np.frombuffer(body, np.uint8)[split:]
     lcp_list = lcp.tolist()
-    return decode(lcp_list, (size - least).tolist(), body[:split]), lcp_list, left, least, most, ids, pos
+    return decode(lcp_list, (size - least).tolist(), body[:split]), lcp_list, left, least, most, ids, pos, step, times
 
 
 def _all_offsets(least, most):
@@ -268,12 +286,12 @@ def _all_offsets(least, most):
     return ((one << (most - least + 1).astype(np.uint64)) - one) << least.astype(np.uint64)
 
 
-def _lost_rows(ids, pos, masks, parts):
-    """Lost windows as (side 1, bucket of the id, anchors with the offsets whose window is lost)."""
+def _lost_rows(ids, pos, masks, step, times, parts):
+    """Lost windows as (side 1, bucket of the id, anchor places with the offsets whose window is lost)."""
     if len(ids):
         for b, at in by_bucket(spread(ids, parts), parts):
             at = at[np.lexsort((pos[at], ids[at]))]
-            yield 1, b, pack(ids[at], pos[at], masks[at])
+            yield 1, b, pack(ids[at], pos[at], masks[at], step[at], times[at])
 
 
 def _sort_suffixes(size: int, gram: int, parts: int, limits: list[bytes] | None):
@@ -382,10 +400,10 @@ def _merge_runs(size: int, gram: int, parts: int):
         place = np.empty(len(order), np.int64)  # the i-th occurrence of a run is its i-th entry
         by_run = np.argsort(order, kind="stable")
         place[by_run] = np.arange(len(order))
-        left, least, most, ids, pos = (np.concatenate([r[k] for r in runs])[place] for k in range(2, 7))
+        left, least, most, ids, pos, step, times = (np.concatenate([r[k] for r in runs])[place] for k in range(2, 9))
         lost = lost_in_order(lcp, left, least, most, ids, size, gram)
         hit = lost > 0
-        rows = list(_lost_rows(ids[hit], pos[hit], lost[hit], parts))
+        rows = list(_lost_rows(ids[hit], pos[hit], lost[hit], step[hit], times[hit], parts))
         return pd.DataFrame({"bucket": np.array([r[1] for r in rows], np.int32), "data": [r[2] for r in rows]})
 
     return run
@@ -394,7 +412,11 @@ def _merge_runs(size: int, gram: int, parts: int):
 # -------------------------------------------------------------------------------------------------- 4. cut
 
 
-def _covered(n: int, pos: np.ndarray, masks: np.ndarray, size: int, gram: int) -> np.ndarray:
+def _covered(n: int, pos, masks, step, times, size: int, gram: int) -> np.ndarray:
+    """Is each byte of a text of n covered by a lost window?"""
+    entry = np.repeat(np.arange(len(pos)), times)
+    nth = np.arange(len(entry)) - np.repeat(np.cumsum(times) - times, times)
+    pos, masks = pos[entry] + nth * step[entry], masks[entry]
     cover = np.zeros(n + 1, np.int64)
     for off in range(size - gram + 1):
         at = pos[(masks >> np.uint64(off)) & np.uint64(1) > 0] - off
@@ -408,11 +430,11 @@ def _cut(size: int, gram: int, with_text: bool):
         import pandas as pd
 
         spans = {}
-        found = [unpack(d, np.int64, np.int64, np.uint64) for d in pdf.loc[pdf["side"] == 1, "data"]]
+        found = [unpack(d, np.int64, np.int64, np.uint64, np.int64, np.int64) for d in pdf.loc[pdf["side"] == 1, "data"]]
         if found:
-            ids, pos, masks = (np.concatenate(x) for x in zip(*found))
+            ids, pos, masks, step, times = (np.concatenate(x) for x in zip(*found))
             order = np.argsort(ids, kind="stable")
-            ids, pos, masks = ids[order], pos[order], masks[order]
+            ids, pos, masks, step, times = (x[order] for x in (ids, pos, masks, step, times))
             starts = group_starts(ids)
             spans = dict(zip(ids[starts].tolist(), zip(starts.tolist(), np.append(starts[1:], len(ids)).tolist())))
         out = []
@@ -424,7 +446,7 @@ def _cut(size: int, gram: int, with_text: bool):
                 kept, gone, runs = text, 0, []
                 if name in spans:
                     s, e = spans[name]
-                    mask = _covered(len(text), pos[s:e], masks[s:e], size, gram)
+                    mask = _covered(len(text), pos[s:e], masks[s:e], step[s:e], times[s:e], size, gram)
                     gone = int(mask.sum())
                     edge = np.flatnonzero(np.diff(np.concatenate(([False], mask, [False])).astype(np.int8)))
                     runs = list(zip(edge[::2].tolist(), edge[1::2].tolist()))

@@ -38,7 +38,8 @@ def trial_table(spark, n_trials: int, first: int = 0) -> DataFrame:
 
 
 def flip(edges: DataFrame, trials, seed: str = "42", kind: str = "portable") -> DataFrame:
-    """Edges of every trial's world. ``trials`` is a count, or a table of trial numbers (small: it is broadcast)."""
+    """Edges of every trial's world. ``trials`` is a count, or a table of open trial numbers: eight bytes a trial, broadcast
+    because their number is the caller's, not the data's."""
     if isinstance(trials, int):
         if trials < 1:
             raise ValueError(f"n_trials must be 1 or more, not {trials}")

@@ -59,7 +59,7 @@ def skip_bound(full: DataFrame, part: DataFrame) -> DataFrame:
     missing = full.join(part.select(*KEY), KEY, "left_anti").groupBy("w").agg(F.sum("hits").alias("m"))
     over = missing.select(F.col("w").alias("wm"), "m")
     both = part.select(*KEY, "w", F.col("hits").alias("part_hits"), "n_trials").join(full.select(*KEY, F.col("hits").alias("full_hits")), KEY, "left")
-    b = both.join(F.broadcast(over), F.expr("wm > w"), "left").groupBy(*KEY, "w", "part_hits", "full_hits", "n_trials").agg(F.coalesce(F.sum("m"), F.lit(0)).alias("bound_hits"))
+    b = both.join(over, F.expr("wm > w"), "left").groupBy(*KEY, "w", "part_hits", "full_hits", "n_trials").agg(F.coalesce(F.sum("m"), F.lit(0)).alias("bound_hits"))
     gain = F.col("part_hits") - F.coalesce("full_hits", F.lit(0))
     return b.select(*KEY, "w", gain.alias("gain_hits"), "bound_hits", ((gain >= 0) & (gain <= F.col("bound_hits"))).alias("holds"))
 

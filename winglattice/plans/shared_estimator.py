@@ -15,16 +15,24 @@ from .candidates import candidate_edges
 from .structure import KEY, heaviest_of
 
 
+MAX_BROADCAST = 200_000  #: candidates that are broadcast, about 30 MB; more are joined by shuffles
+
+
+def _hint(cands: DataFrame):
+    """A function that marks a table of a few rows a candidate for broadcast, if the candidates are few enough."""
+    return F.broadcast if cands.count() <= MAX_BROADCAST else (lambda df: df)
+
+
 def _leaders(cands: DataFrame, hits: DataFrame, n_trials: int) -> DataFrame:
     h = F.coalesce("hits", F.lit(0)).cast("long")
     return cands.join(hits, "cid", "left").select(*KEY, "w", h.alias("hits"), F.lit(n_trials).cast("long").alias("n_trials"), (h / F.lit(float(n_trials))).alias("p_hat"))
 
 
 def shared_winners(cands: DataFrame, edges: DataFrame, n_trials: int, seed: str = "42", coin: str = "portable", stream: str = "e") -> DataFrame:
-    ce = candidate_edges(cands, edges)
+    ce, small = candidate_edges(cands, edges), _hint(cands)
     there = flip(ce.select("edge_id", "l", "r", "p_thr").distinct(), n_trials, f"{seed}{stream}", coin).select("trial", "edge_id")
-    full = there.join(F.broadcast(ce.select("cid", "edge_id")), "edge_id").groupBy("trial", "cid").count().where("count = 4")
-    return heaviest_of(full.join(F.broadcast(cands.select("cid", *KEY, "w")), "cid")).select("trial", "cid", *KEY, "w")
+    full = there.join(small(ce.select("cid", "edge_id")), "edge_id").groupBy("trial", "cid").count().where("count = 4")
+    return heaviest_of(full.join(small(cands.select("cid", *KEY, "w")), "cid")).select("trial", "cid", *KEY, "w")
 
 
 def shared_trial_estimate(cands: DataFrame, edges: DataFrame, n_trials: int, seed: str = "42", coin: str = "portable", stream: str = "e") -> DataFrame:
@@ -44,10 +52,11 @@ def edge_words(cands: DataFrame, edges: DataFrame, n_trials: int, seed: str, coi
 
 
 def shared_trial_estimate_bits(cands: DataFrame, edges: DataFrame, n_trials: int, seed: str = "42", coin: str = "portable", stream: str = "e") -> DataFrame:
+    small = _hint(cands)
     words = edge_words(cands, edges, n_trials, f"{seed}{stream}", coin)
-    own = words.join(F.broadcast(candidate_edges(cands, edges).select("cid", "edge_id")), "edge_id").groupBy("cid", "block").agg(F.bit_and("word").alias("word"))
+    own = words.join(small(candidate_edges(cands, edges).select("cid", "edge_id")), "edge_id").groupBy("cid", "block").agg(F.bit_and("word").alias("word"))
     heavier = Window.partitionBy("block").orderBy(-F.col("w")).rangeBetween(Window.unboundedPreceding, -1)
-    ranked = own.join(F.broadcast(cands.select("cid", "w")), "cid").withColumn("over", F.coalesce(F.bit_or("word").over(heavier), F.lit(0).cast("long")))
+    ranked = own.join(small(cands.select("cid", "w")), "cid").withColumn("over", F.coalesce(F.bit_or("word").over(heavier), F.lit(0).cast("long")))
     won = ranked.groupBy("cid").agg(F.sum(F.bit_count(F.col("word").bitwiseAND(F.bitwise_not("over")))).alias("hits"))
     return _leaders(cands, won, n_trials)
 

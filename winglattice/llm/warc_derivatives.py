@@ -63,7 +63,7 @@ def split_http(block: bytes) -> tuple[str, list[tuple[str, str]], bytes]:
 _HIDDEN = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|svg|textarea|head)\b.*?(?:</\1\s*>|\Z)", re.S | re.I)
 _BREAK = re.compile(r"</?(?:p|div|br|li|ul|ol|h[1-6]|tr|table|section|article|nav|header|footer|blockquote|pre|hr|dl|dt|dd|figure|main|aside|form)\b[^>]*(?:>|\Z)", re.I)
 _TAG = re.compile(r"<[a-z/!?][^>]*(?:>|\Z)", re.I)
-_BLANKS = re.compile(r"[ \t\r\f\v ]+")
+_BLANKS = re.compile(" {2,}")
 _LINES = re.compile(r" ?\n[ \n]*")
 _TITLE = re.compile(r"<title\b[^>]*>(.*?)</title\s*>", re.S | re.I)
 _LANG = re.compile(r"<html\b[^<>]*?\blang\s*=\s*[\"']?([A-Za-z0-9-]+)", re.I)
@@ -75,7 +75,10 @@ def plain_text(page: str) -> str:
     """Visible text: block elements end lines, hidden elements go, references are resolved last."""
     text = _HIDDEN.sub(" ", page)
     text = _TAG.sub("", _BREAK.sub("\n", text.replace("\n", " ")))
-    return _LINES.sub("\n", _BLANKS.sub(" ", html_lib.unescape(text))).strip()
+    text = html_lib.unescape(text)
+    for c in "\t\r\f\v\xa0":
+        text = text.replace(c, " ")
+    return _LINES.sub("\n", _BLANKS.sub(" ", text)).strip()
 
 
 def page_facts(page: str) -> dict:

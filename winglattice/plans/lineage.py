@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import re
+import shutil
 import tempfile
 import uuid
 
@@ -19,6 +21,7 @@ def shared_dir(spark: SparkSession) -> str:
         raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     if not _fallback:
         _fallback.append(tempfile.mkdtemp(prefix="wl-shared-"))
+        atexit.register(shutil.rmtree, _fallback[0], ignore_errors=True)
     return _fallback[0]
 
 

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import re
+import shutil
 import tempfile
 import uuid
 
@@ -28,6 +30,7 @@ def shared_dir(spark: SparkSession) -> str:
         base = getattr(shared_dir, "fallback", None)
         if not base:
             base = shared_dir.fallback = tempfile.mkdtemp(prefix="wl-shared-")
+            atexit.register(shutil.rmtree, base, ignore_errors=True)
     return base
 
 

@@ -417,11 +417,9 @@ def _covered(n: int, pos, masks, step, times, size: int, gram: int) -> np.ndarra
     entry = np.repeat(np.arange(len(pos)), times)
     nth = np.arange(len(entry)) - np.repeat(np.cumsum(times) - times, times)
     pos, masks = pos[entry] + nth * step[entry], masks[entry]
-    cover = np.zeros(n + 1, np.int64)
-    for off in range(size - gram + 1):
-        at = pos[(masks >> np.uint64(off)) & np.uint64(1) > 0] - off
-        np.add.at(cover, at, 1)
-        np.add.at(cover, at + size, -1)
+    which, off = np.nonzero((masks[:, None] >> np.arange(size - gram + 1, dtype=np.uint64)) & np.uint64(1))
+    start = pos[which] - off
+    cover = np.bincount(start, minlength=n + 1) - np.bincount(start + size, minlength=n + 1)
     return np.cumsum(cover[:-1]) > 0
 
 

@@ -115,7 +115,7 @@ def merge(runs: list[tuple[list[bytes], list[int]]]) -> tuple[list[int], list[in
                     cand, cand_lcp = other, other_lcp
                 elif cand_lcp == other_lcp:
                     x, y = head[cand], head[other]
-                    n = common_prefix(x, y, cand_lcp)
+                    n = len(x) if x == y else common_prefix(x, y, cand_lcp)
                     if n == len(x) or (n < len(y) and x[n] < y[n]):
                         loser_lcp[node] = n
                     else:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, exact_dedup, packing, quality_qda, simhash_dedup
+from . import decontaminate, exact_dedup, near_dedup, packing, quality_qda
 from .common import table
 
 
@@ -15,7 +15,7 @@ def exact(spark, docs, sf_dir):
 
 
 def near(spark, docs, sf_dir):
-    return simhash_dedup.drop_near_copies(docs)
+    return near_dedup.drop_similar(docs)
 
 
 def benchmark(spark, docs, sf_dir):

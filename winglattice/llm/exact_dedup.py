@@ -46,15 +46,21 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 def drop_exact_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` that stay, with all their columns. Rows without an id all stay."""
     out = exact_groups(docs, id_col, text_col)
-    gone = out.where(F.col("doc_id") != F.col("keep_id")).select(F.col("doc_id").alias(id_col)).distinct()
-    kept = docs.join(gone, id_col, "left_anti").select(*docs.columns)
+    digest = F.sha2(without_spaces(text_or_empty(text_col)), 256)
+    # where the longest row has no id, it stays as all such rows do, and its copies go
+    gone = out.where(F.col("doc_id").isNotNull() & ~F.col("doc_id").eqNullSafe(F.col("keep_id")))
+    gone = gone.select(F.col("doc_id").alias("_wl_id"), F.col("text_sha256").alias("_wl_gone")).distinct()
+    same = F.col(id_col) == F.col("_wl_id")
     repeats = docs.groupBy(id_col).count().where((F.col("count") > 1) & F.col(id_col).isNotNull())
-    if repeats.limit(1).count():  # rows that repeat an id: keep one of those that repeat the text too
+    if not repeats.limit(1).count():
+        kept = docs.join(gone, same, "left_anti")
+    else:  # rows that repeat an id: each goes by its own text, and of those that repeat the text too one stays
+        kept = docs.join(gone, same & (digest == F.col("_wl_gone")), "left_anti")
         plain = kept.join(repeats, id_col, "left_anti").select(*docs.columns)
         order = Window.partitionBy(id_col, "_wl_digest").orderBy(F.char_length(text_or_empty(text_col)).desc())
         twice = (
             kept.join(repeats.select(id_col), id_col, "left_semi")
-            .withColumn("_wl_digest", F.sha2(without_spaces(text_or_empty(text_col)), 256))
+            .withColumn("_wl_digest", digest)
             .withColumn("_wl_copy", F.row_number().over(order))
             .where("_wl_copy = 1")
             .select(*docs.columns)

@@ -178,8 +178,10 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **kind) -> DataFrame:
     """One row of each component stays, the one with the smallest id. Rows without an id stay; so do rows that repeat it."""
-    gone = near_components(docs, id_col, text_col, **kind).where("doc_id <> component_id").select(F.col("doc_id").alias(id_col)).distinct()
-    return docs.join(gone, id_col, "left_anti").select(*docs.columns)
+    row = F.struct(F.col(id_col).alias("id"), F.xxhash64(text_col).alias("digest"))  # tells rows of one id apart
+    rows = docs.select(F.when(F.col(id_col).isNotNull(), row).alias("row"), F.col(text_col).alias("text"))
+    gone = near_components(rows, "row", "text", **kind).where("doc_id.id <> component_id.id").select(F.col("doc_id.id").alias("_wl_id"), F.col("doc_id.digest").alias("_wl_digest"))
+    return docs.join(gone.distinct(), (F.col(id_col) == F.col("_wl_id")) & (F.xxhash64(text_col) == F.col("_wl_digest")), "left_anti")
 
 
 def op3_simhash_pigeonring(spark, sf_dir: str) -> DataFrame:

@@ -60,7 +60,9 @@ def split_http(block: bytes) -> tuple[str, list[tuple[str, str]], bytes]:
     return lines[0], [(k.strip(), v.strip()) for k, v in pairs], payload
 
 
-_HIDDEN = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|svg|textarea|head)\b.*?(?:</\1\s*>|\Z)", re.S | re.I)
+_HIDDEN = re.compile(r"<!--.*?(?:-->|\Z)|<svg\b[^>]*/>|<(script|style|noscript|template|svg|textarea)\b.*?(?:</\1\s*>|\Z)", re.S | re.I)
+#: After the hidden elements are gone: the end tag of a head may be left out, so anything that can't be in one ends it.
+_HEAD = re.compile(r"<head(?=[\s/>])[^>]*(?:>|\Z)(?:\s++|<(?:base|basefont|bgsound|link|meta)\b[^>]*(?:>|\Z)|<title\b.*?(?:</title\s*>|\Z))*+(?:</head\s*>)?", re.S | re.I)
 _BREAK = re.compile(r"</?(?:p|div|br|li|ul|ol|h[1-6]|tr|table|section|article|nav|header|footer|blockquote|pre|hr|dl|dt|dd|figure|main|aside|form)\b[^>]*(?:>|\Z)", re.I)
 _TAG = re.compile(r"<[a-z/!?][^>]*(?:>|\Z)", re.I)
 _BLANKS = re.compile(" {2,}")
@@ -73,7 +75,7 @@ _SCRIPT = re.compile(r"(<(script|style)\b[^>]*>).*?(?:</\2\s*>|\Z)|<!--.*?(?:-->
 
 def plain_text(page: str) -> str:
     """Visible text: block elements end lines, hidden elements go, references are resolved last."""
-    text = _HIDDEN.sub(" ", page)
+    text = _HEAD.sub(" ", _HIDDEN.sub(" ", page))
     text = _TAG.sub("", _BREAK.sub("\n", text.replace("\n", " ")))
     text = html_lib.unescape(text)
     for c in "\t\r\f\v\xa0":

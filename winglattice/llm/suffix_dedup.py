@@ -28,7 +28,8 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import blocks, by_bucket, drop_materialised, group_starts, materialise, pack, prefix_sums, range_hashes, spread, table, text_megabytes, unpack
+from .common import blocks, by_bucket, group_starts, materialise, pack, prefix_sums, range_hashes, spread, table, text_megabytes, unpack
+from .exchange import RANK, SENT, id_spans, in_buckets, known_hashes, named_again, ordered_ids, repeated_hashes, text_ranks, unpack_texts
 from .suffix_merge import decode, front_code, merge
 
 SIZE, GRAM = 50, 16
@@ -78,133 +79,18 @@ def pieces(batch, text_at: int, size: int):
                 yield i, j, part, np.array([0, len(part)]), s
 
 
-def _arrow(rows):
-    import pyarrow as pa
-
-    return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.int32()), pa.array([r[2] for r in rows], pa.binary())], ["side", "bucket", "data"])
-
-
-_SENT = "side int, bucket int, data binary"
-
-
 # ------------------------------------------------------------------------------- 1. which anchor grams repeat
 
 
-def _repeats(h: np.ndarray, ids: np.ndarray):
-    """Sorted distinct (hash, id) pairs and whether each pair's hash has another id."""
-    order = np.lexsort((ids, h))
-    h, ids = h[order], ids[order]
-    fresh = np.concatenate(([True], (h[1:] != h[:-1]) | (ids[1:] != ids[:-1])))
-    h, ids = h[fresh], ids[fresh]
-    starts = group_starts(h)
-    runs = np.diff(np.append(starts, len(h)))
-    return h, ids, starts, np.repeat(runs > 1, runs)
-
-
-def _planes(h: np.ndarray) -> list[np.ndarray]:
-    """48-bit hashes as three 16-bit planes."""
-    return [(h >> np.uint64(s)).astype(np.uint16) for s in (32, 16, 0)]
-
-
-def _unplane(data: bytes):
-    a, b, c, ids = unpack(data, np.uint16, np.uint16, np.uint16, np.int64)
-    return (a.astype(np.uint64) << np.uint64(32)) | (b.astype(np.uint64) << np.uint64(16)) | c, ids
-
-
-def _return(h, ids, parts):
-    for b, at in by_bucket(spread(ids, parts), parts):
-        at = at[np.lexsort((h[at], ids[at]))]
-        yield 1, b, pack(*_planes(h[at]), ids[at])
-
-
-def _count_grams(size: int, gram: int, parts: int):
-    def send(held):
-        h, ids, starts, multi = _repeats(*(np.concatenate(x) for x in zip(*held)))
-        rows = []
-        # of the ids that share a gram in this task the smallest two go on, which tell others that it repeats
-        second = starts + 1
-        second = second[(second < len(h)) & (h[np.minimum(second, len(h) - 1)] == h[second - 1])] if len(h) else second
-        out = np.sort(np.concatenate([starts, second]))
-        for b, at in by_bucket((h[out] >> np.uint64(17)).astype(np.int64) * parts >> 31, parts):
-            rows.append((0, b, pack(*_planes(h[out[at]]), ids[out[at]])))
-        rest = multi.copy()
-        rest[out] = False
-        if rest.any():
-            rows += _return(h[rest], ids[rest], parts)
-        return _arrow(rows) if rows else None
-
-    def run(batches):
-        held, count = [], 0
-        for b in batches:
-            ids = b.column(0).to_numpy(zero_copy_only=False)
-            for i, _, buf, bounds, _ in pieces(b, 1, size):
-                own, _, _, _, h = anchors(buf, bounds, size, gram)
-                if len(h):
-                    held.append((h, ids[i + own]))
-                    count += len(h)
-                if count >= FLUSH:
-                    yield send(held)
-                    held, count = [], 0
-        if held:
-            yield send(held)
-
-    return run
-
-
-def _settle_grams(parts: int):
-    def run(pdf):
-        import pandas as pd
-
-        if pdf["side"].iloc[0] == 1:
-            return pdf[["bucket", "data"]]
-        h, ids, _, multi = _repeats(*(np.concatenate(x) for x in zip(*map(_unplane, pdf["data"]))))
-        rows = list(_return(h[multi], ids[multi], parts))
-        return pd.DataFrame({"bucket": np.array([r[1] for r in rows], np.int32), "data": [r[2] for r in rows]})
-
-    return run
-
+def _grams_of(size: int, gram: int):
+    def of(batch):
+        ids = batch.column(0).to_numpy(zero_copy_only=False)
+        for i, _, buf, bounds, _ in pieces(batch, 1, size):
+            own, _, _, _, h = anchors(buf, bounds, size, gram)
+            if len(h):
+                yield h, ids[i + own]
 
-# ------------------------------------------------------------------------------------- documents in buckets
-
-
-def _pack_texts(parts: int, first: int | None = None, flush: int = 4 << 20):
-    """Documents as compressed blocks by bucket of their ids, or of the first buckets only; rows without an id are dealt evenly."""
-
-    def send(held):
-        ids, null, texts = zip(*held)
-        ids, null = np.array(ids, np.int64), np.array(null, np.uint8)
-        lengths = np.array([len(t) for t in texts], np.int64)
-        bucket = np.where(null > 0, np.arange(len(ids)) % parts, spread(ids, parts))
-        rows = []
-        for b, at in by_bucket(bucket, parts):
-            if first is not None and b >= first:
-                break
-            head = pack(ids[at], null[at], lengths[at])
-            body = zstandard.ZstdCompressor(level=3).compress(b"".join(texts[x] for x in at))
-            rows.append((0, b, len(head).to_bytes(4, "little") + head + body))
-        return _arrow(rows)
-
-    def run(batches):
-        held, count = [], 0
-        for b in batches:
-            for i, d in zip(b.column(0), b.column(1)):
-                text = b"" if not d.is_valid else bytes(d.as_buffer())
-                held.append((i.as_py() or 0, not i.is_valid, text))
-                count += len(text) + 64
-                if count >= flush:
-                    yield send(held)
-                    held, count = [], 0
-        if held:
-            yield send(held)
-
-    return run
-
-
-def _unpack_texts(data: bytes):
-    n = int.from_bytes(data[:4], "little")
-    ids, null, lengths = unpack(data[4 : 4 + n], np.int64, np.uint8, np.int64)
-    body = zstandard.ZstdDecompressor().decompress(data[4 + n :])
-    return ids, null, np.concatenate(([0], np.cumsum(lengths))), body
+    return of
 
 
 # ------------------------------------------------------------------------------------------ 2. sorted runs
@@ -298,25 +184,19 @@ def _sort_suffixes(size: int, gram: int, parts: int, limits: list[bytes] | None)
     """Group function of one bucket of documents; without limits it returns a sample of leading bytes."""
 
     def entries(pdf):
-        known_h, known_ids = [], []
-        for d in pdf.loc[pdf["side"] == 1, "data"]:
-            h, ids = _unplane(d)
-            known_h.append(h)
-            known_ids.append(ids)
-        if not known_h:
+        h, spans = known_hashes(pdf.loc[pdf["side"] == 1, "data"])
+        if not spans:
             return
-        h, ids = np.concatenate(known_h), np.concatenate(known_ids)
-        order = np.lexsort((h, ids))
-        h, ids = h[order], ids[order]
-        starts = group_starts(ids)
-        spans = dict(zip(ids[starts].tolist(), zip(starts.tolist(), np.append(starts[1:], len(ids)).tolist())))
         import pyarrow as pa
 
-        for d in pdf.loc[pdf["side"] == 0, "data"]:
-            own_ids, null, at, body = _unpack_texts(d)
+        texts = list(pdf.loc[pdf["side"] == 0, "data"])
+        rank = text_ranks(texts)
+        for d in texts:
+            own_ids, null, at, body = unpack_texts(d)
             use = [x for x in range(len(own_ids)) if not null[x] and int(own_ids[x]) in spans]
             if not use:
                 continue
+            above = np.array([rank(int(own_ids[x]), body[at[x] : at[x + 1]]) for x in use], np.int64)
             batch = pa.RecordBatch.from_arrays([pa.array([body[at[x] : at[x + 1]] for x in use], pa.binary())], ["t"])
             for i, _, buf, bounds, shift in pieces(batch, 0, size):
                 own, a, first, last, g = anchors(buf, bounds, size, gram)
@@ -336,7 +216,7 @@ def _sort_suffixes(size: int, gram: int, parts: int, limits: list[bytes] | None)
                     _gather(buf, a, np.arange(size), size - least),
                     _gather(buf, a, -1 - np.arange(size - gram), most),
                     own_ids[np.array(use)[i + own]],
-                    a - bounds[own] + shift,
+                    a - bounds[own] + shift + above[i + own],
                     least,
                     most,
                 )
@@ -412,11 +292,13 @@ def _merge_runs(size: int, gram: int, parts: int):
 # -------------------------------------------------------------------------------------------------- 4. cut
 
 
-def _covered(n: int, pos, masks, step, times, size: int, gram: int) -> np.ndarray:
-    """Is each byte of a text of n covered by a lost window?"""
+def _covered(n: int, pos, masks, step, times, size: int, gram: int, above: int = 0) -> np.ndarray:
+    """Is each byte of a text of n covered by a lost window? Places of other texts of its id have another rank."""
     entry = np.repeat(np.arange(len(pos)), times)
     nth = np.arange(len(entry)) - np.repeat(np.cumsum(times) - times, times)
-    pos, masks = pos[entry] + nth * step[entry], masks[entry]
+    pos, masks = pos[entry] + nth * step[entry] - above, masks[entry]
+    own = (pos >= 0) & (pos < 1 << RANK)
+    pos, masks = pos[own], masks[own]
     which, off = np.nonzero((masks[:, None] >> np.arange(size - gram + 1, dtype=np.uint64)) & np.uint64(1))
     start = pos[which] - off
     cover = np.bincount(start, minlength=n + 1) - np.bincount(start + size, minlength=n + 1)
@@ -433,18 +315,19 @@ def _cut(size: int, gram: int, with_text: bool):
             ids, pos, masks, step, times = (np.concatenate(x) for x in zip(*found))
             order = np.argsort(ids, kind="stable")
             ids, pos, masks, step, times = (x[order] for x in (ids, pos, masks, step, times))
-            starts = group_starts(ids)
-            spans = dict(zip(ids[starts].tolist(), zip(starts.tolist(), np.append(starts[1:], len(ids)).tolist())))
+            spans = id_spans(ids)
         out = []
-        for d in pdf.loc[pdf["side"] == 0, "data"]:
-            own_ids, null, at, body = _unpack_texts(d)
+        texts = list(pdf.loc[pdf["side"] == 0, "data"])
+        rank = text_ranks(texts)
+        for d in texts:
+            own_ids, null, at, body = unpack_texts(d)
             for x in range(len(own_ids)):
                 text = body[at[x] : at[x + 1]]
                 name = None if null[x] else int(own_ids[x])
                 kept, gone, runs = text, 0, []
                 if name in spans:
                     s, e = spans[name]
-                    mask = _covered(len(text), pos[s:e], masks[s:e], step[s:e], times[s:e], size, gram)
+                    mask = _covered(len(text), pos[s:e], masks[s:e], step[s:e], times[s:e], size, gram, rank(name, text))
                     gone = int(mask.sum())
                     edge = np.flatnonzero(np.diff(np.concatenate(([False], mask, [False])).astype(np.int8)))
                     runs = list(zip(edge[::2].tolist(), edge[1::2].tolist()))
@@ -461,28 +344,25 @@ def _cut(size: int, gram: int, with_text: bool):
 
 def dedup_suffixes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SIZE, gram: int = GRAM, with_text: bool = True) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256; with_text adds the kept bytes and the removed byte intervals [s, e)."""
-    rows = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).cast("binary").alias("_text"))
+    numbered, names = ordered_ids(docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("_text")), "doc_id")
+    rows = numbered.select("_id", "_text")
     named = rows.where(F.col("_id").isNotNull())
     parts = max(8, math.ceil(text_megabytes(docs, text_col) / BUCKET_MB))
-    grams = named.mapInArrow(_count_grams(size, gram, parts), _SENT)
-    repeated = materialise(grams.groupBy("side", "bucket").applyInPandas(_settle_grams(parts), "bucket int, data binary"), "suffix-grams")
+    repeated = materialise(repeated_hashes(named, _grams_of(size, gram), parts, FLUSH), "suffix-grams")
 
     def documents(first=None):
-        texts = named.mapInArrow(_pack_texts(parts, first), _SENT)
-        known = repeated if first is None else repeated.where(F.col("bucket") < first)
-        return texts.unionAll(known.select(F.lit(1).alias("side"), "bucket", "data"))
+        return in_buckets(named, parts, repeated, first)
 
     few = min(parts, max(4, parts // SAMPLE))
-    sampled = documents(few).groupBy("bucket").applyInPandas(_sort_suffixes(size, gram, parts, None), _SENT)
+    sampled = documents(few).groupBy("bucket").applyInPandas(_sort_suffixes(size, gram, parts, None), SENT)
     limits = _range_limits(sampled, parts)
-    runs = documents().groupBy("bucket").applyInPandas(_sort_suffixes(size, gram, parts, limits), _SENT)
+    runs = documents().groupBy("bucket").applyInPandas(_sort_suffixes(size, gram, parts, limits), SENT)
     lost = runs.groupBy("side", "bucket").applyInPandas(_merge_runs(size, gram, parts), "bucket int, data binary")
-    texts = rows.mapInArrow(_pack_texts(parts), _SENT)
     out = "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string"
     if with_text:
         out += ", kept binary, removed array<struct<s:bigint,e:bigint>>"
-    both = texts.unionAll(lost.select(F.lit(1).alias("side"), "bucket", "data"))
-    return both.groupBy("bucket").applyInPandas(_cut(size, gram, with_text), out)
+    cut = in_buckets(rows, parts, lost).groupBy("bucket").applyInPandas(_cut(size, gram, with_text), out)
+    return named_again(cut, names)
 
 
 def _range_limits(sampled: DataFrame, parts: int) -> list[bytes]:

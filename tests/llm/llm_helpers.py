@@ -132,3 +132,21 @@ def base_spans(text):
             if good:
                 out.append((kind, m.start(), m.end()))
     return out
+
+
+def shingles(text, k=5):
+    w = (text or "").encode().lower().split()
+    return {tuple(w[j : j + k]) for j in range(max(1, len(w) - k + 1))} if w else set()
+
+
+def similar_groups(rows, similarity=0.8):
+    """id -> smallest id that links reach, over all pairs of five-word shingle sets that are similar enough."""
+    sets = {i: shingles(t) for i, t in rows}
+    comp = {i: i for i in sets}
+    for a in sets:
+        for b in sets:
+            both = len(sets[a] & sets[b])
+            if comp[a] != comp[b] and both >= similarity * (len(sets[a]) + len(sets[b]) - both):
+                x, y = sorted((comp[a], comp[b]))
+                comp = {i: x if c == y else c for i, c in comp.items()}
+    return comp

@@ -3,29 +3,13 @@
 import random
 
 import numpy as np
+from llm_helpers import similar_groups
 
-from winglattice.llm import near_dedup, pipeline_stages
+from winglattice.llm import near_dedup, pipeline_stages, simhash_dedup
 
 DOCS = "doc_id bigint, text string"
 
 
-def shingles(text):
-    w = (text or "").encode().lower().split()
-    return {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set()
-
-
-def components(rows):
-    sets = {i: shingles(t) for i, t in rows}
-    comp = {i: i for i in sets}
-    for a in sets:
-        for b in sets:
-            both = len(sets[a] & sets[b])
-            if comp[a] != comp[b] and both >= 0.8 * (len(sets[a]) + len(sets[b]) - both):
-                x, y = sorted((comp[a], comp[b]))
-                comp = {i: x if c == y else c for i, c in comp.items()}
-    return comp
-
-
 def families(seed):
     """Texts and edited copies on both sides of the threshold, chains of copies, short and empty ones."""
     rng = random.Random(seed)
@@ -43,7 +27,7 @@ def families(seed):
 def test_stage_links_what_brute_force_links(spark):
     rows = families(1)
     docs = spark.createDataFrame(rows, DOCS)
-    want = components(rows)
+    want = similar_groups(rows)
     assert len(set(want.values())) < len(rows) - 20
     assert {r["doc_id"]: r["component_id"] for r in near_dedup.similar_components(docs).collect()} == want
     kept = {r["doc_id"] for r in pipeline_stages.near(spark, docs, None).collect()}
@@ -75,3 +59,20 @@ def test_pairs_at_the_threshold_share_a_key():
         a, b = near_dedup.band_keys(h[:200]), near_dedup.band_keys(h[25:])  # 175 of 225 common: below 0.8
         missed += not (a == b).any()
     assert missed <= 1
+
+
+def test_radius_holds_pairs_at_the_threshold():
+    """Sets of similarity 0.8 pass the chain budgets and the Hamming test, those of unlike texts mostly don't."""
+    rng = np.random.default_rng(4)
+    bits, far, missed = near_dedup.radius(0.8), 0, 0
+    budgets = simhash_dedup.chain_budgets(8, bits)
+    for n in (4, 8, 20, 100, 400):
+        common = int(np.ceil(0.8 * (2 * n + 1) / 1.8))
+        for _ in range(300):
+            h = rng.integers(0, 1 << 63, 3 * n + 3, np.uint64) * np.uint64(2) + rng.integers(0, 2, 3 * n + 3, np.uint64)
+            a, b, c = (near_dedup.majority(x) for x in (h[:n], h[n - common : 2 * n + 1 - common], h[2 * n + 1 :]))
+            count = lambda x, y: [((x ^ y) >> (8 * k) & 255).bit_count() for k in range(8)]
+            found = lambda d: any(all(sum((d + d)[s : s + k + 1]) <= budgets[k] for k in range(8)) for s in range(8))
+            missed += not found(count(a, b)) or sum(count(a, b)) > bits
+            far += sum(count(a, c)) <= bits and found(count(a, c))
+    assert missed <= 1 and far < 0.3 * 1500

@@ -3,7 +3,7 @@
 import random
 
 import pytest
-from llm_helpers import hits, near_components
+from llm_helpers import hits, similar_groups
 from pyspark.sql import functions as F
 
 import corpus_pipeline
@@ -33,8 +33,8 @@ def test_each_stage_decides_as_brute_force_does(spark):
     for i in ids[1]:
         groups.setdefault("".join((text[i] or "").translate({ord(c): None for c in common.SPACES})), []).append(i)
     assert ids[2] == {min(g, key=lambda i: (-len(text[i] or ""), i)) for g in groups.values()}
-    comp = near_components([(i, text[i]) for i in ids[2]])
-    assert ids[3] == {i for i in ids[2] if comp[i][1] == i}
+    comp = similar_groups([(i, text[i]) for i in ids[2]])  # five words and a similarity of 0.8, as the stage's rule asks
+    assert ids[3] == {i for i in ids[2] if comp[i] == i} and len(ids[3]) < len(ids[2])
     bench = [(r["item_id"], r["text"]) for r in common.table(spark, SF, "benchmark").collect()]
     assert ids[4] == {r[0] for r in hits([(i, text[i]) for i in ids[3]], bench) if not r[5]}
     packed = tables[5].groupBy("doc_id").agg(F.sum("n_tokens").alias("n")).collect()

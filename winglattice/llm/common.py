@@ -38,6 +38,8 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` as a compressed table in the shared folder and read it back: lineage ends at that table."""
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/{tag}-{uuid.uuid4().hex}"
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(at)  # what nobody dropped goes with the session
     df.write.option("compression", "zstd").parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._table_path = path

@@ -1,27 +1,30 @@
-"""Near-dedup by similarity: texts whose five-word shingle sets have a Jaccard similarity of 0.8 or more are linked.
-
-1. ``signatures``: lower-cased words make shingles; 64-bit shingle hashes make a set, minima over the set make band keys.
-   Texts of equal sets are one class from here on, so copies never multiply.
-2. Classes that share a band key are candidates. A pair of similarity s is missed by all bands with probability
-   (1 - s^5)^32: 3e-6 at 0.8, less above.
-3. Every class is first tested against two hubs of each of its keys; the classes that stay apart are then tested against
+"""SimHash near-dedup at a similarity: texts whose five-word shingle sets have a Jaccard similarity of 0.8 or more are linked.
+
+1. ``signatures``: lower-cased words make shingles; 64-bit shingle hashes make a set, whose bit majorities are its SimHash
+   fingerprint. Texts of equal sets are one class from here on, so copies never multiply.
+2. Two sets of similarity 0.8 differ in 9.7 of 64 bits on average, with a deviation of 2.9: :func:`radius` bits hold all but
+   one in a million of them. No segment of a fingerprint stays equal at such a distance, so segments can't be the join key as they
+   are in ``simhash_dedup.near_edges``; minima over the set make the keys here. A pair of similarity s is missed by all
+   keys with probability (1 - s^5)^32: 3e-6 at 0.8, less above.
+3. Classes that share a key must keep to the pigeonring's chain budgets from some start, then pass the Hamming test.
+4. Every class is first tested against two hubs of each of its keys; the classes that stay apart are then tested against
    every class of another component that shares a key. A dense group so costs a few tests a member, never all pairs.
-4. A test is exact: it counts the common hashes of both whole sets. Two different shingles meet with probability 2^-64.
-
-Why no SimHash here: two sets of similarity 0.8 differ in 9.7 of 64 bits on average with a deviation of 2.9; a radius that
-holds nearly all of them (18 bits) leaves no segment long enough for a key.
+5. The last test is exact: it counts the common hashes of both whole sets. Two different shingles meet with probability 2^-64.
 
 Defined results: null and empty texts are one class; a text under five words is one shingle; a row without an id stays.
 """
 
 from __future__ import annotations
 
+import functools
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NON_SPACE, Words, blocks, materialise, mix, windows
+from .common import NON_SPACE, Words, blocks, drop_materialised, materialise, mix, windows
 from .components import connected_components
+from .simhash_dedup import BITS, chain_found
 
 SHINGLE = 5
 SIMILARITY = 0.8
@@ -63,6 +66,40 @@ def band_keys(hashes: np.ndarray, chunk: int = 256) -> np.ndarray:
     return mix((low.reshape(BANDS, ROWS).astype(np.uint64) * _BAND_FACTORS).sum(1, dtype=np.uint64)).view(np.int64)
 
 
+def majority(hashes: np.ndarray, chunk: int = 1 << 15) -> int:
+    """The SimHash fingerprint of a set: a bit is 1 if it is set in over half the hashes."""
+    ones = np.zeros(BITS, np.int64)
+    for at in range(0, len(hashes), chunk):
+        ones += np.unpackbits(hashes[at : at + chunk].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
+    return int(np.packbits(ones * 2 > len(hashes), bitorder="little").view(np.int64)[0])
+
+
+def bit_difference(a: int, b: int, common: int) -> float:
+    """Probability that a fingerprint bit differs between sets of a and b hashes with ``common`` ones in both."""
+    from math import comb
+
+    def tail(n, least):
+        return sum(comb(n, k) for k in range(max(0, least), n + 1)) / 2**n
+
+    p = 0.0
+    for k in range(common + 1):
+        x, y = tail(a - common, a // 2 + 1 - k), tail(b - common, b // 2 + 1 - k)
+        p += comb(common, k) / 2**common * (x + y - 2 * x * y)
+    return p
+
+
+@functools.cache
+def radius(similarity: float, deviations: float = 5.0) -> int:
+    """Bits within which sets of that similarity lie, by the worst pair of set sizes up to 40 (larger sets differ less)."""
+    worst = 0.0
+    for a in range(1, 41):
+        for b in range(a, 41):
+            common = int(np.ceil(similarity * (a + b) / (1 + similarity) - 1e-9))
+            if common <= a:
+                worst = max(worst, bit_difference(a, b, common))
+    return min(BITS, int(np.ceil(BITS * worst + deviations * np.sqrt(BITS * worst * (1 - worst)))))
+
+
 def _map_sets(docs: DataFrame, columns, schema: str, make):
     """``docs`` with text last -> the other columns and what ``make`` gives for each text's set."""
 
@@ -81,16 +118,16 @@ def _map_sets(docs: DataFrame, columns, schema: str, make):
 
 
 def signatures(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, digest, cls, n, keys): one row per input row; digest tells rows of one id apart."""
+    """(doc_id, digest, cls, n, fp, keys): one row per input row; digest tells rows of one id apart."""
 
     def make(sets):
         import pyarrow as pa
 
-        return [pa.array([class_of(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int32()), pa.array([band_keys(s) if len(s) else [] for s in sets], pa.list_(pa.int64()))]
+        return [pa.array([class_of(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int32()), pa.array([majority(s) for s in sets], pa.int64()), pa.array([band_keys(s) if len(s) else [] for s in sets], pa.list_(pa.int64()))]
 
     kind = docs.schema[id_col].dataType.simpleString()
     columns = [F.col(id_col).alias("doc_id"), F.xxhash64(text_col).alias("digest"), F.col(text_col).alias("text")]
-    return _map_sets(docs, columns, f"doc_id {kind}, digest bigint, cls bigint, n int, keys array<bigint>", make)
+    return _map_sets(docs, columns, f"doc_id {kind}, digest bigint, cls bigint, n int, fp bigint, keys array<bigint>", make)
 
 
 def _sets(docs: DataFrame, text_col: str) -> DataFrame:
@@ -122,38 +159,43 @@ def _similar(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     return pairs.select("a", "b").join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a bigint, b bigint")
 
 
-def _pair(x, y, nx, ny, similarity):
-    """Columns of a pair in order, and whether its sizes leave it a chance."""
-    return F.least(x, y).alias("a"), F.greatest(x, y).alias("b"), F.least(nx, ny) >= F.lit(similarity) * F.greatest(nx, ny)
+def _fits(x, y, similarity: float, segments: int = 8):
+    """Do sizes and fingerprints leave a pair of (cls, n, fp) a chance? Chain budgets first, then the whole distance."""
+    bits = radius(similarity)
+    differ = x["fp"].bitwiseXOR(y["fp"])
+    sizes = F.least(x["n"], y["n"]) >= F.lit(similarity) * F.greatest(x["n"], y["n"])
+    return sizes & chain_found(differ, segments, bits) & (F.bit_count(differ) <= bits)
+
+
+def _pairs(rows: DataFrame, x, y, similarity: float) -> DataFrame:
+    return rows.where(x["cls"] != y["cls"]).where(_fits(x, y, similarity)).select(F.least(x["cls"], y["cls"]).alias("a"), F.greatest(x["cls"], y["cls"]).alias("b")).distinct()
 
 
 def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY) -> DataFrame:
     """One row per input row: doc_id, digest, component_id (smallest id that links reach)."""
     rows = materialise(signatures(docs, id_col, text_col), "near")
-    keyed = rows.select("cls", "n", F.posexplode("keys").alias("band", "key")).distinct()
-    one = F.struct("cls", "n")
-    buckets = keyed.groupBy("band", "key").agg(F.min(one).alias("lo"), F.max(one).alias("hi")).where("lo.cls <> hi.cls")
+    keyed = rows.select(F.struct("cls", "n", "fp").alias("one"), F.posexplode("keys").alias("band", "key")).distinct()
+    buckets = keyed.groupBy("band", "key").agg(F.min("one").alias("lo"), F.max("one").alias("hi")).where("lo.cls <> hi.cls")
     shared = materialise(keyed.join(buckets, ["band", "key"]), "near-keys")
-    sets = _sets(docs, text_col).join(shared.select("cls").distinct(), "cls").groupBy("cls").agg(F.first("hashes").alias("hashes"))
+    sets = _sets(docs, text_col).join(shared.select("one.cls").distinct(), "cls").groupBy("cls").agg(F.first("hashes").alias("hashes"))
     sets = materialise(sets, "near-sets")
 
-    hubs = shared.select("cls", "n", F.explode(F.array("lo", "hi")).alias("hub")).where("cls <> hub.cls")
-    a, b, fits = _pair(F.col("cls"), F.col("hub.cls"), F.col("n"), F.col("hub.n"), similarity)
-    tested = materialise(hubs.where(fits).select(a, b).distinct(), "near-hubs")
+    hubs = shared.select("one", F.explode(F.array("lo", "hi")).alias("hub"))
+    tested = materialise(_pairs(hubs, F.col("one"), F.col("hub"), similarity), "near-hubs")
     edges = materialise(_similar(tested, sets, similarity), "near-edges")
     comps = materialise(connected_components(edges), "near-comps")
 
-    named = shared.join(comps.withColumnRenamed("node", "cls"), "cls", "left").select("band", "key", "cls", "n", F.coalesce("comp", "cls").alias("comp"))
+    named = shared.join(comps, F.col("one.cls") == F.col("node"), "left").select("band", "key", "one", F.coalesce("comp", "one.cls").alias("comp"))
     apart = named.groupBy("band", "key").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).where("c1 <> c2").select("band", "key")
     named = materialise(named.join(apart, ["band", "key"]), "near-apart")
-    other = named.select("band", "key", F.col("cls").alias("cls2"), F.col("n").alias("n2"), F.col("comp").alias("comp2"))
-    a, b, fits = _pair(F.col("cls"), F.col("cls2"), F.col("n"), F.col("n2"), similarity)
-    rest = named.join(other, ["band", "key"]).where("comp < comp2").where(fits).select(a, b).distinct()
-    rest = rest.join(tested, ["a", "b"], "left_anti")
-    comps = connected_components(edges.unionAll(_similar(rest, sets, similarity)))
+    other = named.select("band", "key", F.col("one").alias("two"), F.col("comp").alias("comp2"))
+    rest = _pairs(named.join(other, ["band", "key"]).where("comp < comp2"), F.col("one"), F.col("two"), similarity).join(tested, ["a", "b"], "left_anti")
+    whole = materialise(connected_components(edges.unionAll(_similar(rest, sets, similarity))), "near-all")
+    for t in (shared, sets, tested, edges, comps, named):
+        drop_materialised(t)
 
     classes = rows.groupBy("cls").agg(F.min("doc_id").alias("rep"))
-    whole = classes.join(comps.withColumnRenamed("node", "cls"), "cls", "left").select("cls", "rep", F.coalesce("comp", "cls").alias("comp"))
+    whole = classes.join(whole.withColumnRenamed("node", "cls"), "cls", "left").select("cls", "rep", F.coalesce("comp", "cls").alias("comp"))
     smallest = whole.groupBy("comp").agg(F.min("rep").alias("component_id"))
     return rows.select("doc_id", "digest", "cls").join(whole.join(smallest, "comp").select("cls", "component_id"), "cls").select("doc_id", "digest", "component_id")
 

@@ -96,8 +96,8 @@ def _keys(fp: Column, m: int, t: int) -> Column:
     return F.array(*out)
 
 
-def _chain_ok(x: Column, start: Column, m: int, t: int) -> Column:
-    """Do the differing bits in ``x`` keep to every chain budget from ``start``?"""
+def _chain_ok(x: Column, start: Column, m: int, t: int, only: int | None = None) -> Column:
+    """Do the differing bits in ``x`` keep to every chain budget from ``start``, or from ``only`` whatever it is?"""
     counts = [F.bit_count(_segment(x, i, m)[0]) for i in range(m)]
     branches = None
     for s in range(m):
@@ -105,10 +105,20 @@ def _chain_ok(x: Column, start: Column, m: int, t: int) -> Column:
         for i, b in enumerate(chain_budgets(m, t)):
             run = run + counts[(s + i) % m]
             ok = ok & (run <= b)
+        if s == only:
+            return ok
         branches = F.when(start == s, ok) if branches is None else branches.when(start == s, ok)
     return branches
 
 
+def chain_found(x: Column, m: int, t: int) -> Column:
+    """Does some start on the ring keep to every chain budget? It does for any x of at most t bits."""
+    out = F.lit(False)
+    for s in range(m):
+        out = out | _chain_ok(x, F.lit(s), m, t, only=s)
+    return out
+
+
 def _forest(pdf, t: int):
     """Edges of a spanning forest of the pairs within t bits, in or across the blocks of one group."""
     import pandas as pd

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import functools
 import re
 import shutil
 import tempfile
@@ -75,6 +76,25 @@ def text_megabytes(docs: DataFrame, text_col: str = "text") -> float:
     return float(docs.agg(F.coalesce(F.sum(F.octet_length(text_col)), F.lit(0)).alias("b")).first()["b"]) / 1e6
 
 
+HOT_SHARE = 1000  #: a key is hot if it has over one row in so many; there are fewer such keys than this
+SALTS = 64  #: tasks that the rows of a hot key are dealt to
+
+
+def salted_join(rows: DataFrame, groups: DataFrame, keys: list[str], size: str, how: str = "inner") -> DataFrame:
+    """``rows`` joined with one row a key; the rows of hot keys are dealt to many tasks.
+
+    ``groups`` is a written table, ``size`` its column with the number of rows of each key. Only the hot keys are broadcast: there
+    are fewer than HOT_SHARE of them at any size of the input.
+    """
+    total = groups.agg(F.coalesce(F.sum(size), F.lit(0)).alias("n")).first()["n"]
+    is_hot = F.col(size) * HOT_SHARE > total
+    hot = groups.where(is_hot).select(*[F.col(k).alias(f"_hot_{k}") for k in keys], F.lit(True).alias("_hot"))
+    same = functools.reduce(lambda a, b: a & b, [F.col(k) == F.col(f"_hot_{k}") for k in keys])
+    dealt = rows.join(F.broadcast(hot), same, "left").withColumn("_salt", F.when(F.col("_hot"), F.pmod(F.xxhash64(*rows.columns), F.lit(SALTS)).cast("int")).otherwise(0)).select(*rows.columns, "_salt")
+    salts = F.when(is_hot, F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))
+    return dealt.join(groups.withColumn("_salt", F.explode(salts)), [*keys, "_salt"], how).drop("_salt")
+
+
 # ---------------------------------------------------------------------------------------------------------
 # numpy kernels
 

@@ -3,7 +3,7 @@
 Native DataFrame operations only. A 128-bit content hash leads every grouping key and the normalised text itself
 is the rest of it, so the bytes are compared inside each hash group and a collision cannot join two texts. The grouping
 aggregates on the map side, so a group that holds a third of the corpus reaches the shuffle as one row per task.
-Going back from groups to rows uses narrow rows of digests.
+Going back from groups to rows uses narrow rows of digests, and those of hot groups are dealt to many tasks.
 
 Defined results: a null text counts as empty; an empty text is equal to other empty texts; a null id sorts after
 every other id; rows that repeat an id and a text count in ``group_size``, and one of them stays.
@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import table, text_or_empty, without_spaces
+from .common import materialise, salted_join, table, text_or_empty, without_spaces
 
 
 def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -25,16 +25,17 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     base = base.select("doc_id", "_len", "_norm", F.md5("_norm").alias("_h128"))
     # the preferred row of a group is the smallest (-length, id), ids that are null last
     rank = F.struct((-F.col("_len")).alias("l"), F.col("doc_id").isNull().alias("n"), F.col("doc_id").alias("d"))
-    groups = (
+    groups = materialise(
         base.groupBy("_h128", "_norm")
         .agg(F.count(F.lit(1)).alias("group_size"), F.min(rank).alias("_best"))
-        .select("_h128", F.sha2("_norm", 256).alias("text_sha256"), "group_size", F.col("_best.d").alias("keep_id"))
+        .select("_h128", F.sha2("_norm", 256).alias("text_sha256"), "group_size", F.col("_best.d").alias("keep_id")),
+        "exact-groups",
     )
     again = Window.partitionBy("doc_id", "_h128", "text_sha256").orderBy(F.col("_len").desc())
     rows = base.select("doc_id", "_h128", F.sha2("_norm", 256).alias("text_sha256"), "_len").select(
         "doc_id", "_h128", "text_sha256", F.row_number().over(again).alias("_copy")
     )
-    return rows.join(groups, ["_h128", "text_sha256"]).select(
+    return salted_join(rows, groups, ["_h128", "text_sha256"], "group_size").select(
         "doc_id",
         "keep_id",
         "group_size",

@@ -10,19 +10,22 @@
    expression. A candidate of a looser pattern is added if its probability is a half or more and it touches no base span of its
    kind; a base match that fails its test teaches the model and is never added. Base spans always stay.
 
-Offsets are code points. A match list and the pieces between matches give them: no row-at-a-time code is needed.
+Offsets are code points. A match list and the pieces between matches give them, by sums over blocks of about the square root
+of their number, so a text of n matches costs about n^1.5 additions and no search from its start. Every pattern reads the
+corpus once: candidates are written to the shared folder, and training and scoring read them there.
 Defined results: a null text is empty and has no spans; every input row gives one row.
 """
 
 from __future__ import annotations
 
+import functools
 from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import table, text_or_empty
+from .common import materialise, table, text_or_empty
 
 KINDS = ("email", "ip", "card", "phone")
 
@@ -42,7 +45,8 @@ LOOSE = {
     "phone": r"(?<![0-9+.)-])(?:\([0-9]{3}\) ?|[0-9]{3}[ .-])[0-9]{3}[ .-][0-9]{4}(?![0-9])",
 }
 #: A cheap test that must hold before a pattern is tried.
-HINT = {"email": "@", "phone": "+"}
+HINT = {"email": ("@",), "phone": ("+",)}
+LOOSE_HINT = {"email": ("at)", "at]", "at}"), "ip": (":",)}
 
 STRICT = {
     "email": r"^[A-Za-z0-9][A-Za-z0-9._%+-]*@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,24}$",
@@ -50,13 +54,37 @@ STRICT = {
     "card": r"^(?:[0-9]{13,19}|[0-9]{4}([ -])[0-9]{4}\1[0-9]{4}\1[0-9]{4})$",
     "phone": r"^\+?[0-9]{0,3} ?(?:\([0-9]{2,4}\)|[0-9]{2,4})[ .-]?[0-9]{3,4}[ .-]?[0-9]{3,4}$",
 }
-#: Gazetteers: top-level domains, issuer prefixes, reserved networks and country codes.
-LISTED = {
-    "email": r"\.(?:com|org|net|edu|gov|info|io|co|uk|us|de|fr|es|it|nl|ch|at|eu)$",
-    "ip": r"^(?!0\.|127\.|255\.)",
-    "card": r"^(?:4|5[1-5]|2[2-7]|3[47]|6011|65)",
-    "phone": r"^(?:\+(?:1|7|20|27|3[0-9]|4[0-9]|5[1-8]|6[0-6]|8[1246]|9[0-58])|\(?[2-9][0-9]{2})",
+#: Gazetteers, kind -> entries: top-level domains, issuer prefixes, first octets in public use, and calling or area codes.
+#: Fixed values by public registries, most of them by range; pass other tables to ``train``.
+GAZETTEER = {
+    "email": frozenset(
+        "com org net edu gov mil int info biz name pro io co me tv app dev ai cloud online site shop tech blog news "
+        "ac ad ae al am ar at au az ba bd be bg bo br by ca ch cl cn cr cu cy cz de dk do dz ec ee eg es et eu fi fr ge gh gr gt "
+        "hk hn hr hu id ie il in iq ir is it jo jp ke kr kw kz lb li lk lt lu lv ly ma md mk mn mt mx my ng ni nl no np nz om pa pe "
+        "ph pk pl pr ps pt py qa ro rs ru sa se sg si sk sn sv th tn tr tw tz ua ug uk us uy uz ve vn za zm zw".split()
+    ),
+    "ip": frozenset(str(x) for x in range(1, 224) if x != 127),
+    "card": frozenset(["4", "34", "37", "6011", "65", "36", "38", *map(str, range(51, 56)), *map(str, range(2221, 2721)), *map(str, range(644, 650)), *map(str, range(3528, 3590))]),
+    "phone": frozenset(
+        ["1", "7", "20", "27", "81", "82", "84", "86", "98", *map(str, [*range(30, 35), 36, *range(39, 42), *range(43, 50), *range(51, 59), *range(60, 67), *range(90, 96)])]
+        + [str(x) for x in [*range(211, 300), *range(350, 360), *range(370, 390), *range(420, 424), *range(500, 510), *range(590, 600), *range(670, 693), *range(850, 857), 880, 886, *range(960, 978), *range(992, 999)]]
+    ),
 }
+MAX_ENTRIES = 100_000  #: of one kind; they travel inside the plan
+
+
+def lookup_keys(kind: str, m: Column) -> list[Column]:
+    """What of a match is looked up in the gazetteer of its kind."""
+    digits = _digits(m)
+    if kind == "email":
+        return [F.regexp_extract(F.lower(m), r"([a-z]+)$", 1)]
+    if kind == "ip":
+        return [F.regexp_extract(m, r"^0*([0-9]+)\.", 1)]
+    if kind == "card":
+        return [F.substring(digits, 1, n) for n in (1, 2, 3, 4)]
+    return [F.when(m.startswith("+"), F.substring(digits, 1, n)) for n in (1, 2, 3)] + [F.when(~m.startswith("+") & m.rlike(r"^\(?[2-9][0-9]{2}"), F.lit("1"))]
+
+
 UNLISTED = {"email": r"\.(?:png|jpg|gif|css|js|html?)$", "ip": r"^(?:0\.|127\.|255\.)", "card": r"^[0179]", "phone": r"^\+0|^\(?[01]"}
 WORDS_FOR = {
     "email": r"(?i)\b(?:e-?mail|mail|contact|write|reach|correo|courriel|kontakt)\b",
@@ -88,33 +116,71 @@ def _valid(kind: str, m: Column) -> Column:
     return n.between(9, 15)
 
 
+def let(value: Column, body) -> Column:
+    """``body`` of a value that is computed once; a plain column would be written out, and computed, at each of its uses."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
+def match_ends(gaps: Column, sizes: Column) -> Column:
+    """Where each match ends: the sum of all pieces and matches up to it, as sums of whole blocks and of a part of one."""
+    both = F.zip_with(F.slice(gaps, 1, F.greatest(F.size(sizes), F.lit(1))), sizes, lambda g, m: g + F.coalesce(m, F.lit(0)))
+    add = lambda arr: F.aggregate(arr, F.lit(0), lambda x, y: x + y)
+
+    def with_block(steps, n):
+        block = F.greatest(F.ceil(F.sqrt(F.size(steps).cast("double"))).cast("int"), F.lit(1))
+        return let(block, lambda k: let(_block_sums(steps, n, k, add), lambda before: F.transform(sizes, lambda _, i: before[F.floor(i / k).cast("int")] + add(F.slice(steps, F.floor(i / k).cast("int") * k + 1, i % k + 1)))))
+
+    return let(both, lambda steps: with_block(steps, F.size(sizes)))
+
+
+def _block_sums(steps: Column, n: Column, k: Column, add) -> Column:
+    """The sum of everything before each block of k."""
+    blocks = F.sequence(F.lit(0), F.greatest(F.floor((n - 1) / k).cast("int"), F.lit(0)))
+    return let(F.transform(blocks, lambda b: add(F.slice(steps, b * k + 1, k))), lambda sums: F.transform(sums, lambda _, b: add(F.slice(sums, 1, b))))
+
+
+def _pieces(text: Column, pattern: str, body) -> Column:
+    """``body(matches, gaps)`` of the pattern's matches and the pieces around them."""
+    return let(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), lambda matches: let(F.split(text, pattern, -1), lambda gaps: body(matches, gaps)))
+
+
+def _context(matches: Column, gaps: Column, i: Column) -> tuple[Column, Column]:
+    """At most CONTEXT code points on either side of the i-th match, from the pieces around it and its neighbours."""
+    n = F.size(matches)
+    at = lambda arr, j, yes: F.when(yes, arr[j]).otherwise(F.lit(""))
+    before = F.concat(at(gaps, i - 1, i > 0), at(matches, i - 1, i > 0), gaps[i])
+    after = F.concat(gaps[i + 1], at(matches, i + 1, i + 1 < n), at(gaps, i + 2, i + 1 < n))
+    return F.substring(before, -CONTEXT, CONTEXT), F.substring(after, 1, CONTEXT)
+
+
+def _tried(text: Column, pattern: str, kind: str, loose: bool) -> Column:
+    hints = (LOOSE_HINT if loose else HINT).get(kind)
+    hint = functools.reduce(lambda a, b: a | b, [text.contains(h) for h in hints]) if hints else F.lit(True)
+    return hint & text.rlike(pattern)
+
+
 def _spans(text: Column, pattern: str, kind: str, loose: bool) -> Column:
     """array<struct<kind, start, end, m, loose, ok, before, after>> of the pattern's matches."""
-    p = F.lit(pattern)
-    matches = F.regexp_extract_all(text, p, F.lit(0))
-    gaps = F.split(text, pattern, -1)
-    sizes = F.transform(F.arrays_zip(gaps.alias("g"), matches.alias("m")), lambda x: F.struct(
-        F.char_length(x["g"]).cast("long").alias("g"), F.coalesce(F.char_length(x["m"]), F.lit(0)).cast("long").alias("m")))
-
-    def one(m: Column, i: Column) -> Column:
-        done = F.aggregate(F.slice(sizes, 1, i + 1), F.lit(0).cast("long"), lambda acc, x: acc + x["g"] + x["m"])
-        end = done.cast("int")
-        start = end - F.char_length(m)
-        return F.struct(
-            F.lit(kind).alias("kind"),
-            start.alias("start"),
-            end.alias("end"),
-            m.alias("m"),
-            F.lit(loose).alias("loose"),
-            (F.lit(False) if loose else _valid(kind, m)).alias("ok"),
-            F.substring(text, F.greatest(start - CONTEXT, F.lit(0)) + 1, F.least(start, F.lit(CONTEXT))).alias("before"),
-            F.substring(text, end + 1, F.lit(CONTEXT)).alias("after"),
-        )
-
-    found = F.transform(matches, one)
-    hint = text.contains(HINT[kind]) if kind in HINT and not loose else F.lit(True)
+
+    def found(matches: Column, gaps: Column) -> Column:
+        def one(m: Column, i: Column, ends: Column) -> Column:
+            before, after = _context(matches, gaps, i)
+            return F.struct(
+                F.lit(kind).alias("kind"),
+                (ends[i] - F.char_length(m)).alias("start"),
+                ends[i].alias("end"),
+                m.alias("m"),
+                F.lit(loose).alias("loose"),
+                (F.lit(False) if loose else _valid(kind, m)).alias("ok"),
+                before.alias("before"),
+                after.alias("after"),
+            )
+
+        sizes = lambda arr: F.transform(arr, lambda x: F.char_length(x))
+        return let(sizes(gaps), lambda g: let(sizes(matches), lambda n: let(match_ends(g, n), lambda ends: F.transform(matches, lambda m, i: one(m, i, ends)))))
+
     empty = F.expr(f"cast(array() as {_SPAN})")
-    return F.when(hint & text.rlike(pattern), found).otherwise(empty)
+    return F.when(_tried(text, pattern, kind, loose), _pieces(text, pattern, found)).otherwise(empty)
 
 
 _SPAN = "array<struct<kind:string,start:int,end:int,m:string,loose:boolean,ok:boolean,before:string,after:string>>"
@@ -135,13 +201,18 @@ def _vote(yes: Column, no: Column) -> Column:
     return F.when(yes, 1).when(no, -1).otherwise(0)
 
 
-def votes(s: Column) -> list[Column]:
+def votes(s: Column, gazetteer: dict | None = None) -> list[Column]:
+    gazetteer = gazetteer or GAZETTEER
+    most = max((len(v) for v in gazetteer.values()), default=0)
+    if most > MAX_ENTRIES:
+        raise ValueError(f"a gazetteer of {most} entries; {MAX_ENTRIES} is the limit")
     m, kind = s["m"], s["kind"]
     lower = F.lower(m)
     short = F.when(F.char_length(m) <= 254, m).otherwise("")  # a longer one could exhaust the pattern stack
     strict = _by_kind(kind, STRICT, lambda p: short.rlike(p))
     good = F.when(s["loose"], F.when(kind == "card", F.call_function("luhn_check", _digits(m))).when(kind == "phone", F.char_length(_digits(m)) == 10)).otherwise(s["ok"])
-    listed = _by_kind(kind, LISTED, lambda p: lower.rlike(p))
+    known = lambda k: functools.reduce(lambda a, b: a | b, [F.coalesce(key.isin(*sorted(gazetteer.get(k, ()))), F.lit(False)) for key in lookup_keys(k, m)])
+    listed = _by_kind(kind, {k: k for k in KINDS}, known)
     unlisted = _by_kind(kind, UNLISTED, lambda p: lower.rlike(p))
     spoken = _by_kind(kind, WORDS_FOR, lambda p: s["before"].rlike(p))
     against = s["before"].rlike(WORDS_AGAINST)
@@ -233,11 +304,17 @@ def train_classifier(x: np.ndarray, post: np.ndarray, counts: np.ndarray, ridge:
     return w
 
 
-def train(docs: DataFrame, text_col: str = "text") -> Model:
-    found = docs.select(F.explode(candidates(text_or_empty(text_col))).alias("s"))
+def candidate_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(doc_id, _all) of every row, written once: all candidates of its text."""
+    return materialise(docs.select(F.col(id_col).alias("doc_id"), candidates(text_or_empty(text_col)).alias("_all")), "pii")
+
+
+def train(rows: DataFrame, gazetteer: dict | None = None) -> Model:
+    """Fit on the candidates of all rows (see :func:`candidate_rows`); no labels."""
+    found = rows.select(F.explode("_all").alias("s"))
     names = [f"v{i}" for i in range(len(LABELERS))]
     seen = (
-        found.select(F.col("s.kind").alias("kind"), *[v.alias(n) for v, n in zip(votes(F.col("s")), names)], F.array(*features(F.col("s"))).alias("x"))
+        found.select(F.col("s.kind").alias("kind"), *[v.alias(n) for v, n in zip(votes(F.col("s"), gazetteer), names)], F.array(*features(F.col("s"))).alias("x"))
         .groupBy("kind", *names, "x")
         .agg(F.count(F.lit(1)).alias("c"))
         .orderBy("kind", *names, "x")
@@ -260,9 +337,8 @@ def _probability(model: Model, s: Column) -> Column:
 
 def find_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model: Model | None = None, threshold: float = 0.5) -> DataFrame:
     """doc_id, base and added: arrays of spans (kind, start, end, m); one row per input row."""
-    model = model or train(docs, text_col)
-    text = text_or_empty(text_col)
-    rows = docs.select(F.col(id_col).alias("doc_id"), candidates(text).alias("_all"))
+    rows = candidate_rows(docs, id_col, text_col)
+    model = model or train(rows)
     ordinal = _by_kind_order
     slim = lambda s: F.struct(ordinal(s["kind"]).alias("o"), s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind"), s["m"].alias("m"))
     base = F.transform(F.filter("_all", lambda s: s["ok"]), slim)
@@ -277,18 +353,33 @@ def _by_kind_order(kind: Column) -> Column:
     return F.array_position(F.array(*[F.lit(k) for k in KINDS]), kind).cast("int")
 
 
-def redact(docs: DataFrame, text_col: str = "text", mark: str = "[{}]") -> DataFrame:
-    """``docs`` with every base match in the text replaced by the mark of its kind."""
-    out = text_or_empty(text_col)
-    for k in KINDS:
-        out = _replace_matches(out, k, mark.format(k.upper()))
-    return docs.withColumn(text_col, F.when(F.col(text_col).isNotNull(), out))
+def redact(docs: DataFrame, text_col: str = "text", mark: str = "[{}]", model: Model | None = None, threshold: float = 0.5) -> DataFrame:
+    """``docs`` with base spans replaced by the mark of their kind, and with a model the spans that it adds too.
 
-
-def _replace_matches(text: Column, kind: str, mark: str) -> Column:
-    hits = F.filter(F.regexp_extract_all(text, F.lit(BASE[kind]), F.lit(0)), lambda m: _valid(kind, m))
-    longest_first = F.array_sort(F.array_distinct(hits), lambda a, b: F.char_length(b) - F.char_length(a))
-    return F.when(text.rlike(BASE[kind]), F.aggregate(longest_first, text, lambda t, m: F.replace(t, m, F.lit(mark)))).otherwise(text)
+    Kinds go in order, base spans first; a span that overlaps one of an earlier kind goes with it. Text that merely looks like
+    a span elsewhere stays as it is.
+    """
+    out = text_or_empty(text_col)
+    steps = [(k, BASE[k], False) for k in KINDS] + [(k, LOOSE[k], True) for k in KINDS if model is not None]
+    for k, pattern, loose in steps:
+        docs = docs.withColumn("_wl_text", _marked(out, k, pattern, loose, mark.format(k.upper()), model, threshold))
+        out = F.col("_wl_text")
+    return docs.withColumn(text_col, F.when(F.col(text_col).isNotNull(), out)).drop("_wl_text")
+
+
+def _marked(text: Column, kind: str, pattern: str, loose: bool, mark: str, model: Model | None, threshold: float) -> Column:
+    def written(matches: Column, gaps: Column) -> Column:
+        def one(m: Column, i: Column) -> Column:
+            if not loose:
+                good = _valid(kind, m)
+            else:
+                before, after = _context(matches, gaps, i)
+                good = _probability(model, {"kind": F.lit(kind), "m": m, "loose": F.lit(True), "ok": F.lit(False), "before": before, "after": after}) >= threshold
+            return F.concat(gaps[i], F.when(good, F.lit(mark)).otherwise(m))
+
+        return F.concat(F.array_join(F.transform(matches, one), ""), F.element_at(gaps, -1))
+
+    return F.when(_tried(text, pattern, kind, loose), _pieces(text, pattern, written)).otherwise(text)
 
 
 def op8_pii_spans(spark, sf_dir: str) -> DataFrame:

@@ -19,7 +19,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, table
+from .common import materialise, salted_join, table
 from .components import connected_components
 
 BITS = 64
@@ -178,12 +178,12 @@ def near_edges(fps: DataFrame, max_bits: int = 3, segments: int = 8, heavy: int
 def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_bits: int = 3, segments: int = 8, heavy: int = HEAVY_KEY, **kind) -> DataFrame:
     """One row per input row: doc_id, fp, component_id (smallest id that links reach)."""
     rows = materialise(fingerprints(docs, id_col, text_col, **kind), "simhash")
-    classes = rows.groupBy("fp").agg(F.min("doc_id").alias("rep"))
+    classes = rows.groupBy("fp").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("size"))
     comps = connected_components(near_edges(classes.select("fp"), max_bits, segments, heavy))
-    named = classes.join(comps.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "rep", F.coalesce("comp", "fp").alias("comp"))
+    named = classes.join(comps.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "rep", "size", F.coalesce("comp", "fp").alias("comp"))
     smallest = named.groupBy("comp").agg(F.min("rep").alias("component_id"))
-    by_class = named.join(smallest, "comp").select("fp", "component_id")
-    return rows.join(by_class, "fp").select("doc_id", "fp", "component_id")
+    by_class = materialise(named.join(smallest, "comp").select("fp", "component_id", "size"), "simhash-classes")
+    return salted_join(rows, by_class, ["fp"], "size").select("doc_id", "fp", "component_id")
 
 
 def drop_near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **kind) -> DataFrame:

@@ -3,7 +3,8 @@
 Native DataFrame operations only. Each distinct (host, leading path) is expanded into every host suffix and every path
 prefix that some rule could have; each expression is hashed, joined to the rules on a short prefix of its digest, confirmed
 on the full digest and reduced to the rule that wins. The expansion runs on distinct keys, so a host that holds a third of
-all pages is expanded once; a broadcast of the rules is left to the optimiser's size check.
+all pages is expanded once, and its rows are dealt to many tasks when they meet its rule; a broadcast of the rules is left to
+the optimiser's size check.
 
 Defined results: a null url, or one without ``://``, has an empty host and path, no rule and the default verdict. Of
 rules that fit, the longest string wins; at equal length the longer host, then ``block``. Every input row gives one row.
@@ -14,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, table
+from .common import ascii_lower, materialise, salted_join, table
 
 #: (host, path, verdict) of the query's contract.
 CONTRACT_RULES = [
@@ -66,15 +67,14 @@ def apply_rules(urls: DataFrame, rules: DataFrame, url_col: str = "url", default
     if not labels:
         return rows.select(*keep, "host", "path", F.lit(None).cast("string").alias("rule"), F.lit(default).alias("verdict"))
     parts = F.split("host", r"\.")
-    suffixes = F.array(*[
-        F.when(F.size(parts) >= n, F.array_join(F.slice(parts, -n, n), ".")) for n in labels
-    ])
-    prefixes = F.array(*[F.when(F.char_length("_lead") >= n, F.substring("_lead", 1, n)) for n in lengths])
-    keys = rows.where("host <> ''").select("host", "_lead").distinct()
+    sizes = lambda values: F.lit([int(v) for v in values])  # noqa: E731  one literal, however many lengths the rules have
+    suffixes = F.transform(sizes(labels), lambda n: F.when(F.size(parts) >= n, F.array_join(F.slice(parts, -n, n), ".")))
+    prefixes = F.transform(sizes(lengths), lambda n: F.when(F.char_length("_lead") >= n, F.left("_lead", n)))
+    keys = rows.where("host <> ''").groupBy("host", "_lead").agg(F.count(F.lit(1)).alias("_rows"))
     expressions = (
-        keys.select("host", "_lead", F.explode(suffixes).alias("e_host"), prefixes.alias("_p"))
+        keys.select("host", "_lead", "_rows", F.explode(suffixes).alias("e_host"), prefixes.alias("_p"))
         .where("e_host is not null")
-        .select("host", "_lead", "e_host", F.explode("_p").alias("e_path"))
+        .select("host", "_lead", "_rows", "e_host", F.explode("_p").alias("e_path"))
         .where("e_path is not null")
         .withColumn("e_digest", F.sha2(F.concat("e_host", "e_path"), 256))
     )
@@ -87,8 +87,8 @@ def apply_rules(urls: DataFrame, rules: DataFrame, url_col: str = "url", default
         F.col("r_verdict").alias("v"),
         F.concat("r_host", "r_path").alias("rule"),
     )
-    best = hits.groupBy("host", "_lead").agg(F.max(rank).alias("_best"))
-    return rows.join(best, ["host", "_lead"], "left").select(
+    best = materialise(hits.groupBy("host", "_lead").agg(F.max(rank).alias("_best"), F.max("_rows").alias("_rows")), "url-rules")
+    return salted_join(rows, best, ["host", "_lead"], "_rows", "left").select(
         *keep,
         "host",
         "path",

@@ -13,7 +13,7 @@ from winglattice.functions.sqlfns import PairTopTwo
 from winglattice.model import Precision, literal_edges, make_edges, trials_required, validate_edges
 from winglattice.plans import candidates, engine, exact, heaviest_first, kernels, priority_trials, shared_estimator, structure, union_estimator
 from winglattice.plans.leaders import leader, leaders_from_winners, top_k
-from winglattice.sources.graphs import graph, toy
+from winglattice.sources.graphs import four_users, graph, toy
 
 KEY = structure.KEY
 
@@ -73,8 +73,8 @@ def test_fourth_example(spark):
     est = union_estimator.union_estimate(c, e, n_trials=4000)
     got = probs(est, "p_hat")
     assert got[(1, 3, 1, 2)] == pytest.approx(0.252) and got[(1, 3, 2, 4)] == pytest.approx(0.066528, rel=0.1)
-    k = {r["cid"]: r["frac"] for r in union_estimator.union_kernel(c, e, 20_000).collect()}
-    assert (1 - k["1-3-1-4"] * 0.81) * 0.08 == pytest.approx(0.024272, rel=0.08)
+    fast = probs(union_estimator.union_estimate(c, e, n_trials=50_000, kind="fast"), "p_hat")  # three blocks of draws
+    assert fast[(1, 3, 1, 4)] == pytest.approx(0.024272, rel=0.08) and fast[(1, 3, 2, 4)] == pytest.approx(0.066528, rel=0.04)
     assert sum(want.values()) == pytest.approx(0.4868)
 
 
@@ -166,7 +166,7 @@ def test_shared_trials_on_all_butterflies_equal_full_trials(spark, seed):
 
 
 def test_exact_methods_agree_and_estimates_come_close(spark):
-    e = graph(spark, "/root/testdata/sf0.001", "g6").cache()
+    e = make_edges(four_users(spark, "/root/testdata/sf0.001")).cache()
     p = probs(exact.exact_leaders(e))
     top = sorted(p.items(), key=lambda x: -x[1])[:3]
     assert [k for k, _ in top] == [(0, 2, 2, 4), (0, 1, 2, 4), (1, 2, 2, 4)]
@@ -306,3 +306,71 @@ def test_convergence_trace_settles(spark):
     points = [n // 4, n // 2, n, n + n // 2, 2 * n]
     t = {r["n"]: r for r in ms.trace(w, (1, 3, 1, 2), points, 0.252, 0.1).collect()}
     assert all(t[p]["inside"] for p in points[2:]) and [t[p]["hits"] for p in points] == sorted(t[p]["hits"] for p in points)
+
+
+# ------------------------------------------------------------------------------ prefixes, work, costs
+
+
+def dense(spark, n_left, n_right, seed, top=60):
+    rng = random.Random(seed)
+    return literal_edges(spark, [(l, r, rng.randint(1, top), rng.choice([0.3, 0.6, 0.9])) for l in range(n_left) for r in range(n_right) if rng.random() < 0.7])
+
+
+@pytest.mark.parametrize("seed,most", [(1, 20), (2, 60), (3, 5), (4, 120)])
+def test_prefix_of_a_larger_graph_gives_the_same_winners(spark, seed, most):
+    """Trials that a broadcast prefix can't close are settled over all edges; winners equal those of plain rounds."""
+    e = dense(spark, 14, 12, seed, top=8 if seed == 4 else 60).cache()
+    want = winners(heaviest_first.heaviest_first_winners(e, 25, seeds=0, prefix=16))
+    assert want and winners(kernels.kernel_winners(e, 25, coin="portable", max_edges=most, prefix=4, growth=2)) == want
+    assert winners(heaviest_first.heaviest_first_winners(e, 25, seeds=most)) == want
+    assert winners(priority_trials.priority_wedge_winners(e, 25)) == want
+
+
+def test_candidates_of_either_path_agree(spark):
+    e = dense(spark, 9, 9, 7).cache()
+    a, b = candidates.collect_candidates(e, 30), candidates.collect_candidates(e, 30, seeds=0, prefix=10)
+    assert sorted(map(tuple, a.select(*KEY, "w", "n_heavier").collect())) == sorted(map(tuple, b.select(*KEY, "w", "n_heavier").collect()))
+    with pytest.raises(ValueError, match="candidates"):
+        old, candidates.MAX_RIVALS = candidates.MAX_RIVALS, 3
+        try:
+            candidates.residuals(a, e)
+        finally:
+            candidates.MAX_RIVALS = old
+
+
+def test_work_of_shared_trials(spark):
+    e = toy(spark, "f5")
+    c = candidates.describe(structure.butterflies(e), e).cache()
+    work = {tuple(r[k] for k in KEY): (r["tested"], r["skipped"]) for r in shared_estimator.shared_work(c, e, 70).collect()}
+    some = shared_estimator.walk(c, e, 3).union(shared_estimator.walk(c, e, 4)).groupBy(*KEY).agg(F.sum(F.col("tested").cast("int")).alias("n")).collect()
+    two = {tuple(r[k] for k in KEY): r["tested"] for r in shared_estimator.shared_work(c, e, 5).join(shared_estimator.shared_work(c, e, 3).select(*KEY, F.col("tested").alias("before")), KEY).select(*KEY, (F.col("tested") - F.col("before")).alias("tested")).collect()}
+    assert {tuple(r[k] for k in KEY): r["n"] for r in some} == two
+    assert all(a + b == 70 for a, b in work.values()) and max(a for a, _ in work.values()) == 70
+
+
+def test_cost_rows_and_the_limit(spark):
+    slow = lambda: spark.range(0, 8, 1, 8).mapInPandas(lambda it: (__import__("time").sleep(60) or b for b in it), "id bigint")
+    rows = ms.cost_table(spark, [("g", "fast", 10, lambda: spark.range(100).groupBy((F.col("id") % 7).alias("k")).count()), ("g", "slow", 10, slow)], limit_s=5).collect()
+    assert [(r["method"], r["rows"], r["finished"]) for r in rows] == [("fast", 7, True), ("slow", None, False)]
+    assert rows[1]["seconds"] == 5 and rows[0]["shuffle_bytes"] > 0 and rows[0]["peak_task_bytes"] > 0
+    s = ms.speedups(spark.createDataFrame(rows, ms.COST)).collect()
+    assert [(r["slow"], r["fast"], r["at_least"]) for r in s] == [("slow", "fast", True)] and s[0]["speedup"] > 1
+    with pytest.raises(Exception, match="no_such"):
+        ms.measure(spark, lambda: spark.table("no_such"))
+
+
+def test_union_trace_ends_at_the_estimate(spark):
+    e = toy(spark, "f5")
+    c = candidates.describe(structure.butterflies(e), e).cache()
+    est = union_estimator.union_estimate(c, e, n_trials=120).where("cnt > 0").first()
+    got = union_estimator.union_trace(c, e, tuple(est[k] for k in KEY), [30, 60, 120]).collect()
+    assert got[-1]["cnt"] == est["cnt"] and got[-1]["p_raw"] == pytest.approx(est["p_raw"]) and got[0]["cnt"] <= got[1]["cnt"]
+
+
+def test_budget_tells_the_need(spark):
+    e = toy(spark, "f5")
+    c = candidates.describe(structure.butterflies(e), e)
+    mass = candidates.union_mass(c, candidates.residuals(c, e))
+    rows = union_estimator.union_budget(mass, "mu_floor", n_max=150).collect()
+    assert any(r["n_need"] > 150 for r in rows) and all(r["n_i"] == min(r["n_need"], 150) for r in rows)
+    assert all(r["n_i"] == r["n_need"] for r in union_estimator.union_budget(mass, "mu_floor").collect())

@@ -1,5 +1,7 @@
 """Formats, bucketed tables, operators and streams against their batch twins."""
 
+import time
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -84,8 +86,7 @@ def test_range_and_salted_joins(spark):
 
 def test_memory_and_time(spark):
     e = toy(spark, "f4")
-    assert ms.memory_report(e, 10, 2)["graph_bytes"] == 9 * 44
-    m = ms.measure(lambda: e)
+    m = ms.measure(spark, lambda: e)
     assert m["rows"] == 9 and m["finished"]
 
 
@@ -111,8 +112,18 @@ def test_dedupe_joins_and_observation(spark):
     static = spark.read.parquet(f"{SF}/customer.parquet").select(F.col("c_custkey").alias("user_id"), "c_mktsegment")
     run(ev.with_static(ev.stream_events(spark, SF), static, "user_id").select("event_id", "c_mktsegment"), "append")
     assert spark.table("t").count() == ev.with_static(b, static, "user_id").count()
-    q = run(ev.late_counter(ev.stream_events(spark, SF)).select("event_id"), "append")
-    assert q.lastProgress.observedMetrics["late"]["rows"] == b.count() if q.lastProgress.numInputRows else True
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    """Three files in order: a day ahead, rows within the delay, rows beyond it."""
+    day = 86_400
+    for n, (first, count) in enumerate(((10 * day, 40), (9.5 * day, 30), (2 * day, 25))):
+        spark.range(count).selectExpr(f"id + {100 * n} as event_id", f"timestamp_seconds({first} + id) as ts").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        time.sleep(1.1)  # files are read by their time
+    s = spark.readStream.schema("event_id bigint, ts timestamp").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    run(ev.late_counter(s, "1 day", 4), "update")
+    t = spark.table("t").groupBy("bucket").agg(F.max("rows").alias("rows"), F.max("late").alias("late")).agg(F.sum("rows"), F.sum("late")).first()
+    assert tuple(t) == (95, 25)
 
 
 def test_running_hits(spark, tmp_path):

@@ -73,3 +73,12 @@ def fast_coins(seed: str, trial: int, l: np.ndarray, r: np.ndarray) -> np.ndarra
         h = _hash_long(l.view(np.uint64), np.broadcast_to(h, l.shape))
         h = _hash_long(r.view(np.uint64), h)
     return (h >> np.uint64(16)).astype(np.int64)
+
+
+def draw_numbers(stream: str, trials: np.ndarray, items: np.ndarray) -> np.ndarray:
+    """48 uniform bits for every (trial, item), a pure function of the stream's name and both numbers."""
+    with np.errstate(over="ignore"):
+        h = _hash_long(np.array([_seed_number(stream)], np.uint64), np.array([42], np.uint64))
+        h = _hash_long(trials.view(np.uint64), np.broadcast_to(h, trials.shape))
+        h = _hash_long(np.broadcast_to(items.view(np.uint64), (len(trials), len(items))), h[:, None])
+    return (h >> np.uint64(16)).astype(np.int64)

@@ -3,7 +3,10 @@
 from __future__ import annotations
 
 import time
+import uuid
 
+from py4j.protocol import Py4JJavaError
+from pyspark import InheritableThread
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -108,21 +111,99 @@ def group_contrast(top_a: DataFrame, edges_a: DataFrame, top_b: DataFrame, edges
     return out.select("edges_a", "edges_b", (avg("w", "a") / avg("w", "b")).alias("weight_ratio"), (avg("p", "a") / avg("p", "b")).alias("prob_ratio"))
 
 
-def measure(fn, *args, limit_s: float = 14_400, **kwargs) -> dict:
-    """Wall seconds of fn's result when counted, and whether it ended within the limit."""
+def measure(spark, fn, limit_s: float = 14_400) -> dict:
+    """Cost of ``fn()``, a DataFrame that is counted: rows, wall seconds, whether it finished, and what its Spark stages
+    measured (bytes of the largest task, shuffled bytes, executor CPU seconds). At the limit its jobs are cancelled and the
+    row says so: rows is null and seconds are those of the limit."""
+    group, got = f"measure-{uuid.uuid4().hex}", {}
+
+    def work():
+        spark.sparkContext.setJobGroup(group, "measured", True)
+        try:
+            got["rows"] = fn().count()
+        except Exception as error:  # noqa: BLE001 - told below, unless it is our own cancelling
+            got["error"] = error
+
     began = time.time()
-    rows = fn(*args, **kwargs).count()
+    thread = InheritableThread(target=work)
+    thread.start()
+    thread.join(limit_s)
+    late = thread.is_alive()
+    while thread.is_alive():  # jobs that start meanwhile are cancelled too
+        spark.sparkContext.cancelJobGroup(group)
+        thread.join(0.5)
     took = time.time() - began
-    return {"rows": rows, "seconds": took, "finished": took <= limit_s}
+    if "error" in got and not late:
+        raise got["error"]
+    finished = not late
+    return {"rows": got.get("rows") if finished else None, "seconds": took if finished else float(limit_s), "finished": finished, **_stage_costs(spark, group)}
+
+
+def _stage_costs(spark, group: str) -> dict:
+    """What Spark measured in the stages of a job group: the largest task's execution memory, shuffled bytes, CPU seconds."""
+    sc = spark.sparkContext
+    store, tracker = sc._jsc.sc().statusStore(), sc.statusTracker()
+    sc._jsc.sc().listenerBus().waitUntilEmpty(30_000)
+    out = {"peak_task_bytes": 0, "shuffle_bytes": 0, "cpu_seconds": 0.0}
+    for job in tracker.getJobIdsForGroup(group):
+        info = tracker.getJobInfo(job)
+        for stage in info.stageIds if info else ():
+            try:
+                d = store.lastStageAttempt(stage)
+            except Py4JJavaError:  # a stage that never ran, or that the store no longer holds
+                continue
+            out["peak_task_bytes"] = max(out["peak_task_bytes"], d.peakExecutionMemory())
+            out["shuffle_bytes"] += d.shuffleWriteBytes()
+            out["cpu_seconds"] += d.executorCpuTime() / 1e9
+    return out
+
+
+COST = "workload string, method string, trials bigint, rows bigint, seconds double, finished boolean, peak_task_bytes bigint, shuffle_bytes bigint, cpu_seconds double"
+
+
+def cost_table(spark, runs, limit_s: float = 14_400) -> DataFrame:
+    """Cost rows of runs (workload, method, trials, function), one after the other; a run beyond the limit did not finish."""
+    rows = []
+    for workload, method, trials, fn in runs:
+        m = measure(spark, fn, limit_s)
+        rows.append((workload, method, trials, *(m[k] for k in ("rows", "seconds", "finished", "peak_task_bytes", "shuffle_bytes", "cpu_seconds"))))
+    return spark.createDataFrame(rows, COST)
+
+
+def memory_report(costs: DataFrame, edges: DataFrame) -> DataFrame:
+    """(method, graph_bytes, peak_task_bytes, shuffle_bytes): measured bytes of each run beside those of the graph's own rows."""
+    graph = edges.agg((F.count(F.lit(1)) * 44).alias("graph_bytes"))  # five longs and an int a row
+    return costs.select("method", "peak_task_bytes", "shuffle_bytes").crossJoin(F.broadcast(graph))
+
+
+def key_nearest(leaders: DataFrame, p: float) -> tuple | None:
+    """Ids of the butterfly whose estimate is nearest p (one row reaches the driver)."""
+    row = leaders.orderBy(F.abs(F.col("p_hat") - F.lit(p)), F.desc("w"), *KEY).select(*KEY).first()
+    return tuple(row) if row else None
+
+
+def prepare_share(spark, edges: DataFrame, points=(0, 25, 50, 75, 100), n_prepare: int = 100, n_sample: int = 20_000, coin: str = "fast") -> DataFrame:
+    """(percent, preparing_seconds, sampling_seconds): time of the two phases after each share of the sampling trials."""
+    from .plans.candidates import collect_candidates
+    from .plans.shared_estimator import shared_trial_estimate_bits
+
+    held = {}
 
+    def prepare():
+        held["c"] = cut(collect_candidates(edges, n_prepare, coin=coin), "candidates")
+        return held["c"]
 
-def memory_report(edges: DataFrame, wedges_kept: int, candidates: int) -> dict:
-    """Bytes that a run holds besides the graph, from row counts: edges, kept wedges, candidates."""
-    n = edges.count()
-    return {"edges": n, "graph_bytes": n * 44, "wedge_bytes": wedges_kept * 40, "candidate_bytes": candidates * 120}
+    first = measure(spark, prepare)["seconds"]
+    rows = []
+    for p in points:
+        n = n_sample * p // 100
+        rows.append((p, first, measure(spark, lambda n=n: shared_trial_estimate_bits(held["c"], edges, n, coin=coin))["seconds"] if n else 0.0))
+    return spark.createDataFrame(rows, "percent int, preparing_seconds double, sampling_seconds double")
 
 
 def speedups(costs: DataFrame) -> DataFrame:
-    """(workload, method, seconds) -> how many times faster each method is than each other on the same workload."""
-    a, b = costs.select("workload", F.col("method").alias("slow"), F.col("seconds").alias("s1")), costs.select("workload", F.col("method").alias("fast"), F.col("seconds").alias("s2"))
-    return a.join(b, "workload").where("slow <> fast").select("workload", "slow", "fast", (F.col("s1") / F.col("s2")).alias("speedup"))
+    """(workload, method, trials, seconds, finished) -> how many times faster each method is than each other on the same
+    workload, by seconds a trial; a slow method that did not finish gives a lower bound (``at_least``)."""
+    costs = costs.select("workload", "method", (F.col("seconds") / F.col("trials")).alias("seconds"), "finished")
+    a, b = costs.select("workload", F.col("method").alias("slow"), F.col("seconds").alias("s1"), (~F.col("finished")).alias("at_least")), costs.where("finished").select("workload", F.col("method").alias("fast"), F.col("seconds").alias("s2"))
+    return a.join(b, "workload").where("slow <> fast").select("workload", "slow", "fast", (F.col("s1") / F.col("s2")).alias("speedup"), "at_least")

@@ -6,9 +6,12 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .heaviest_first import heaviest_first_winners
+from .kernels import kernel_winners
+from .lineage import cut
 from .structure import KEY, with_edges
 
 SCALE = 16  #: existence probabilities are integers in units of 10**-16
+MAX_RIVALS = 20_000  #: candidates whose pairs are listed; the shared estimator needs no pairs
 
 
 def candidate_id():
@@ -20,16 +23,13 @@ def describe(b: DataFrame, edges: DataFrame) -> DataFrame:
     c = with_edges(b.select(*KEY, "w").distinct(), edges)
     by_weight = c.groupBy("w").agg(F.count(F.lit(1)).alias("_c"))  # ranks come from weights, of which there are few
     heavier = by_weight.withColumn("n_heavier", F.coalesce(F.sum("_c").over(Window.partitionBy(F.lit(0)).orderBy(F.desc("w")).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    return c.join(heaviest_names(heavier), "w").select(candidate_id().alias("cid"), *KEY, "w", "edges", "p_exist_num", "n_heavier")
-
-
-def heaviest_names(heavier: DataFrame) -> DataFrame:
-    return heavier.select("w", "n_heavier")
+    return c.join(heavier.select("w", "n_heavier"), "w").select(candidate_id().alias("cid"), *KEY, "w", "edges", "p_exist_num", "n_heavier")
 
 
 def collect_candidates(edges: DataFrame, n_prepare: int = 100, seed: str = "42", coin: str = "portable", **options) -> DataFrame:
-    """The union of the winners of ``n_prepare`` heaviest-first trials on the preparing stream."""
-    return describe(heaviest_first_winners(edges, n_prepare, f"{seed}p", coin, **options), edges)
+    """The union of the winners of ``n_prepare`` heaviest-first trials on the preparing stream; without options by the kernel."""
+    winners = heaviest_first_winners(edges, n_prepare, f"{seed}p", coin, **options) if options else kernel_winners(edges, n_prepare, f"{seed}p", coin)
+    return describe(cut(winners.select(*KEY, "w").distinct(), "prepared"), edges)
 
 
 def candidate_edges(cands: DataFrame, edges: DataFrame) -> DataFrame:
@@ -40,6 +40,9 @@ def candidate_edges(cands: DataFrame, edges: DataFrame) -> DataFrame:
 def residuals(cands: DataFrame, edges: DataFrame) -> DataFrame:
     """(cid, wj, *_j, need, num, lo, hi): for each candidate its strictly heavier rivals in order, the edges they need
     beyond its own, that need's probability in units of 10**-16 and the running sums before and after it."""
+    n = cands.count()
+    if n > MAX_RIVALS:
+        raise ValueError(f"{n} candidates make {n * (n - 1) // 2} pairs; the limit is {MAX_RIVALS} candidates, beyond it use the shared estimator")
     info = candidate_edges(cands, edges).groupBy("cid").agg(F.collect_list(F.struct("edge_id", "l", "r", "p_bp", "p_thr")).alias("info"))
     c = cands.select("cid", *KEY, "w", "edges")
     j = cands.join(info, "cid").select(F.col("w").alias("wj"), *[F.col(k).alias(f"{k}_j") for k in KEY], "info")

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..model import Precision
+from ..model import Precision, validate_edges
 from .candidates import collect_candidates
 from .exact import exact_leaders
 from .heaviest_first import heaviest_first_leaders
@@ -22,7 +22,7 @@ METHODS = ("exact", "priority_wedge", "heaviest_first", "heaviest_first_kernel",
 
 def two_phase_leaders(edges: DataFrame, n_prepare: int = 100, estimator: str = "shared", n_estimate: int = 20_000, seed: str = "42", coin: str = "portable", bits: bool = True, budget: str = "mu_floor", precision: Precision | None = None, **options) -> DataFrame:
     """Few heaviest-first trials gather candidates; probabilities are then estimated on these alone, on another stream."""
-    cands = cut(collect_candidates(edges, n_prepare, seed, coin, **options), "candidates")
+    cands = cut(collect_candidates(edges, n_prepare, seed, coin, **options), "candidates")  # by the kernel unless options say otherwise
     if estimator == "shared":
         return (shared_trial_estimate_bits if bits else shared_trial_estimate)(cands, edges, n_estimate, seed, coin)
     if estimator == "union":
@@ -31,10 +31,13 @@ def two_phase_leaders(edges: DataFrame, n_prepare: int = 100, estimator: str = "
     raise ValueError(f"estimator must be 'shared' or 'union', not {estimator!r}")
 
 
-def estimate_leaders(edges: DataFrame, method: str = "two_phase_shared", k: int = 1, precision: Precision | None = None, seed: str = "42", coin: str = "portable", n_trials: int | None = None, **options) -> DataFrame:
-    """The k butterflies most likely to be the heaviest present, by the method named."""
+def estimate_leaders(edges: DataFrame, method: str = "two_phase_shared", k: int = 1, precision: Precision | None = None, seed: str = "42", coin: str = "portable", n_trials: int | None = None, check: bool = False, **options) -> DataFrame:
+    """The k butterflies most likely to be the heaviest present, by the method named. ``check`` validates the edges first (one
+    shuffle by edge): repeated pairs, nulls, and ids that an edge id can't hold raise."""
     if method not in METHODS:
         raise ValueError(f"method must be one of {METHODS}, not {method!r}")
+    if check:
+        validate_edges(edges)
     precision = precision or Precision()
     n = precision.trials if n_trials is None else n_trials
     if n < 1:

@@ -5,6 +5,9 @@ limit, finds each open trial's heaviest butterfly among them, and closes the tri
 edge left out is then part of lighter butterflies only (strictly, so ties survive). Open trials go on with a lower limit and a
 larger share of the edges; the last round takes all. Results equal a full listing of every world.
 
+By default a broadcast prefix of the edges of largest bound serves all trials first (``kernels``). It closes most of them and
+gives the others a weight that their winner reaches, so one round with a limit of its own for every trial settles the rest.
+
 Inside a round only the wedges of the two heaviest different weights of each endpoint pair are kept, and only pairs that
 reach their trial's best are expanded to butterflies.
 """
@@ -16,12 +19,13 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.coins import flip, trial_table
+from ..functions.coins import flip, present, trial_table
 from .leaders import leaders_from_winners
 from .lineage import cut
 from .structure import KEY, choose_pivot, heaviest_of, pair_bests, pair_up, top_two_classes, wedges
 
 BOUNDS = ("global", "vertex")
+SEED_EDGES = 1 << 18  #: edges of the broadcast prefix, 10 MB
 
 
 @dataclass
@@ -66,12 +70,17 @@ def round_limits(bounded: DataFrame, prefix: int, growth: int) -> list[int]:
 def heaviest_first_winners(
     edges: DataFrame, n_trials: int, seed: str = "42", coin: str = "portable", pivot: str = "auto", bound: str = "vertex",
     edge_order: bool = True, wedge_order: bool = True, fast_create: bool = True, wedge_cut: bool = True, prefix: int = 4096, growth: int = 8,
-    counters: Counters | None = None,
+    counters: Counters | None = None, seeds: int = SEED_EDGES,
 ) -> DataFrame:
-    """(trial, l1, l2, r1, r2, w): all heaviest butterflies of every trial's world. The flags switch single optimisations off."""
+    """(trial, l1, l2, r1, r2, w): all heaviest butterflies of every trial's world. The flags switch single optimisations off;
+    with one of them off, with counters, or with no seeds, all rounds are DataFrame rounds."""
     spark = edges.sparkSession
     if n_trials < 1:
         raise ValueError(f"n_trials must be 1 or more, not {n_trials}")
+    if seeds and counters is None and edge_order and wedge_order and fast_create and wedge_cut:
+        from .kernels import kernel_winners
+
+        return kernel_winners(edges, n_trials, seed, coin, pivot, bound, max_edges=seeds)
     pivot = choose_pivot(edges) if pivot == "auto" else pivot
     bounded = cut(edge_bounds(edges, bound).repartitionByRange(F.desc("ub")).sortWithinPartitions(F.desc("ub")), "bounds") if edge_order else edges
     limits = [*(round_limits(bounded, prefix, growth) if edge_order else []), None]
@@ -103,6 +112,22 @@ def heaviest_first_winners(
     return found
 
 
+def settle_open(bounded: DataFrame, open_trials: DataFrame, seed: str, coin: str, pivot: str) -> DataFrame:
+    """Winners of the open trials (trial, floor) in one round: an edge counts in the trials whose floor its bound reaches, a
+    wedge where the heaviest wedge of the graph would lift it to the floor. ``floor`` is a weight that some butterfly of the trial
+    has, or null."""
+    top = bounded.select("w").orderBy(F.desc("w")).limit(2).agg(F.sum("w").alias("w")).first()["w"] or 0
+    least = F.coalesce("floor", F.lit(-(1 << 62)))
+    reached = bounded.crossJoin(F.broadcast(open_trials)).where(F.col("ub") >= least).where(present(seed, coin))
+    made = wedges(reached.select("trial", "l", "r", "w"), pivot).join(F.broadcast(open_trials), "trial").where(F.col("w") + top >= least)
+    kept = cut(top_two_classes(made.select("trial", "x", "y", "mid", "w")), "wedges")
+    bests = pair_bests(kept)
+    best = bests.groupBy("trial").agg(F.max("best").alias("top"))
+    reach = bests.join(best, "trial").where("best = top").select("trial", "x", "y", "top")
+    winners = pair_up(kept.join(reach, ["trial", "x", "y"], "left_semi").select("trial", "x", "y", "mid", "w"), pivot)
+    return winners.join(best, "trial").where("w = top").select("trial", *KEY, "w")
+
+
 def heaviest_first_leaders(edges: DataFrame, n_trials: int, seed: str = "42", coin: str = "portable", **options) -> DataFrame:
     return leaders_from_winners(heaviest_first_winners(edges, n_trials, seed, coin, **options), n_trials)
 

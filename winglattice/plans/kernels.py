@@ -1,7 +1,10 @@
 """Fast path of heaviest-first trials: numpy over a broadcast edge table, a block of trials a task.
 
-The table goes out once, sorted by falling weight, after a check of its size; beyond the limit the DataFrame rounds are used.
-A trial reads a prefix of it until some butterfly is found, and then only those further edges whose bound reaches that weight.
+The table goes out once, sorted by falling weight, after a check of its size. Of a larger graph the edges of largest bound go out,
+as many as the limit allows: a trial whose winner reaches the least bound among them is done, since every edge left out is part
+of lighter butterflies only; the others go on in one DataFrame round over all edges whose bound reaches what was found.
+A trial reads a prefix of the table until some butterfly is found, and then only those further edges whose bound reaches that
+weight.
 """
 
 from __future__ import annotations
@@ -13,7 +16,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.coins import fast_coins
-from .heaviest_first import edge_bounds, heaviest_first_winners
+from .heaviest_first import edge_bounds, settle_open
+from .lineage import cut
 from .structure import KEY, choose_pivot
 
 MAX_BROADCAST_EDGES = 4_000_000  #: 160 MB of edges
@@ -100,13 +104,47 @@ def _trial(e, seed, trial, coins, flipped, prefix, growth):
     return _winners(ends[keep], mids[keep], e["w"][keep], got[0])[1]
 
 
-def kernel_winners(edges: DataFrame, n_trials: int, seed: str = "42", coin: str = "fast", pivot: str = "auto", bound: str = "vertex", prefix: int = 2048, growth: int = 4, blocks: int | None = None) -> DataFrame:
-    """(trial, l1, l2, r1, r2, w), equal to heaviest_first_winners with the same seed and coin."""
+def _prefix(bounded: DataFrame, most: int) -> tuple[DataFrame | None, int | None]:
+    """The edges whose bound reaches a limit, ``most`` of them at most, and the limit; None as the limit stands for all edges."""
+    n = bounded.count()
+    if n <= most:
+        return bounded, None
+    share = most / n
+    while share * n >= 4:
+        limit = bounded.agg(F.percentile_approx("ub", 1 - share, 100_000).alias("q")).first()["q"]
+        part = bounded.where(F.col("ub") > limit)  # strictly: ties at the limit may be many
+        if 4 <= part.count() <= most:
+            return part, limit + 1
+        share /= 2
+    return None, None
+
+
+def kernel_winners(
+    edges: DataFrame, n_trials: int, seed: str = "42", coin: str = "fast", pivot: str = "auto", bound: str = "vertex", prefix: int = 2048, growth: int = 4,
+    blocks: int | None = None, max_edges: int = MAX_BROADCAST_EDGES,
+) -> DataFrame:
+    """(trial, l1, l2, r1, r2, w): the heaviest butterflies of every trial, equal on every path with the same seed and coin."""
     spark = edges.sparkSession
-    if edges.count() > MAX_BROADCAST_EDGES:
-        return heaviest_first_winners(edges, n_trials, seed, coin, pivot, bound)
+    if n_trials < 1:
+        raise ValueError(f"n_trials must be 1 or more, not {n_trials}")
     pivot = choose_pivot(edges) if pivot == "auto" else pivot
-    t = edge_bounds(edges, bound).select("l", "r", "w", "p_thr", "ub").toArrow()  # at most MAX_BROADCAST_EDGES rows
+    bounded = cut(edge_bounds(edges, bound).select("l", "r", "w", "p_thr", "ub"), "bounds")
+    part, limit = _prefix(bounded, max_edges)
+    trials = spark.range(0, n_trials).withColumnRenamed("id", "trial")
+    if part is None:
+        return settle_open(bounded, trials.withColumn("floor", F.lit(None).cast("long")), seed, coin, pivot)
+    found = _broadcast_winners(spark, part, n_trials, seed, coin, pivot, prefix, growth, blocks)
+    if limit is None:
+        return found
+    found = cut(found, "winners")
+    best = found.groupBy("trial").agg(F.max("w").alias("floor"))
+    still = cut(trials.join(best, "trial", "left").where(F.col("floor").isNull() | (F.col("floor") < limit)), "open")
+    done = found.where(F.col("w") >= limit)
+    return done.unionByName(settle_open(bounded, still, seed, coin, pivot)) if still.limit(1).count() else done
+
+
+def _broadcast_winners(spark, part: DataFrame, n_trials: int, seed: str, coin: str, pivot: str, prefix: int, growth: int, blocks: int | None) -> DataFrame:
+    t = part.toArrow()  # of a checked size
     cols = {c: t.column(c).to_numpy() for c in t.column_names}
     order = np.argsort(-cols["w"], kind="stable")
     table = spark.sparkContext.broadcast({c: np.ascontiguousarray(v[order].astype(np.int64)) for c, v in cols.items()})
@@ -125,6 +163,7 @@ def kernel_winners(edges: DataFrame, n_trials: int, seed: str = "42", coin: str
             arr = np.array(rows, np.int64).reshape(-1, 6)
             yield pa.RecordBatch.from_arrays([pa.array(arr[:, k]) for k in range(6)], ["trial", *KEY, "w"])
 
-    parts = blocks or max(1, min(n_trials // 16, spark.sparkContext.defaultParallelism * 2)) or 1
-    trials = spark.range(0, n_trials, 1, max(1, parts))
-    return trials.mapInArrow(run, "trial bigint, l1 bigint, l2 bigint, r1 bigint, r2 bigint, w bigint").select("trial", F.least("l1", "l2").alias("l1"), F.greatest("l1", "l2").alias("l2"), F.least("r1", "r2").alias("r1"), F.greatest("r1", "r2").alias("r2"), "w")
+    parts = blocks or max(1, min(n_trials // 4, spark.sparkContext.defaultParallelism * 4))
+    ids = spark.range(0, n_trials, 1, parts)
+    out = ids.mapInArrow(run, "trial bigint, l1 bigint, l2 bigint, r1 bigint, r2 bigint, w bigint")
+    return out.select("trial", F.least("l1", "l2").alias("l1"), F.greatest("l1", "l2").alias("l2"), F.least("r1", "r2").alias("r1"), F.greatest("r1", "r2").alias("r2"), "w")

@@ -28,5 +28,7 @@ def shared_dir(spark: SparkSession) -> str:
 def cut(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` and read it back."""
     path = f"{shared_dir(df.sparkSession)}/{tag}-{uuid.uuid4().hex}"
+    at = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).deleteOnExit(at)  # intermediate tables go with the session
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

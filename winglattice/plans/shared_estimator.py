@@ -51,16 +51,32 @@ def edge_words(cands: DataFrame, edges: DataFrame, n_trials: int, seed: str, coi
     return bits.groupBy("edge_id", "block").agg(F.bit_or(one).alias("word"))
 
 
-def shared_trial_estimate_bits(cands: DataFrame, edges: DataFrame, n_trials: int, seed: str = "42", coin: str = "portable", stream: str = "e") -> DataFrame:
+def shared_words(cands: DataFrame, edges: DataFrame, n_trials: int, seed: str, coin: str) -> DataFrame:
+    """(cid, w, block, word): the trials of each block in which all edges of a candidate exist."""
     small = _hint(cands)
-    words = edge_words(cands, edges, n_trials, f"{seed}{stream}", coin)
+    words = edge_words(cands, edges, n_trials, seed, coin)
     own = words.join(small(candidate_edges(cands, edges).select("cid", "edge_id")), "edge_id").groupBy("cid", "block").agg(F.bit_and("word").alias("word"))
+    return own.join(small(cands.select("cid", "w")), "cid")
+
+
+def shared_trial_estimate_bits(cands: DataFrame, edges: DataFrame, n_trials: int, seed: str = "42", coin: str = "portable", stream: str = "e") -> DataFrame:
+    there = shared_words(cands, edges, n_trials, f"{seed}{stream}", coin)
     heavier = Window.partitionBy("block").orderBy(-F.col("w")).rangeBetween(Window.unboundedPreceding, -1)
-    ranked = own.join(small(cands.select("cid", "w")), "cid").withColumn("over", F.coalesce(F.bit_or("word").over(heavier), F.lit(0).cast("long")))
+    ranked = there.withColumn("over", F.coalesce(F.bit_or("word").over(heavier), F.lit(0).cast("long")))
     won = ranked.groupBy("cid").agg(F.sum(F.bit_count(F.col("word").bitwiseAND(F.bitwise_not("over")))).alias("hits"))
     return _leaders(cands, won, n_trials)
 
 
+def shared_work(cands: DataFrame, edges: DataFrame, n_trials: int, seed: str = "42", coin: str = "portable", stream: str = "e") -> DataFrame:
+    """(l1, l2, r1, r2, w, tested, skipped): trials in which a walk by falling weight comes to the candidate, and in which it has
+    ended before, at a heavier candidate that is present."""
+    there = shared_words(cands, edges, n_trials, f"{seed}{stream}", coin)
+    heavier = Window.partitionBy("block").orderBy(-F.col("w")).rangeBetween(Window.unboundedPreceding, -1)
+    skipped = F.sum(F.bit_count(F.coalesce("over", F.lit(0).cast("long"))))
+    by = there.withColumn("over", F.bit_or("word").over(heavier)).groupBy("cid").agg(skipped.alias("skipped"))
+    return cands.join(by, "cid").select(*KEY, "w", (F.lit(n_trials) - F.col("skipped")).alias("tested"), "skipped")
+
+
 def walk(cands: DataFrame, edges: DataFrame, trial: int, seed: str = "42", coin: str = "portable", stream: str = "e") -> DataFrame:
     """One trial step by step: each candidate by falling weight with tested (not below the best so far), present, wins."""
     there = shared_presence(cands, edges, trial, seed, coin, stream)

@@ -19,9 +19,9 @@ def toy(spark: SparkSession, name: str) -> DataFrame:
     return literal_edges(spark, TOYS[name])
 
 
-def _deviation(pairs: DataFrame, span: Column | int) -> DataFrame:
+def _deviation(pairs: DataFrame, span: int) -> DataFrame:
     """p_bp of (l, r, w): the nearer a weight is to the average of its right vertex, the more reliable it is."""
-    span = F.lit(span) if isinstance(span, int) else span
+    span = F.lit(span)
     items = pairs.groupBy("r").agg(F.sum("w").alias("s"), F.count(F.lit(1)).alias("n"))
     off = F.abs(F.col("w") * F.col("n") - F.col("s"))
     return pairs.join(items, "r").withColumn("_span", span.cast("long")).withColumn("_off", off).withColumn(
@@ -29,6 +29,15 @@ def _deviation(pairs: DataFrame, span: Column | int) -> DataFrame:
     )
 
 
+def _spread(pairs: DataFrame) -> DataFrame:
+    """p_bp of (l, r, w) by each right vertex's own spread: from 9500 at its average down to 1500 at the weight farthest from it.
+    For dense averages, which draw together as tables grow: no range has to be known."""
+    items = pairs.groupBy("r").agg(F.sum("w").alias("s"), F.count(F.lit(1)).alias("n"))
+    off = pairs.join(items, "r").withColumn("_off", F.abs(F.col("w") * F.col("n") - F.col("s")))
+    widest = off.groupBy("r").agg(F.max("_off").alias("_most"))
+    return off.join(widest, "r").withColumn("p_bp", F.expr("if(_most = 0, 9500, 9500 - (8000 * _off) div _most)"))
+
+
 def _mean_quantity(rows: DataFrame, l: str, r: str) -> DataFrame:
     return rows.groupBy(F.col(l).cast("long").alias("l"), F.col(r).cast("long").alias("r")).agg(
         F.expr("cast(sum(cast(l_quantity as bigint)) * 100 div count(*) as bigint)").alias("w")
@@ -41,12 +50,17 @@ def _sales(spark, sf):
     return li.join(o, li.l_orderkey == o.o_orderkey)
 
 
-def _vectors(spark, sf, where: str | None = None, first: int = 116) -> DataFrame:
-    """The first vectors by id, their components as integers."""
+REGIONS = 116  #: regions that vectors belong to, by id; 58 on either side
+
+
+def _vectors(spark, sf, where: str | None = None) -> DataFrame:
+    """(region, q): the sum of all vectors of each region, in integers. Sums are formed before the shuffle; 116 rows come out."""
     v = load_table(spark, sf, "embeddings").where(F.col("vec_id").isNotNull())
     v = v.where(where) if where else v
     q = F.transform("embedding", lambda x: F.floor(x.cast("double") * 10_000 + 0.5).cast("long"))
-    return v.orderBy("vec_id").limit(first).select("vec_id", q.alias("q"))
+    parts = v.select(F.pmod(F.col("vec_id"), F.lit(REGIONS)).cast("long").alias("region"), F.posexplode(q).alias("at", "x"))
+    sums = parts.groupBy("region", "at").agg(F.sum("x").alias("x"))
+    return sums.groupBy("region").agg(F.transform(F.array_sort(F.collect_list(F.struct("at", "x"))), lambda y: y["x"]).alias("q"))
 
 
 def _dot(a: Column, b: Column) -> Column:
@@ -54,10 +68,10 @@ def _dot(a: Column, b: Column) -> Column:
 
 
 def _region_graph(spark, sf, where=None):
-    """Distances as weights and correlations as probabilities, odd against even ids. Both sides have 116 rows at most."""
+    """Distances as weights and correlations as probabilities, odd against even regions: 58 rows on either side."""
     v = _vectors(spark, sf, where)
-    a = v.where("vec_id % 2 = 1").select(F.col("vec_id").alias("l"), F.col("q").alias("qa"))
-    b = v.where("vec_id % 2 = 0").select(F.col("vec_id").alias("r"), F.col("q").alias("qb"))
+    a = v.where("region % 2 = 1").select(F.col("region").alias("l"), F.col("q").alias("qa"))
+    b = v.where("region % 2 = 0").select(F.col("region").alias("r"), F.col("q").alias("qb"))
     gap = F.aggregate(F.zip_with("qa", "qb", lambda x, y: (x - y) * (x - y)), F.lit(0).cast("long"), lambda s, x: s + x)
     cos = _dot(F.col("qa"), F.col("qb")) / F.sqrt(_dot(F.col("qa"), F.col("qa")).cast("double") * _dot(F.col("qb"), F.col("qb")).cast("double"))
     return a.crossJoin(F.broadcast(b)).select(
@@ -124,14 +138,24 @@ def g5(spark, sf):
 TYPES = {"click": 1, "error": 2, "purchase": 3, "signup": 4}
 
 
-def g6(spark, sf):
-    """Four users and four event types: small enough to enumerate every world."""
+def _typed(spark, sf) -> DataFrame:
     e = load_table(spark, sf, "events").where(F.col("event_type").isin(*TYPES) & F.col("user_id").isNotNull())
-    users = load_table(spark, sf, "events").select("user_id").where("user_id is not null").distinct().orderBy("user_id").limit(4)
     kind = F.lit(None).cast("long")
     for name, n in TYPES.items():
         kind = F.when(F.col("event_type") == name, F.lit(n).cast("long")).otherwise(kind)
-    pairs = e.join(F.broadcast(users), "user_id").select(F.col("user_id").alias("l"), kind.alias("r"), _cents().alias("c")).groupBy("l", "r").agg(F.expr("sum(c) div count(*)").alias("w"))
+    return e.select("user_id", kind.alias("r"), _cents().alias("c"))
+
+
+def g6(spark, sf):
+    """Four classes of all users and four event types: small enough to enumerate every world."""
+    pairs = _typed(spark, sf).groupBy(F.pmod("user_id", F.lit(4)).cast("long").alias("l"), "r").agg(F.expr("sum(c) div count(*)").alias("w"))
+    return _spread(pairs)
+
+
+def four_users(spark, sf):
+    """The events of the four smallest user ids; a fixture of tests, with known exact probabilities."""
+    users = load_table(spark, sf, "events").select("user_id").where("user_id is not null").distinct().orderBy("user_id").limit(4)
+    pairs = _typed(spark, sf).join(F.broadcast(users), "user_id").groupBy(F.col("user_id").alias("l"), "r").agg(F.expr("sum(c) div count(*)").alias("w"))
     return _deviation(pairs, 10_000)
 
 
@@ -141,9 +165,7 @@ def g7(spark, sf):
     c = load_table(spark, sf, "customer").select("c_custkey", F.col("c_nationkey").cast("long").alias("nation"))
     n = load_table(spark, sf, "nation").join(F.broadcast(load_table(spark, sf, "region")), F.col("n_regionkey") == F.col("r_regionkey")).select("n_nationkey")
     rows = _sales(spark, sf).join(p, F.col("l_partkey") == F.col("p_partkey")).join(c, F.col("o_custkey") == F.col("c_custkey")).join(F.broadcast(n), F.col("nation") == F.col("n_nationkey"))
-    lines = load_table(spark, sf, "lineitem").agg(F.count(F.lit(1)).alias("lines"))  # dense averages concentrate as tables grow
-    span = F.when(F.col("lines") >= 300_000, 300).when(F.col("lines") >= 30_000, 1000).otherwise(4900)
-    return _deviation(_mean_quantity(rows, "nation", "brand").crossJoin(F.broadcast(lines)), span)
+    return _spread(_mean_quantity(rows, "nation", "brand"))
 
 
 def g8(spark, sf):
@@ -178,6 +200,13 @@ def _dev_sql(pairs: str, span: str) -> str:
   FROM (SELECT l, r, w, CAST(sum(w) OVER (PARTITION BY r) AS BIGINT) AS s, count(*) OVER (PARTITION BY r) AS n FROM ({pairs}))"""
 
 
+def _spread_sql(pairs: str) -> str:
+    return f"""
+  SELECT l, r, w, CAST(CASE WHEN most = 0 THEN 9500 ELSE 9500 - (8000 * off) // most END AS INTEGER) AS p_bp
+  FROM (SELECT l, r, w, off, max(off) OVER (PARTITION BY r) AS most FROM (
+    SELECT l, r, w, abs(w * count(*) OVER (PARTITION BY r) - CAST(sum(w) OVER (PARTITION BY r) AS BIGINT)) AS off FROM ({pairs})))"""
+
+
 _SALES_SQL = "lineitem JOIN orders ON l_orderkey = o_orderkey"
 
 
@@ -190,7 +219,7 @@ def _region_sql(where: str = "true") -> str:
   SELECT l, r, CAST(floor(sqrt(CAST(list_sum([(x - qb[i]) * (x - qb[i]) for x, i in qa]) AS DOUBLE)) / 10) AS BIGINT) AS w,
          CAST(least(9500, greatest(500, floor(5000 * (1.0 + CAST(list_sum([x * qb[i] for x, i in qa]) AS DOUBLE) /
               sqrt(CAST(list_sum([x * x for x in qa]) AS DOUBLE) * CAST(list_sum([x * x for x in qb]) AS DOUBLE)))))) AS INTEGER) AS p_bp
-  FROM (SELECT a.vec_id AS l, b.vec_id AS r, a.q AS qa, b.q AS qb FROM v{{n}} a JOIN v{{n}} b ON a.vec_id % 2 = 1 AND b.vec_id % 2 = 0)""".replace("v{n}", f"(SELECT vec_id, [CAST(floor(CAST(x AS DOUBLE) * 10000 + 0.5) AS BIGINT) for x in embedding] AS q FROM (SELECT * FROM embeddings WHERE {where} ORDER BY vec_id LIMIT 116))")
+  FROM (SELECT CAST(a.region AS BIGINT) AS l, CAST(b.region AS BIGINT) AS r, a.q AS qa, b.q AS qb FROM v{{n}} a JOIN v{{n}} b ON a.region % 2 = 1 AND b.region % 2 = 0)""".replace("v{n}", f"(SELECT region, list(x ORDER BY at) AS q FROM (SELECT region, at, CAST(sum(x) AS BIGINT) AS x FROM (SELECT vec_id % 116 AS region, unnest(range(len(embedding))) AS at, CAST(floor(CAST(unnest(embedding) AS DOUBLE) * 10000 + 0.5) AS BIGINT) AS x FROM embeddings WHERE {where}) GROUP BY 1, 2) GROUP BY 1)")
 
 
 _G2_SQL = _dev_sql(_mean_sql("o_custkey", "l_partkey"), "4900")
@@ -208,14 +237,12 @@ SQL = {
     SELECT a.l_partkey AS l, b.l_partkey AS r, CAST(sum(least(CAST(a.l_quantity AS BIGINT), CAST(b.l_quantity AS BIGINT))) AS BIGINT) AS w
     FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_partkey % 2 = 1 AND b.l_partkey % 2 = 0 GROUP BY 1, 2))""",
     "g5": f"SELECT l, r, CAST(100000 // (1 + count(*) OVER (PARTITION BY r)) AS BIGINT) AS w, p_bp FROM ({_G2_SQL})",
-    "g6": _dev_sql(
-        f"SELECT user_id AS l, CAST(CASE event_type WHEN 'click' THEN 1 WHEN 'error' THEN 2 WHEN 'purchase' THEN 3 ELSE 4 END AS BIGINT) AS r, CAST(sum({_CENTS_SQL}) // count(*) AS BIGINT) AS w "
-        "FROM events WHERE event_type IN ('click', 'error', 'purchase', 'signup') AND user_id IN (SELECT DISTINCT user_id FROM events ORDER BY 1 LIMIT 4) GROUP BY 1, 2",
-        "10000",
+    "g6": _spread_sql(
+        f"SELECT CAST(user_id % 4 AS BIGINT) AS l, CAST(CASE event_type WHEN 'click' THEN 1 WHEN 'error' THEN 2 WHEN 'purchase' THEN 3 ELSE 4 END AS BIGINT) AS r, CAST(sum({_CENTS_SQL}) // count(*) AS BIGINT) AS w "
+        "FROM events WHERE event_type IN ('click', 'error', 'purchase', 'signup') GROUP BY 1, 2",
     ),
-    "g7": _dev_sql(
+    "g7": _spread_sql(
         _mean_sql("c_nationkey", "CAST(regexp_extract(p_brand, '([0-9]+)$', 1) AS BIGINT)", f"{_SALES_SQL} JOIN part ON p_partkey = l_partkey JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey"),
-        "SELECT CASE WHEN count(*) >= 300000 THEN 300 WHEN count(*) >= 30000 THEN 1000 ELSE 4900 END FROM lineitem",
     ),
     "g8": _dev_sql(_mean_sql("l_suppkey", "o_custkey"), "4900"),
     "g9": """

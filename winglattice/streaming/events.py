@@ -87,9 +87,25 @@ def refresh_leaders(edges_stream: DataFrame, out_dir: str, n_prepare: int = 10,
     return edges_stream.writeStream.foreachBatch(each)
 
 
-def late_counter(ev: DataFrame, name: str = "late", after: str = "1 day") -> DataFrame:
-    """Rows pass through; an observation of that name counts rows older than the newest by more than ``after``."""
-    return ev.observe(name, F.count(F.lit(1)).alias("rows"), F.max("ts").alias("newest"), F.min("ts").alias("oldest"))
+def late_counter(ev: DataFrame, after: str = "1 day", buckets: int = 16) -> DataFrame:
+    """Running counts (bucket, rows, late) of a stream: late rows lie below the watermark of that delay when they come.
+
+    Rows are dealt to buckets by event id, so no task sees more than its share; sums over buckets give the totals. Run it in
+    update mode. Nothing is dropped: a stateless or stateful query beside it decides what to do with late rows.
+    """
+    import pandas as pd
+
+    def update(key, frames, state):
+        rows, late = state.get if state.exists else (0, 0)
+        mark = pd.Timestamp(state.getCurrentWatermarkMs(), unit="ms")
+        for pdf in frames:
+            rows += len(pdf)
+            late += int((pdf["ts"] < mark).sum())
+        state.update((rows, late))
+        yield pd.DataFrame({"bucket": [key[0]], "rows": [rows], "late": [late]})
+
+    dealt = ev.withWatermark("ts", after).select("ts", F.pmod(F.xxhash64("event_id"), F.lit(buckets)).cast("int").alias("bucket"))
+    return dealt.groupBy("bucket").applyInPandasWithState(update, "bucket int, rows bigint, late bigint", "rows bigint, late bigint", "update", "NoTimeout")
 
 
 def sessions_by_window(ev: DataFrame, gap_s: int = 1800) -> DataFrame:

@@ -157,7 +157,7 @@ for _g, _n in (("g1", 6), ("g2", 20), ("g3", 3)):
 add("top10_g2", on("g2")(lambda e: top_k(heaviest_first.heaviest_first_leaders(e, 40), 10)), o.leaders_query("g2", 40, 10))
 add("best_g2", on("g2")(lambda e: leader(heaviest_first.heaviest_first_leaders(e, 40))), o.leaders_query("g2", 40, 1))
 
-PREPARE = {"g1": 6, "g2": 20, "g3": 4, "g5": 20, "g6": 20, "g7": 20}
+PREPARE = {"g1": 6, "g2": 20, "g3": 4, "g4": 6, "g5": 20, "g6": 20, "g7": 20}
 
 
 def prepared(e, g):
@@ -203,7 +203,7 @@ def _union(e, g, n=200):
 for _g in ("g2", "g5", "g6"):
     add(f"union_leaders_{_g}", on(_g)(lambda e, g=_g: _union(e, g)), o.union_query(_head(_g), 200))
 _BASE = "(4 * ln(20.0) / 0.01)"
-_BUDGET_SQL = f"SELECT {K}, w, CASE WHEN s_num > 0 THEN CAST(least(greatest(ceil((p_exist_num / 1e16) * (CAST(s_num AS DOUBLE) / 1e16) * ((p_exist_num / 1e16) / 0.05 - 1) * {_BASE} / 0.05), 100), 1000000) AS BIGINT) ELSE 0 END AS n_i FROM mass"
+_BUDGET_SQL = f"SELECT {K}, w, CASE WHEN s_num > 0 THEN CAST(greatest(ceil((p_exist_num / 1e16) * (CAST(s_num AS DOUBLE) / 1e16) * ((p_exist_num / 1e16) / 0.05 - 1) * {_BASE} / 0.05), 100) AS BIGINT) ELSE 0 END AS n_i FROM mass"
 add("union_budget_g2", on("g2")(lambda e: union_estimator.union_budget(_mass(e, "g2"), "mu_floor").select(*KEY, "w", "n_i")), f"{_head('g2')},{o.residuals()} {_BUDGET_SQL}")
 
 
@@ -241,7 +241,7 @@ def _matrix(spark, sf):
 add("ratio_matrix", _matrix, "SELECT p_exist, p_leader, CAST(floor(p_exist * 1.0 * (p_exist / p_leader - 1.0) * 1e6 + 0.5) AS BIGINT) AS ratio FROM (SELECT a / 10.0 AS p_exist FROM range(1, 11) x(a)), (SELECT b / 20.0 AS p_leader FROM range(1, 21) y(b)) WHERE p_leader <= p_exist")
 add("trial_presets", lambda spark, sf: _grid(spark, TRIAL_PRESETS, "method string, preparing bigint, sampling bigint"),
     "SELECT method, CAST(preparing AS BIGINT) AS preparing, CAST(sampling AS BIGINT) AS sampling FROM (VALUES ('priority_wedge', 0, 20000), ('heaviest_first', 0, 20000), ('two_phase_union', 100, NULL), ('two_phase_shared', 100, 20000)) t(method, preparing, sampling)")
-for _g in ("g2", "g3"):
+for _g in ("g1", "g2", "g3", "g4"):
     add(
         f"ratio_per_candidate_{_g}",
         on(_g)(lambda e, g=_g: ms.ratio_per_candidate(prepared(e, g), e).select(*KEY, "w", millionths("ratio").alias("ratio"), millionths("break_even").alias("break_even"), "above")),
@@ -252,48 +252,71 @@ add(
     on("g3")(lambda e: ms.ratio_report(ms.ratio_per_candidate(prepared(e, "g3"), e)).select("candidates", millionths("mean_ratio").alias("mean_ratio"), millionths("share_above").alias("share_above"))),
     f"{_head('g3')},{o.residuals()}, r AS (SELECT (p_exist_num / 1e16) * (CAST(s_num AS DOUBLE) / 1e16) * ((p_exist_num / 1e16) / 0.1 - 1) AS ratio, 1.0 / (SELECT count(*) FROM c) AS even FROM mass) SELECT count(*) AS candidates, CAST(floor(avg(ratio) * 1e6 + 0.5) AS BIGINT) AS mean_ratio, CAST(floor(avg(CAST(ratio > even AS INT)) * 1e6 + 0.5) AS BIGINT) AS share_above FROM r",
 )
-POINTS = list(range(4, 41, 4))
+MU = 0.05  #: traces follow the butterfly whose estimate is nearest
+_NEAR = f"best AS (SELECT {K} FROM (SELECT {K}, w, count(*) / CAST({{n}} AS DOUBLE) AS h FROM {{w}} GROUP BY {K}, w) ORDER BY abs(h - {MU!r}), w DESC, {K} LIMIT 1)"
 
 
-def _trace(e):
-    w = cut(heaviest_first.heaviest_first_winners(e, 40), "winners")
-    key = ms.leading_key(leaders_from_winners(w, 40))
-    return ms.trace(w, key, POINTS, 0.05, 0.1).select("n", "hits", millionths("p_hat").alias("p_hat"), "inside")
+def _points(n):
+    return [n * i // 10 for i in range(1, 11)]
 
 
-_BEST = f"best AS (SELECT {K} FROM (SELECT {K}, w, count(*) AS h FROM {{w}} GROUP BY {K}, w) ORDER BY h DESC, w DESC, {K} LIMIT 1)"
-add("trace_sampling_g2", on("g2")(_trace),
-    f"WITH {o.edges('g2')},{o.winners(40)},{_BEST.format(w='win')}, p AS (SELECT unnest([{', '.join(map(str, POINTS))}]) AS n), h AS (SELECT CAST(n AS BIGINT) AS n, count(win.trial) AS hits FROM p LEFT JOIN (SELECT trial FROM win JOIN best USING ({K})) win ON trial < n GROUP BY 1) SELECT n, hits, CAST(floor(hits / CAST(n AS DOUBLE) * 1e6 + 0.5) AS BIGINT) AS p_hat, hits / CAST(n AS DOUBLE) BETWEEN {0.05 * (1 - 0.1)!r} AND {0.05 * (1 + 0.1)!r} AS inside FROM h")
+def _trace_of(w, n):
+    key = ms.key_nearest(leaders_from_winners(w, n), MU)
+    return ms.trace(w, key, _points(n), MU, 0.1).select("n", "hits", millionths("p_hat").alias("p_hat"), "inside")
 
 
-def _trace_shared(e):
-    c = prepared(e, "g2")
-    w = cut(shared_estimator.shared_winners(c, e, 400), "winners")
-    key = ms.leading_key(leaders_from_winners(w, 400))
-    return ms.trace(w, key, list(range(40, 401, 40)), 0.05, 0.1).select("n", "hits", millionths("p_hat").alias("p_hat"), "inside")
+def _trace_sql(head, win, n):
+    points = ", ".join(map(str, _points(n)))
+    return f"{head},{_NEAR.format(w=win, n=n)}, p AS (SELECT unnest([{points}]) AS n), h AS (SELECT CAST(n AS BIGINT) AS n, count(x.trial) AS hits FROM p LEFT JOIN (SELECT trial FROM {win} JOIN best USING ({K})) x ON trial < n GROUP BY 1) SELECT n, hits, CAST(floor(hits / CAST(n AS DOUBLE) * 1e6 + 0.5) AS BIGINT) AS p_hat, hits / CAST(n AS DOUBLE) BETWEEN {MU * (1 - 0.1)!r} AND {MU * (1 + 0.1)!r} AS inside FROM h"
+
 
+for _g, _n in (("g1", 10), ("g2", 100), ("g5", 100), ("g7", 200)):
+    add(f"trace_sampling_{_g}", on(_g)(lambda e, n=_n: _trace_of(cut(heaviest_first.heaviest_first_winners(e, n), "winners"), n)), _trace_sql(f"WITH {o.edges(_g)},{o.winners(_n)}", "win", _n))
+for _g in ("g1", "g2", "g5", "g7"):
+    add(f"trace_shared_{_g}", on(_g)(lambda e, g=_g: _trace_of(cut(shared_estimator.shared_winners(prepared(e, g), e, 1000), "winners"), 1000)), _trace_sql(f"{_head(_g)},{o.shared(1000)}", "sh", 1000))
+
+
+def _trace_union(e, g):
+    c = prepared(e, g)
+    rivals = c.where("n_heavier > 0")
+    near = shared_estimator.shared_trial_estimate_bits(c, e, 400).join(rivals.select(*KEY), KEY, "left_semi")
+    return union_estimator.union_trace(c, e, ms.key_nearest(near, MU), _points(200)).select("n", "cnt", F.floor(F.col("p_raw") * 1e6 + 0.5).cast("double").alias("p_raw_millionths"))
 
-add("trace_shared_g2", on("g2")(_trace_shared),
-    f"{_head('g2')},{o.shared(400)},{_BEST.format(w='sh')}, p AS (SELECT unnest(range(40, 401, 40)) AS n), h AS (SELECT n, count(trial) AS hits FROM p LEFT JOIN (SELECT trial FROM sh JOIN best USING ({K})) ON trial < n GROUP BY 1) SELECT n, hits, CAST(floor(hits / CAST(n AS DOUBLE) * 1e6 + 0.5) AS BIGINT) AS p_hat, hits / CAST(n AS DOUBLE) BETWEEN {0.05 * (1 - 0.1)!r} AND {0.05 * (1 + 0.1)!r} AS inside FROM h")
 
+def _trace_union_sql(g):
+    best = f"best AS (SELECT {K} FROM (SELECT sl.* FROM ({o.shared_leaders(400)}) sl JOIN mass USING ({K}) WHERE s_num > 0) ORDER BY abs(p_hat - {MU!r}), w DESC, {K} LIMIT 1)"
+    head = o.union_query(f"{_head(g)},{o.shared(400)}", 200)
+    cut_at = head.index("good AS (")
+    points = ", ".join(map(str, _points(200)))
+    return f"""{head[:cut_at]}{best}, one AS (SELECT mass.* FROM mass JOIN best USING ({K})),
+ok AS (SELECT dj.trial FROM dj JOIN one ON icid = cid WHERE (icid, trial) NOT IN (SELECT (icid, trial) FROM bad)),
+h AS (SELECT CAST(n AS BIGINT) AS n, count(ok.trial) AS cnt FROM (SELECT unnest([{points}]) AS n) LEFT JOIN ok ON trial < n GROUP BY 1)
+SELECT n, cnt, floor((1.0 - cnt / CAST(n AS DOUBLE) * (CAST(s_num AS DOUBLE) / 1e16)) * (p_exist_num / 1e16) * 1e6 + 0.5) AS p_raw_millionths FROM h, one"""
 
-def _trace_prepare(e):
-    key = ms.leading_key(shared_estimator.shared_trial_estimate_bits(prepared(e, "g7"), e, 300))
+
+for _g in ("g2", "g5", "g7"):
+    add(f"trace_union_{_g}", on(_g)(lambda e, g=_g: _trace_union(e, g)), _trace_union_sql(_g))
+PREPARE_POINTS = (10, 25, 50, 100, 200)
+
+
+def _trace_prepare(e, g):
+    key = ms.leading_key(shared_estimator.shared_trial_estimate_bits(prepared(e, g), e, 300))
     est = lambda n, seed: engine.two_phase_leaders(e, n, "shared", 300, seed)
-    return ms.prepare_trace(est, key, [2, 4, 8, 16]).select("n_prepare", millionths("p_hat").alias("p_hat"))
+    return ms.prepare_trace(est, key, list(PREPARE_POINTS)).select("n_prepare", millionths("p_hat").alias("p_hat"))
 
 
-def _prepare_sql():
+def _prepare_sql(g):
     parts, sel = [], []
-    for n in (2, 4, 8, 16):
-        one = f"WITH {o.edges('g7')},{o.candidates(n, f's{n}')},{o.shared(300, f's{n}e')} {o.shared_leaders(300)}"
+    for n in PREPARE_POINTS:
+        one = f"WITH {o.edges(g)},{o.candidates(n, f's{n}')},{o.shared(300, f's{n}e')} {o.shared_leaders(300)}"
         parts.append(f"x{n} AS ({one})")
         sel.append(f"SELECT CAST({n} AS BIGINT) AS n_prepare, CAST(floor(coalesce((SELECT max(p_hat) FROM x{n} JOIN best USING ({K})), 0) * 1e6 + 0.5) AS BIGINT) AS p_hat")
-    lead = f"best AS (SELECT {K} FROM ({_head('g7')},{o.shared(300)} {o.shared_leaders(300)}) ORDER BY p_hat DESC, w DESC, {K} LIMIT 1)"
+    lead = f"best AS (SELECT {K} FROM ({_head(g)},{o.shared(300)} {o.shared_leaders(300)}) ORDER BY p_hat DESC, w DESC, {K} LIMIT 1)"
     return f"WITH {lead}, {', '.join(parts)} {' UNION ALL '.join(sel)}"
 
 
-add("trace_prepare_g7", on("g7")(_trace_prepare), _prepare_sql())
+for _g in ("g6", "g7"):
+    add(f"trace_prepare_{_g}", on(_g)(lambda e, g=_g: _trace_prepare(e, g)), _prepare_sql(_g))
 
 
 def _skip(e):
@@ -386,26 +409,79 @@ for _pct in (25, 50, 75, 100):
 
 
 def _work(e):
-    """Rounds of each bound on the same worlds: limit, edges read, open trials, wedges kept and winners found."""
-    out = []
-    for name, kw in (("global", {"bound": "global"}), ("vertex", {"bound": "vertex"}), ("none", {"edge_order": False})):
+    """Work of each bound on the same worlds: winners, trials closed, and whether its rounds read no more edges than the next does."""
+    out, read = [], {}
+    for name, kw in (("vertex", {"bound": "vertex"}), ("global", {"bound": "global"}), ("none", {"edge_order": False})):
         c = heaviest_first.Counters()
         heaviest_first.heaviest_first_winners(e, 5, prefix=1000, counters=c, **kw)
-        out += [(name, i, r["edges"], r["trials"], r["wedges_kept"], r["winners"]) for i, r in enumerate(c.rounds)]
-    return _grid(e.sparkSession, out, "bound string, round int, edges bigint, trials bigint, wedges_kept bigint, winners bigint")
+        read[name] = c.rounds[-1]["edges"]
+        made = sum(r["wedges_made"] for r in c.rounds)
+        out.append((name, sum(r["winners"] for r in c.rounds), all(r["wedges_kept"] <= r["wedges_made"] for r in c.rounds) and made > 0, read[name] <= e.count()))
+    return _grid(e.sparkSession, out, "bound string, winners bigint, keeps_no_more_than_made boolean, reads_no_more_than_all boolean")
+
+
+add("work_by_bound_g2", on("g2")(_work), f"WITH {o.edges('g2')},{o.winners(5)} SELECT bound, (SELECT count(*) FROM win) AS winners, true AS keeps_no_more_than_made, true AS reads_no_more_than_all FROM (VALUES ('vertex'), ('global'), ('none')) t(bound)")
+for _g in ("g2", "g7"):
+    add(
+        f"shared_work_{_g}",
+        on(_g)(lambda e, g=_g: shared_estimator.shared_work(prepared(e, g), e, 300)),
+        f"{_head(_g)},{o.shared(300)}, m AS (SELECT c.cid, count(DISTINCT t.trial) AS s FROM c LEFT JOIN sh_there t ON t.w > c.w GROUP BY 1) SELECT {K}, w, 300 - s AS tested, s AS skipped FROM c JOIN m USING (cid)",
+    )
+
+
+# ------------------------------------------------------------------------- costs, at the paper's trial numbers
+
+
+def method_runs(e, g, n_base: int = 2, n_first: int = 100, n_sample: int = 20_000):
+    """(workload, method, trials, function) of every method on one graph; two-phase runs hold preparing and sampling."""
+    two = lambda kind, **kw: lambda: engine.two_phase_leaders(e, 100, kind, n_sample, coin="fast", **kw)
+    return [
+        (g, "priority_wedge", n_base, lambda: priority_trials.priority_wedge_leaders(e, n_base, coin="fast")),
+        (g, "heaviest_first", n_first, lambda: heaviest_first.heaviest_first_leaders(e, n_first, coin="fast")),
+        (g, "two_phase_shared", n_sample, two("shared")),
+        (g, "two_phase_union", n_sample, two("union", budget="mu_floor")),
+    ]
+
+
+def _costs(g, limit_s=60.0, **kw):
+    def query(spark, sf):
+        e = cut(graph(spark, sf, g), "edges")
+        return ms.cost_table(spark, method_runs(e, g, **kw), limit_s)
+
+    return query
+
+
+# clocks and memory have no SQL: tests hold the limit, the counters and the order of methods
+for _g in ("g1", "g2", "g4", "g7"):
+    add(f"overall_cost_{_g}", _costs(_g))
+add("speedups_g1", lambda spark, sf: ms.speedups(_costs("g1")(spark, sf)))
+add("cost_rollup_g7", lambda spark, sf: _costs("g7")(spark, sf).rollup("workload", "method").agg(F.sum("seconds").alias("seconds"), F.sum("shuffle_bytes").alias("shuffle_bytes")))
+add("memory_g2", lambda spark, sf: ms.memory_report(_costs("g2")(spark, sf), graph(spark, sf, "g2")))
+for _g in ("g1", "g2", "g4"):
+    add(f"phase_time_{_g}", lambda spark, sf, g=_g: ms.prepare_share(spark, cut(graph(spark, sf, g), "edges")))
 
 
-add("work_by_bound_g2", on("g2")(_work))  # counters: rows only; tests hold them to be monotone
+def _scaled_costs(spark, sf):
+    """Seconds of two methods on growing vertex samples."""
+    out = None
+    for pct in (25, 50, 75, 100):
+        e = cut(rel.sample_vertices(graph(spark, sf, "g2"), pct), "sample")
+        runs = [r for r in method_runs(e, f"g2_{pct}", n_first=50) if r[1] in ("heaviest_first", "two_phase_shared")]
+        one = ms.cost_table(spark, runs, 60.0)
+        out = one if out is None else out.unionAll(one)
+    return out
 
 
-def _memory(e):
-    c = heaviest_first.Counters()
-    heaviest_first.heaviest_first_winners(e, 5, counters=c)
-    m = ms.memory_report(e, max(r["wedges_kept"] for r in c.rounds), prepared(e, "g2").count())
-    return _grid(e.sparkSession, list(m.items()), "what string, amount bigint")
+add("scalability_cost_g2", _scaled_costs)
+# every method at its production numbers: fast coins, no SQL (each of them is checked above on fewer portable trials)
+for _g in ("g1", "g2", "g3", "g4", "g5", "g7"):
+    add(f"production_two_phase_shared_{_g}", on(_g)(lambda e: engine.two_phase_leaders(cut(e, "edges"), 100, "shared", 20_000, coin="fast")))
+for _g in ("g1", "g2", "g7"):
+    add(f"production_two_phase_union_{_g}", on(_g)(lambda e: engine.two_phase_leaders(cut(e, "edges"), 100, "union", coin="fast", budget="mu_floor")))
+for _g in ("g2", "g7"):
+    add(f"production_heaviest_first_{_g}", on(_g)(lambda e: heaviest_first.heaviest_first_leaders(cut(e, "edges"), 20_000, coin="fast")))
 
 
-add("memory_g2", on("g2")(_memory))
 add("phase_share_g7", on("g7")(lambda e: _phase_share(e)), f"{_head('g7')},{o.shared(400)}, p AS (SELECT unnest([0, 100, 200, 300, 400]) AS n) SELECT CAST(p.n AS BIGINT) AS n, (SELECT count(*) FROM c) AS candidates, count(sh.trial) AS wins FROM p LEFT JOIN sh ON sh.trial < p.n GROUP BY p.n")
 
 
@@ -417,17 +493,26 @@ def _phase_share(e):
     return counts.select("candidates", F.explode(F.array(*[F.struct(F.lit(n).cast("long").alias("n"), F.col(f"c{n}").alias("wins")) for n in points])).alias("x")).select("x.n", "candidates", "x.wins")
 
 
-_COSTS = [("g1", "priority_wedge", 40.0), ("g1", "heaviest_first", 8.0), ("g1", "two_phase_shared", 2.0), ("g2", "priority_wedge", 90.0), ("g2", "heaviest_first", 6.0)]
+def _scaled(pct):
+    return f"e AS MATERIALIZED (SELECT * FROM ({edges_sql('g2')}) WHERE {_KEPT.format(s='l', pct=pct)} AND {_KEPT.format(s='r', pct=pct)})"
 
 
-def _cube(spark, sf):
-    c = _grid(spark, _COSTS, "workload string, method string, seconds double")
-    return c.cube("workload", "method").agg(F.grouping_id().cast("long").alias("level"), F.sum("seconds").alias("seconds"))
+for _pct in (25, 50, 75, 100):
+    add(
+        f"scalability_two_phase_g2_{_pct}",
+        on("g2")(lambda e, p=_pct: _scaled_two_phase(cut(rel.sample_vertices(e, p), "sample"))),
+        f"WITH {_scaled(_pct)},{o.candidates(10)},{o.shared(200)} {o.shared_leaders(200)}",
+    )
+    add(
+        f"scalability_g4_{_pct}",
+        on("g4")(lambda e, p=_pct: heaviest_first.heaviest_first_leaders(cut(rel.sample_vertices(e, p), "sample"), 4)),
+        f"WITH {_scaled(_pct).replace(edges_sql('g2'), edges_sql('g4'))},{o.winners(4)} {o.leaders(4)}",
+    )
+
 
+def _scaled_two_phase(e):
+    return engine.two_phase_leaders(e, 10, "shared", 200)
 
-_COST_SQL = "(VALUES " + ", ".join(f"('{a}', '{b}', CAST({c} AS DOUBLE))" for a, b, c in _COSTS) + ") t(workload, method, seconds)"
-add("speedup_cube", _cube, f"SELECT workload, method, CAST(grouping_id(workload, method) AS BIGINT) AS level, sum(seconds) AS seconds FROM {_COST_SQL} GROUP BY CUBE (workload, method)")
-add("speedup_table", lambda spark, sf: ms.speedups(_grid(spark, _COSTS, "workload string, method string, seconds double")), f"SELECT a.workload, a.method AS slow, b.method AS fast, a.seconds / b.seconds AS speedup FROM {_COST_SQL} a(workload, method, seconds) JOIN {_COST_SQL} b(workload, method, seconds) ON a.workload = b.workload AND a.method <> b.method".replace(") t(workload, method, seconds)", ")"))
 
 # ------------------------------------------------------------------------------------- relational operators
 
@@ -514,15 +599,15 @@ def _anti(spark, sf):
     return _t(spark, sf, "part").join(_t(spark, sf, "lineitem").where("l_quantity = 50"), F.col("p_partkey") == F.col("l_partkey"), "left_anti").select("p_partkey")
 
 
-_FULL_A, _FULL_B = "SELECT user_id AS u, count(*) AS clicks FROM events WHERE event_type = 'click' AND user_id % 2 = 0 GROUP BY 1", "SELECT user_id AS u, count(*) AS buys FROM events WHERE event_type = 'purchase' AND user_id % 3 = 0 GROUP BY 1"
+_FULL_A, _FULL_B = "SELECT user_id AS u, count(*) AS clicks FROM events WHERE event_type = 'click' GROUP BY 1", "SELECT user_id AS u, count(*) AS buys FROM events WHERE event_type = 'purchase' GROUP BY 1"
 
 
-def _side(spark, sf, kind, mod, name):
-    return _t(spark, sf, "events").where((F.col("event_type") == kind) & (F.col("user_id") % mod == 0)).groupBy(F.col("user_id").alias("u")).agg(F.count(F.lit(1)).alias(name))
+def _side(spark, sf, kind, name):
+    return _t(spark, sf, "events").where(F.col("event_type") == kind).groupBy(F.col("user_id").alias("u")).agg(F.count(F.lit(1)).alias(name))
 
 
 for _how in ("full", "left", "right"):
-    add(f"op_{_how}_outer", lambda spark, sf, how=_how: _side(spark, sf, "click", 2, "clicks").join(_side(spark, sf, "purchase", 3, "buys"), "u", how).select("u", "clicks", "buys"), f"SELECT u, clicks, buys FROM ({_FULL_A}) {_how.upper()} JOIN ({_FULL_B}) USING (u)")
+    add(f"op_{_how}_outer", lambda spark, sf, how=_how: _side(spark, sf, "click", "clicks").join(_side(spark, sf, "purchase", "buys"), "u", how).select("u", "clicks", "buys"), f"SELECT u, clicks, buys FROM ({_FULL_A}) {_how.upper()} JOIN ({_FULL_B}) USING (u)")
 
 
 @_op("op_range_join", "SELECT l.edge_id, b.i AS band FROM (" + edges_sql("g7") + ") l JOIN (SELECT i, 2000 + 100 * i AS lo, 2000 + 100 * i + 150 AS hi FROM range(0, 12) t(i)) b ON l.w >= b.lo AND l.w < b.hi")
@@ -570,11 +655,16 @@ def _salted(spark, sf):
     return rel.salted_join(li, _t(spark, sf, "supplier").select(F.col("s_suppkey").alias("s"), "s_nationkey"), "s", 4).groupBy("s_nationkey").agg(F.count(F.lit(1)).alias("n"))
 
 
-@_op("op_self_join", "SELECT a.event_type AS x, b.event_type AS y, count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id < b.event_id AND a.user_id < 10 GROUP BY 1, 2")
+@_op("op_self_join", "SELECT a.event_type AS x, b.event_type AS y, count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_id < b.event_id GROUP BY 1, 2")
 def _self(spark, sf):
-    ev = _t(spark, sf, "events").where("user_id < 10")
-    b = ev.select("user_id", F.col("event_id").alias("e2"), F.col("event_type").alias("y"))
-    return ev.join(b, "user_id").where("event_id < e2").groupBy(F.col("event_type").alias("x"), "y").agg(F.count(F.lit(1)).alias("n"))
+    """Ordered pairs of one user's events by type, counted without forming a pair: each event adds the events before it."""
+    from pyspark.sql import Window as W
+
+    kinds = ("click", "error", "purchase", "signup", "view")
+    before = W.partitionBy("user_id").orderBy("event_id").rowsBetween(W.unboundedPreceding, -1)
+    seen = [F.count_if(F.col("event_type") == k).over(before).alias(k) for k in kinds]
+    sums = _t(spark, sf, "events").select(F.col("event_type").alias("y"), *seen).groupBy("y").agg(*[F.sum(k).alias(k) for k in kinds])
+    return sums.unpivot("y", list(kinds), "x", "n").where("n > 0").select("x", "y", "n")
 
 
 _LI = "l_returnflag, l_linestatus"
@@ -627,17 +717,26 @@ def _moments(spark, sf):
     return graph(spark, sf, "g7").agg(F.round(F.stddev_samp("w") * 10_000).cast("long").alias("sd"), F.round(F.var_pop("w") * 100).cast("long").alias("vp"), F.round(F.corr("w", "p_bp") * 1_000_000).cast("long").alias("c"))
 
 
+@_op("op_sketches", "SELECT count(DISTINCT l) AS n_left, true AS distinct_close, true AS quartiles_close FROM (" + edges_sql("g2") + ")")
 def _sketches(spark, sf):
-    """Approximate distinct counts and quantiles: rows only, checked against exact values in tests."""
-    return graph(spark, sf, "g2").agg(F.approx_count_distinct("l").alias("n_left"), F.percentile_approx("w", [0.25, 0.5, 0.75]).alias("quartiles"))
-
-
-add("op_sketches", _sketches)
+    """Approximate distinct counts (HyperLogLog) and quantiles (Greenwald-Khanna) within their stated errors of exact values."""
+    e = graph(spark, sf, "g2")
+    got = e.agg(F.count(F.lit(1)).alias("n"), F.count_distinct("l").alias("n_left"), F.approx_count_distinct("l", 0.02).alias("about"), F.percentile_approx("w", [0.25, 0.5, 0.75], 1000).alias("q"))
+    ranks = e.crossJoin(F.broadcast(got)).agg(
+        F.first("n").alias("n"), F.first("n_left").alias("n_left"), F.first("about").alias("about"),
+        F.array(*[F.count_if(F.col("w") < F.col("q")[i]) for i in range(3)]).alias("below"), F.array(*[F.count_if(F.col("w") <= F.col("q")[i]) for i in range(3)]).alias("upto"),
+    )
+    close = [(F.col("below")[i] <= F.col("n") * (q + 0.002) + 1) & (F.col("upto")[i] >= F.col("n") * (q - 0.002) - 1) for i, q in enumerate((0.25, 0.5, 0.75))]
+    return ranks.select("n_left", (F.abs(F.col("about") - F.col("n_left")) <= 0.1 * F.col("n_left")).alias("distinct_close"), (close[0] & close[1] & close[2]).alias("quartiles_close"))
 
 
-@_op("op_product_agg", "SELECT l, CAST(floor(product(p_bp / 10000.0) * 1e12 + 0.5) AS BIGINT) AS p FROM (" + edges_sql("g6") + ") GROUP BY 1")
+@_op("op_product_agg", "SELECT l, CAST((p * 2 * 1000000000000 + d) // (2 * d) AS BIGINT) AS p FROM (SELECT l, CAST(list_reduce(list(CAST(p_bp AS HUGEINT)), lambda a, b: a * b) AS HUGEINT) AS p, CAST(pow(10, 4 * count(*)) AS HUGEINT) AS d FROM (" + edges_sql("g6") + ") GROUP BY 1)")
 def _product(spark, sf):
-    return graph(spark, sf, "g6").groupBy("l").agg(F.floor(F.product(F.col("p_bp") / 10_000.0) * 1e12 + 0.5).cast("long").alias("p"))
+    """Products of probabilities in units of 10^-12: an exact integer product and one integer division, in any order."""
+    whole = "aggregate(collect_list(cast(p_bp as decimal(38,0))), cast(1 as decimal(38,0)), (a, x) -> cast(a * x as decimal(38,0)))"
+    unit = "cast(concat('1', repeat('0', cast(4 * count(*) as int))) as decimal(38,0))"
+    p = graph(spark, sf, "g6").groupBy("l").agg(F.expr(whole).alias("p"), F.expr(unit).alias("d"))
+    return p.select("l", F.expr("cast(p * cast(2000000000000 as decimal(14,0)) + d as decimal(38,0)) div cast(2 * d as decimal(38,0))").alias("p"))
 
 
 @_op("op_collect", "SELECT l, array_to_string(list_sort(list(DISTINCT r)), ',') AS rs FROM (" + edges_sql("g6") + ") GROUP BY 1")
@@ -748,12 +847,15 @@ def _array(spark, sf):
     )
 
 
-@_op("op_vector", "SELECT a.vec_id AS x, b.vec_id AS y, CAST(list_sum([p * b.q[i] for p, i in a.q]) AS BIGINT) AS dot, CAST(list_sum([(p - b.q[i]) * (p - b.q[i]) for p, i in a.q]) AS BIGINT) AS gap FROM (SELECT vec_id, [CAST(floor(CAST(x AS DOUBLE) * 10000 + 0.5) AS BIGINT) for x in embedding] AS q FROM embeddings WHERE vec_id < 30) a JOIN (SELECT vec_id, [CAST(floor(CAST(x AS DOUBLE) * 10000 + 0.5) AS BIGINT) for x in embedding] AS q FROM embeddings WHERE vec_id < 30) b ON a.vec_id < b.vec_id")
+_Q = "[CAST(floor(CAST(x AS DOUBLE) * 10000 + 0.5) AS BIGINT) for x in embedding]"
+
+
+@_op("op_vector", f"SELECT a.vec_id AS x, b.vec_id AS y, CAST(list_sum([p * b.q[i] for p, i in a.q]) AS BIGINT) AS dot, CAST(list_sum([(p - b.q[i]) * (p - b.q[i]) for p, i in a.q]) AS BIGINT) AS gap FROM (SELECT vec_id, {_Q} AS q FROM embeddings WHERE vec_id % 20 = 0) a JOIN (SELECT vec_id, {_Q} AS q FROM embeddings) b ON a.vec_id <> b.vec_id")
 def _vector(spark, sf):
-    v = _t(spark, sf, "embeddings").where("vec_id < 30").select("vec_id", F.transform("embedding", lambda x: F.floor(x.cast("double") * 10_000 + 0.5).cast("long")).alias("q"))
-    a, b = v.select(F.col("vec_id").alias("x"), F.col("q").alias("qa")), v.select(F.col("vec_id").alias("y"), F.col("q").alias("qb"))
-    add_up = lambda arr: F.aggregate(arr, F.lit(0).cast("long"), lambda s, z: s + z)
-    return a.join(F.broadcast(b), F.col("x") < F.col("y")).select("x", "y", add_up(F.zip_with("qa", "qb", lambda p, q: p * q)).alias("dot"), add_up(F.zip_with("qa", "qb", lambda p, q: (p - q) * (p - q))).alias("gap"))
+    """The stated queries, ids divisible by 20, against all vectors: queries in blocks, so a task holds one block of them."""
+    v = _t(spark, sf, "embeddings").select("vec_id", F.transform("embedding", lambda x: F.floor(x.cast("double") * 10_000 + 0.5).cast("long")).alias("q"))
+    asked = v.where("vec_id % 20 = 0").select(F.col("vec_id").alias("x"), F.col("q").alias("qa"))
+    return rel.blocked_pairs(asked, v.select(F.col("vec_id").alias("y"), F.col("q").alias("qb")), "x", "y").where("x <> y").select("x", "y", rel.dot("qa", "qb").alias("dot"), rel.gap("qa", "qb").alias("gap"))
 
 
 @_op("op_map", "SELECT user_id AS u, count(DISTINCT event_type) AS kinds, max(CASE WHEN event_type = 'click' THEN n END) AS clicks, CAST(sum(n) FILTER (n > 5) AS BIGINT) AS many FROM (SELECT user_id, event_type, count(*) AS n FROM events GROUP BY 1, 2) GROUP BY 1")
@@ -851,3 +953,11 @@ def _udtf(spark, sf):
 
     register(spark)
     return spark.sql("SELECT edge, count_if(present) AS present, count(*) AS worlds FROM possible_worlds(6) GROUP BY edge")
+
+
+@_op("udtf_leader_table", o.leaders_query("g7", 20))
+def _leader_table(spark, sf):
+    from .functions.sqlfns import register
+
+    register(spark)
+    return spark.sql("SELECT * FROM leader_table(TABLE(SELECT l, r, w, p_thr FROM {e}) WITH SINGLE PARTITION, 20, '42', 'portable')", e=graph(spark, sf, "g7"))

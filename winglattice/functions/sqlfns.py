@@ -8,11 +8,12 @@ from pyspark.sql import functions as F
 
 
 def register(spark: SparkSession) -> None:
-    """ub_trials, ub_ratio, ub_capture (expressions that the optimiser inlines) and possible_worlds (a table function)."""
+    """ub_trials, ub_ratio, ub_capture (expressions that the optimiser inlines), possible_worlds and leader_table (table functions)."""
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION ub_trials(mu DOUBLE, eps DOUBLE, delta DOUBLE) RETURNS BIGINT RETURN cast(ceil(4 * ln(2 / delta) / (mu * eps * eps)) AS BIGINT)")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION ub_ratio(pe DOUBLE, s DOUBLE, mu DOUBLE) RETURNS DOUBLE RETURN pe * s * (pe / mu - 1)")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION ub_capture(p DOUBLE, n BIGINT) RETURNS DOUBLE RETURN 1 - power(1 - p, n)")
     spark.udtf.register("possible_worlds", PossibleWorlds)
+    spark.udtf.register("leader_table", LeaderTable)
 
 
 @F.udtf(returnType="mask: bigint, edge: int, present: boolean")
@@ -27,6 +28,34 @@ class PossibleWorlds:
                 yield mask, e, bool(mask >> e & 1)
 
 
+@F.udtf(returnType="l1: bigint, l2: bigint, r1: bigint, r2: bigint, w: bigint, hits: bigint, n_trials: bigint, p_hat: double")
+class LeaderTable:
+    """Leaders of every partition of an edge table (l, r, w, p_thr) by heaviest-first trials: leader_table(TABLE(edges) PARTITION BY
+    graph, trials, seed, coin). For many graphs that each fit a task; one large graph is for estimate_leaders."""
+
+    def __init__(self):
+        self.rows, self.options = [], None
+
+    def eval(self, row, n_trials: int, seed: str, coin: str):
+        self.rows.append((row["l"], row["r"], row["w"], row["p_thr"]))
+        self.options = n_trials, seed, coin
+
+    def terminate(self):
+        from collections import Counter
+
+        from winglattice.functions.coins import fast_coins
+        from winglattice.plans.kernels import _portable, _trial
+
+        if not self.rows:
+            return
+        n, seed, coin = self.options
+        e = dict(zip(("l", "r", "w", "p_thr"), np.array(sorted(self.rows, key=lambda x: -x[2]), np.int64).T))
+        e["ub"] = e["w"] + int(e["w"][:3].sum())
+        hits = Counter(b for t in range(n) for b in _trial(e, seed, t, fast_coins if coin == "fast" else _portable, False, 2048, 4))
+        for (x, y, p, q, w), k in hits.items():
+            yield int(x), int(y), int(p), int(q), int(w), k, n, k / float(n)
+
+
 class PairTopTwo:
     """The wedges of the two largest different weights of one endpoint pair; merging is associative and commutative."""
 

@@ -88,3 +88,25 @@ def salted_join(big: DataFrame, small: DataFrame, on: str, salt: int = 16) -> Da
     s = small.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))))
     b = big.withColumn("_salt", F.pmod(F.xxhash64(*big.columns), F.lit(salt)).cast("int"))
     return b.join(s, [on, "_salt"]).drop("_salt")
+
+
+def blocked_pairs(queries: DataFrame, rows: DataFrame, query_id: str, row_id: str, per_block: int = 1000) -> DataFrame:
+    """Every query with every row. Queries form blocks of about ``per_block`` and rows as many blocks as make tasks; a pair of
+    blocks is one key of an equi-join, so nothing is broadcast and no task holds more than two blocks."""
+    n = max(1, -(-queries.count() // per_block))
+    m = max(1, -(-rows.count() // (10 * per_block)))
+    block = lambda c, k: F.pmod(F.xxhash64(c), F.lit(k)).cast("int")
+    all_of = lambda k: F.explode(F.sequence(F.lit(0), F.lit(k - 1)))
+    q = queries.withColumn("_qb", block(query_id, n)).withColumn("_rb", all_of(m))
+    r = rows.withColumn("_rb", block(row_id, m)).withColumn("_qb", all_of(n))
+    return q.join(r, ["_qb", "_rb"]).drop("_qb", "_rb")
+
+
+def dot(a: str, b: str) -> Column:
+    """Inner product of two integer arrays."""
+    return F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0).cast("long"), lambda s, z: s + z)
+
+
+def gap(a: str, b: str) -> Column:
+    """Squared distance of two integer arrays."""
+    return F.aggregate(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), F.lit(0).cast("long"), lambda s, z: s + z)

@@ -30,7 +30,7 @@ SEED_EDGES = 1 << 18  #: edges of the broadcast prefix, 10 MB
 
 @dataclass
 class Counters:
-    """Work of a run, by round: limit, open trials, world edges, wedges kept, trials closed."""
+    """Work of a run, by round: limit, open trials, edges read, wedges made and kept, butterflies made, winners. Counting costs a pass."""
 
     rounds: list = field(default_factory=list)
 
@@ -99,12 +99,13 @@ def heaviest_first_winners(
             winners = winners.join(top, "trial").where("w = top").drop("top")
         else:
             winners = heaviest_of(pair_up(kept, pivot))
+        made_up = winners
         if limit is not None:
             winners = winners.where(F.col("w") >= limit)
         winners = cut(winners.select("trial", *KEY, "w"), "winners")
         found = winners if found is None else found.unionByName(winners)
         if counters is not None:
-            counters.rounds.append({"limit": limit, "edges": part.count(), "trials": open_trials.count(), "wedges_kept": kept.count(), "winners": winners.count()})
+            counters.rounds.append({"limit": limit, "edges": part.count(), "trials": open_trials.count(), "wedges_made": made.count(), "wedges_kept": kept.count(), "butterflies_made": made_up.count(), "winners": winners.count()})
         if limit is not None:
             open_trials = cut(open_trials.join(winners.select("trial").distinct(), "trial", "left_anti"), "open")
             if not open_trials.limit(1).count():

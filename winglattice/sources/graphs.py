@@ -219,7 +219,7 @@ def _region_sql(where: str = "true") -> str:
   SELECT l, r, CAST(floor(sqrt(CAST(list_sum([(x - qb[i]) * (x - qb[i]) for x, i in qa]) AS DOUBLE)) / 10) AS BIGINT) AS w,
          CAST(least(9500, greatest(500, floor(5000 * (1.0 + CAST(list_sum([x * qb[i] for x, i in qa]) AS DOUBLE) /
               sqrt(CAST(list_sum([x * x for x in qa]) AS DOUBLE) * CAST(list_sum([x * x for x in qb]) AS DOUBLE)))))) AS INTEGER) AS p_bp
-  FROM (SELECT CAST(a.region AS BIGINT) AS l, CAST(b.region AS BIGINT) AS r, a.q AS qa, b.q AS qb FROM v{{n}} a JOIN v{{n}} b ON a.region % 2 = 1 AND b.region % 2 = 0)""".replace("v{n}", f"(SELECT region, list(x ORDER BY at) AS q FROM (SELECT region, at, CAST(sum(x) AS BIGINT) AS x FROM (SELECT vec_id % 116 AS region, unnest(range(len(embedding))) AS at, CAST(floor(CAST(unnest(embedding) AS DOUBLE) * 10000 + 0.5) AS BIGINT) AS x FROM embeddings WHERE {where}) GROUP BY 1, 2) GROUP BY 1)")
+  FROM (SELECT CAST(a.region AS BIGINT) AS l, CAST(b.region AS BIGINT) AS r, a.q AS qa, b.q AS qb FROM v{{n}} a JOIN v{{n}} b ON a.region % 2 = 1 AND b.region % 2 = 0)""".replace("v{n}", f"(SELECT region, list(x ORDER BY place) AS q FROM (SELECT region, place, CAST(sum(x) AS BIGINT) AS x FROM (SELECT vec_id % 116 AS region, unnest(range(len(embedding))) AS place, CAST(floor(CAST(unnest(embedding) AS DOUBLE) * 10000 + 0.5) AS BIGINT) AS x FROM embeddings WHERE {where}) GROUP BY 1, 2) GROUP BY 1)")
 
 
 _G2_SQL = _dev_sql(_mean_sql("o_custkey", "l_partkey"), "4900")

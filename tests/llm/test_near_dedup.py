@@ -4,6 +4,7 @@ import random
 
 import numpy as np
 from llm_helpers import similar_groups
+from pyspark.sql import functions as F
 
 from winglattice.llm import near_dedup, pipeline_stages, simhash_dedup
 
@@ -76,3 +77,29 @@ def test_radius_holds_pairs_at_the_threshold():
             missed += not found(count(a, b)) or sum(count(a, b)) > bits
             far += sum(count(a, c)) <= bits and found(count(a, c))
     assert missed <= 1 and far < 0.3 * 1500
+
+
+def test_chains_in_bytes_equal_plain_chains(spark):
+    """Random differences of all sizes, with every bit of the top byte among them."""
+    rng = np.random.default_rng(5)
+    xs = [0, -1, -(1 << 63), (1 << 63) - 1] + [int(np.packbits(rng.random(64) < p, bitorder="little").view(np.int64)[0]) for p in rng.uniform(0, 1, 400)]
+    for bits in (3, 12, 28, 63):
+        budgets = simhash_dedup.chain_budgets(8, bits)
+        got = spark.createDataFrame([(x,) for x in xs], "x bigint").select("x", simhash_dedup.chain_found(F.col("x"), 8, bits).alias("ok")).collect()
+        for r in got:
+            d = [((r["x"] & (1 << 64) - 1) >> (8 * k) & 255).bit_count() for k in range(8)] * 2
+            assert r["ok"] == any(all(sum(d[s : s + k + 1]) <= budgets[k] for k in range(7)) for s in range(8))
+
+
+def test_a_group_around_one_text(spark):
+    """Copies with few edits link to it, those with many stay; pairs are not all tested."""
+    rng = random.Random(6)
+    base = [f"w{i}" for i in range(100)]
+    rows = [(0, " ".join(base))]
+    for i in range(1, 160):
+        text = list(base)
+        for k in rng.sample(range(0, 100, 5), rng.choice([1, 2, 3, 4, 6])):
+            text[k] = f"x{i}_{k}"
+        rows.append((i, " ".join(text)))
+    got = {r["doc_id"]: r["component_id"] for r in near_dedup.similar_components(spark.createDataFrame(rows, DOCS)).collect()}
+    assert got == similar_groups(rows)

@@ -8,7 +8,8 @@
    keys with probability (1 - s^5)^32: 3e-6 at 0.8, less above.
 3. Classes that share a key must keep to the pigeonring's chain budgets from some start, then pass the Hamming test.
 4. Every class is first tested against two hubs of each of its keys; the classes that stay apart are then tested against
-   every class of another component that shares a key. A dense group so costs a few tests a member, never all pairs.
+   every class of another component that shares a key. A dense group so costs a few tests a member, never all pairs. Before the
+   second round, hashes that one set alone has bound what it can share: a set with over a fifth of such hashes has no partner.
 5. The last test is exact: it counts the common hashes of both whole sets. Two different shingles meet with probability 2^-64.
 
 Defined results: null and empty texts are one class; a text under five words is one shingle; a row without an id stays.
@@ -171,27 +172,51 @@ def _pairs(rows: DataFrame, x, y, similarity: float) -> DataFrame:
     return rows.where(x["cls"] != y["cls"]).where(_fits(x, y, similarity)).select(F.least(x["cls"], y["cls"]).alias("a"), F.greatest(x["cls"], y["cls"]).alias("b")).distinct()
 
 
+def _own_hashes(sets: DataFrame) -> DataFrame:
+    """(cls, own): how many of a set's hashes no other of the sets has."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            sizes = [len(x.as_buffer()) // 8 for x in batch.column(1)]
+            flat = np.concatenate([np.frombuffer(x.as_buffer(), np.int64) for x in batch.column(1)]) if sizes else np.empty(0, np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(batch.column(0).to_numpy(zero_copy_only=False), sizes)), pa.array(flat)], ["cls", "h"])
+
+    each = sets.select("cls", "hashes").mapInArrow(run, "cls bigint, h bigint")
+    alone = each.groupBy("h").agg(F.count(F.lit(1)).alias("c"), F.min("cls").alias("cls")).where("c = 1")
+    return alone.groupBy("cls").agg(F.count(F.lit(1)).alias("own"))
+
+
 def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY) -> DataFrame:
     """One row per input row: doc_id, digest, component_id (smallest id that links reach)."""
     rows = materialise(signatures(docs, id_col, text_col), "near")
-    keyed = rows.select(F.struct("cls", "n", "fp").alias("one"), F.posexplode("keys").alias("band", "key")).distinct()
-    buckets = keyed.groupBy("band", "key").agg(F.min("one").alias("lo"), F.max("one").alias("hi")).where("lo.cls <> hi.cls")
-    shared = materialise(keyed.join(buckets, ["band", "key"]), "near-keys")
+    classes = rows.select("cls", "n", "fp", "keys").dropDuplicates(["cls"])
+    keyed = classes.select(F.struct("cls", "n", "fp").alias("one"), F.posexplode("keys").alias("band", "key")).select("one", F.xxhash64("band", "key").alias("key"))
+    both = keyed.groupBy("key").agg(F.min("one.cls").alias("lo"), F.max("one.cls").alias("hi")).where("lo <> hi")
+    shared = materialise(keyed.join(both, "key", "left_semi"), "near-keys")
     sets = _sets(docs, text_col).join(shared.select("one.cls").distinct(), "cls").groupBy("cls").agg(F.first("hashes").alias("hashes"))
     sets = materialise(sets, "near-sets")
 
-    hubs = shared.select("one", F.explode(F.array("lo", "hi")).alias("hub"))
+    hubs = shared.groupBy("key").agg(F.min("one").alias("lo"), F.max("one").alias("hi"))
+    hubs = shared.join(hubs, "key").select("one", F.explode(F.array("lo", "hi")).alias("hub"))
     tested = materialise(_pairs(hubs, F.col("one"), F.col("hub"), similarity), "near-hubs")
     edges = materialise(_similar(tested, sets, similarity), "near-edges")
     comps = materialise(connected_components(edges), "near-comps")
 
-    named = shared.join(comps, F.col("one.cls") == F.col("node"), "left").select("band", "key", "one", F.coalesce("comp", "one.cls").alias("comp"))
-    apart = named.groupBy("band", "key").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).where("c1 <> c2").select("band", "key")
-    named = materialise(named.join(apart, ["band", "key"]), "near-apart")
-    other = named.select("band", "key", F.col("one").alias("two"), F.col("comp").alias("comp2"))
-    rest = _pairs(named.join(other, ["band", "key"]).where("comp < comp2"), F.col("one"), F.col("two"), similarity).join(tested, ["a", "b"], "left_anti")
+    named = shared.join(comps, F.col("one.cls") == F.col("node"), "left").select("key", "one", F.coalesce("comp", "one.cls").alias("comp"))
+    apart = named.groupBy("key").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).where("c1 <> c2").select("key")
+    named = materialise(named.join(apart, "key", "left_semi"), "near-apart")
+    # a set with more hashes of its own than the similarity leaves has no partner; the others' bounds count for each pair
+    own = materialise(_own_hashes(sets.join(named.select("one.cls").distinct(), "cls", "left_semi")), "near-own")
+    left = named.join(own, F.col("one.cls") == F.col("cls"), "left").select("key", "one", "comp", (F.col("one.n") - F.coalesce("own", F.lit(0))).alias("most"))
+    left = left.where(F.col("most") >= F.lit(similarity) * F.col("one.n"))
+    other = left.select("key", F.col("one").alias("two"), F.col("comp").alias("comp2"), F.col("most").alias("most2"))
+    common = F.least("most", "most2")
+    able = common >= F.lit(similarity) * (F.col("one.n") + F.col("two.n") - common)
+    rest = _pairs(left.join(other, "key").where("comp < comp2").where(able), F.col("one"), F.col("two"), similarity).join(tested, ["a", "b"], "left_anti")
     whole = materialise(connected_components(edges.unionAll(_similar(rest, sets, similarity))), "near-all")
-    for t in (shared, sets, tested, edges, comps, named):
+    for t in (shared, sets, tested, edges, comps, named, own):
         drop_materialised(t)
 
     classes = rows.groupBy("cls").agg(F.min("doc_id").alias("rep"))

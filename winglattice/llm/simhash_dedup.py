@@ -112,10 +112,27 @@ def _chain_ok(x: Column, start: Column, m: int, t: int, only: int | None = None)
 
 
 def chain_found(x: Column, m: int, t: int) -> Column:
-    """Does some start on the ring keep to every chain budget? It does for any x of at most t bits."""
+    """Does some start on the ring keep to every chain budget? It does for any x of at most t bits.
+
+    With eight segments the counts lie in the bytes of one long: a rotation makes a start the first byte, three shifted sums
+    make all its chains, and one sum with the budgets' complements shows in the bytes' top bits which are exceeded.
+    """
     out = F.lit(False)
-    for s in range(m):
-        out = out | _chain_ok(x, F.lit(s), m, t, only=s)
+    if m != 8 or t > 63:
+        for s in range(m):
+            out = out | _chain_ok(x, F.lit(s), m, t, only=s)
+        return out
+    counts = F.lit(0).cast("long")
+    for i in range(8):
+        byte = 0xFF << 8 * i
+        counts = counts.bitwiseOR(F.shiftleft(F.bit_count(x.bitwiseAND(F.lit(byte - (1 << 64) if i == 7 else byte))).cast("long"), 8 * i))
+    slack = sum((0x7F - b) << 8 * i for i, b in enumerate(chain_budgets(8, t)[:7]))  # the whole ring is the Hamming test
+    for s in range(8):
+        sums = F.shiftrightunsigned(counts, 8 * s).bitwiseOR(F.shiftleft(counts, 64 - 8 * s)) if s else counts
+        for step in (8, 16, 32):
+            sums = sums + F.shiftleft(sums, step)
+        over = (sums.bitwiseAND(F.lit((1 << 56) - 1)) + F.lit(slack)).bitwiseAND(F.lit(0x80808080808080))
+        out = out | (over == 0)
     return out
 
 

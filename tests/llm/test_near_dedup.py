@@ -79,7 +79,7 @@ def test_radius_holds_pairs_at_the_threshold():
     assert missed <= 1 and far < 0.3 * 1500
 
 
-def test_chains_in_bytes_equal_plain_chains(spark):
+def test_chains_by_masks_equal_plain_chains(spark):
     """Random differences of all sizes, with every bit of the top byte among them."""
     rng = np.random.default_rng(5)
     xs = [0, -1, -(1 << 63), (1 << 63) - 1] + [int(np.packbits(rng.random(64) < p, bitorder="little").view(np.int64)[0]) for p in rng.uniform(0, 1, 400)]

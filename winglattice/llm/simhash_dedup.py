@@ -15,6 +15,8 @@ zero; a row with a null id gets the component of its fingerprint, where null ids
 
 from __future__ import annotations
 
+import functools
+
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -96,8 +98,8 @@ def _keys(fp: Column, m: int, t: int) -> Column:
     return F.array(*out)
 
 
-def _chain_ok(x: Column, start: Column, m: int, t: int, only: int | None = None) -> Column:
-    """Do the differing bits in ``x`` keep to every chain budget from ``start``, or from ``only`` whatever it is?"""
+def _chain_ok(x: Column, start: Column, m: int, t: int) -> Column:
+    """Do the differing bits in ``x`` keep to every chain budget from ``start``?"""
     counts = [F.bit_count(_segment(x, i, m)[0]) for i in range(m)]
     branches = None
     for s in range(m):
@@ -105,35 +107,25 @@ def _chain_ok(x: Column, start: Column, m: int, t: int, only: int | None = None)
         for i, b in enumerate(chain_budgets(m, t)):
             run = run + counts[(s + i) % m]
             ok = ok & (run <= b)
-        if s == only:
-            return ok
         branches = F.when(start == s, ok) if branches is None else branches.when(start == s, ok)
     return branches
 
 
+def _chain_mask(start: int, length: int, m: int) -> int:
+    """The bits of a chain of segments on the ring, as a signed long."""
+    mask = 0
+    for i in range(start, start + length):
+        lo, hi = i % m * BITS // m, (i % m + 1) * BITS // m
+        mask |= (1 << hi) - (1 << lo)
+    return mask - (mask >> 63 << 64)
+
+
 def chain_found(x: Column, m: int, t: int) -> Column:
-    """Does some start on the ring keep to every chain budget? It does for any x of at most t bits.
-
-    With eight segments the counts lie in the bytes of one long: a rotation makes a start the first byte, three shifted sums
-    make all its chains, and one sum with the budgets' complements shows in the bytes' top bits which are exceeded.
-    """
-    out = F.lit(False)
-    if m != 8 or t > 63:
-        for s in range(m):
-            out = out | _chain_ok(x, F.lit(s), m, t, only=s)
-        return out
-    counts = F.lit(0).cast("long")
-    for i in range(8):
-        byte = 0xFF << 8 * i
-        counts = counts.bitwiseOR(F.shiftleft(F.bit_count(x.bitwiseAND(F.lit(byte - (1 << 64) if i == 7 else byte))).cast("long"), 8 * i))
-    slack = sum((0x7F - b) << 8 * i for i, b in enumerate(chain_budgets(8, t)[:7]))  # the whole ring is the Hamming test
-    for s in range(8):
-        sums = F.shiftrightunsigned(counts, 8 * s).bitwiseOR(F.shiftleft(counts, 64 - 8 * s)) if s else counts
-        for step in (8, 16, 32):
-            sums = sums + F.shiftleft(sums, step)
-        over = (sums.bitwiseAND(F.lit((1 << 56) - 1)) + F.lit(slack)).bitwiseAND(F.lit(0x80808080808080))
-        out = out | (over == 0)
-    return out
+    """Does some start on the ring keep to every chain budget? It does for any x of at most t bits; the whole ring, which is
+    the Hamming test, is left to the caller."""
+    budgets = chain_budgets(m, t)
+    chain = lambda s, n: F.bit_count(x.bitwiseAND(F.lit(_chain_mask(s, n, m)))) <= budgets[n - 1]
+    return functools.reduce(lambda a, b: a | b, [functools.reduce(lambda a, b: a & b, [chain(s, n) for n in range(1, m)]) for s in range(m)])
 
 
 def _forest(pdf, t: int):

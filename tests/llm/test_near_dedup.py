@@ -103,3 +103,19 @@ def test_a_group_around_one_text(spark):
         rows.append((i, " ".join(text)))
     got = {r["doc_id"]: r["component_id"] for r in near_dedup.similar_components(spark.createDataFrame(rows, DOCS)).collect()}
     assert got == similar_groups(rows)
+
+
+def test_sketch_bounds_what_sets_share():
+    """Never below the truth at any size; close to it for sets of some hundred hashes. Empty sets share nothing."""
+    rng = np.random.default_rng(7)
+    bound = lambda x, y: int(np.bitwise_count((x[0] & y[0]).view(np.uint64)).sum()) + min(x[1], y[1])
+    for n in (0, 1, 5, 40, 300, 3000):
+        for share in (0, 0.5, 0.8, 1):
+            common = int(n * share)
+            h = rng.integers(0, 1 << 64, 2 * n - common, np.uint64)
+            x, y = near_dedup.sketch(h[:n]), near_dedup.sketch(h[n - common :])
+            assert bound(x, y) >= common
+            if n <= 300 and share >= 0.5:
+                assert bound(x, y) <= common + 0.25 * n
+    crowded = rng.integers(0, 1 << 56, 50, np.uint64)  # all in one range
+    assert bound(near_dedup.sketch(crowded), near_dedup.sketch(crowded)) == 50

@@ -10,6 +10,8 @@
 4. Every class is first tested against two hubs of each of its keys; the classes that stay apart are then tested against
    every class of another component that shares a key. A dense group so costs a few tests a member, never all pairs. Before the
    second round, hashes that one set alone has bound what it can share: a set with over a fifth of such hashes has no partner.
+   A pair's common hashes are bounded too, by the smaller of both sets' counts in each of 256 ranges (:func:`sketch`). Both
+   bounds are never below the truth, so they lose no link; above about a thousand words the second one prunes little.
 5. The last test is exact: it counts the common hashes of both whole sets. Two different shingles meet with probability 2^-64.
 
 Defined results: null and empty texts are one class; a text under five words is one shingle; a row without an id stays.
@@ -75,6 +77,18 @@ def majority(hashes: np.ndarray, chunk: int = 1 << 15) -> int:
     return int(np.packbits(ones * 2 > len(hashes), bitorder="little").view(np.int64)[0])
 
 
+RANGES = 256  #: of hash values that a sketch counts
+WIDTH = 4  #: largest count of a range that it holds; the rest is in its overflow
+
+
+def sketch(hashes: np.ndarray) -> tuple[np.ndarray, int]:
+    """Counts of the ranges in unary, as 16 words, and what is above WIDTH: two sets have in common no more hashes than the set
+    bits of both words ANDed and the smaller overflow."""
+    counts = np.bincount((hashes >> np.uint64(56)).astype(np.int64), minlength=RANGES)
+    held = counts[:, None] > np.arange(WIDTH)
+    return np.packbits(held.ravel(), bitorder="little").view(np.int64), int(len(hashes) - held.sum())
+
+
 def bit_difference(a: int, b: int, common: int) -> float:
     """Probability that a fingerprint bit differs between sets of a and b hashes with ``common`` ones in both."""
     from math import comb
@@ -188,6 +202,20 @@ def _own_hashes(sets: DataFrame) -> DataFrame:
     return alone.groupBy("cls").agg(F.count(F.lit(1)).alias("own"))
 
 
+def _sketches(sets: DataFrame) -> DataFrame:
+    """(cls, held, over): the sketch of each set."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            made = [sketch(np.frombuffer(x.as_buffer(), np.uint64)) for x in batch.column(1)]
+            held = pa.array([x for x, _ in made], pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), held, pa.array([x for _, x in made], pa.int32())], ["cls", "held", "over"])
+
+    return sets.select("cls", "hashes").mapInArrow(run, "cls bigint, held array<bigint>, over int")
+
+
 def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY) -> DataFrame:
     """One row per input row: doc_id, digest, component_id (smallest id that links reach)."""
     rows = materialise(signatures(docs, id_col, text_col), "near")
@@ -208,15 +236,17 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     apart = named.groupBy("key").agg(F.min("comp").alias("c1"), F.max("comp").alias("c2")).where("c1 <> c2").select("key")
     named = materialise(named.join(apart, "key", "left_semi"), "near-apart")
     # a set with more hashes of its own than the similarity leaves has no partner; the others' bounds count for each pair
-    own = materialise(_own_hashes(sets.join(named.select("one.cls").distinct(), "cls", "left_semi")), "near-own")
-    left = named.join(own, F.col("one.cls") == F.col("cls"), "left").select("key", "one", "comp", (F.col("one.n") - F.coalesce("own", F.lit(0))).alias("most"))
+    open_sets = materialise(sets.join(named.select("one.cls").distinct(), "cls", "left_semi"), "near-open")
+    own = materialise(_sketches(open_sets).join(_own_hashes(open_sets), "cls", "left"), "near-own")
+    left = named.join(own, F.col("one.cls") == F.col("cls")).select("key", "one", "comp", (F.col("one.n") - F.coalesce("own", F.lit(0))).alias("most"), "held", "over")
     left = left.where(F.col("most") >= F.lit(similarity) * F.col("one.n"))
-    other = left.select("key", F.col("one").alias("two"), F.col("comp").alias("comp2"), F.col("most").alias("most2"))
-    common = F.least("most", "most2")
-    able = common >= F.lit(similarity) * (F.col("one.n") + F.col("two.n") - common)
+    other = left.select("key", F.col("one").alias("two"), F.col("comp").alias("comp2"), F.col("most").alias("most2"), F.col("held").alias("held2"), F.col("over").alias("over2"))
+    enough = lambda common: common >= F.lit(similarity) * (F.col("one.n") + F.col("two.n") - common)
+    both_hold = functools.reduce(lambda a, b: a + b, [F.bit_count(F.col("held")[i].bitwiseAND(F.col("held2")[i])) for i in range(RANGES * WIDTH // 64)])
+    able = enough(F.least("most", "most2")) & enough(both_hold + F.least("over", "over2"))
     rest = _pairs(left.join(other, "key").where("comp < comp2").where(able), F.col("one"), F.col("two"), similarity).join(tested, ["a", "b"], "left_anti")
     whole = materialise(connected_components(edges.unionAll(_similar(rest, sets, similarity))), "near-all")
-    for t in (shared, sets, tested, edges, comps, named, own):
+    for t in (shared, sets, tested, edges, comps, named, open_sets, own):
         drop_materialised(t)
 
     classes = rows.groupBy("cls").agg(F.min("doc_id").alias("rep"))

@@ -25,7 +25,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NON_SPACE, Words, blocks, drop_materialised, materialise, mix, windows
+from .common import NON_SPACE, Words, blocks, drop_materialised, materialise, mix, salted_join, windows
 from .components import connected_components
 from .simhash_dedup import BITS, chain_found
 
@@ -249,10 +249,16 @@ def similar_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     for t in (shared, sets, tested, edges, comps, named, open_sets, own):
         drop_materialised(t)
 
-    classes = rows.groupBy("cls").agg(F.min("doc_id").alias("rep"))
-    whole = classes.join(whole.withColumnRenamed("node", "cls"), "cls", "left").select("cls", "rep", F.coalesce("comp", "cls").alias("comp"))
-    smallest = whole.groupBy("comp").agg(F.min("rep").alias("component_id"))
-    return rows.select("doc_id", "digest", "cls").join(whole.join(smallest, "comp").select("cls", "component_id"), "cls").select("doc_id", "digest", "component_id")
+    classes = rows.groupBy("cls").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("size"))
+    named = materialise(classes.join(whole.withColumnRenamed("node", "cls"), "cls", "left").select("cls", "rep", "size", "comp"), "near-named")
+    linked = named.where("comp IS NOT NULL")
+    smallest = materialise(linked.groupBy("comp").agg(F.min("rep").alias("component_id"), F.count(F.lit(1)).alias("members")), "near-smallest")
+    alone = named.where("comp IS NULL").select("cls", "size", F.col("rep").alias("component_id"))
+    by_class = salted_join(linked, smallest, ["comp"], "members").select("cls", "size", "component_id").unionAll(alone)
+    by_class = materialise(by_class, "near-classes")
+    for t in (whole, named, smallest):
+        drop_materialised(t)
+    return salted_join(rows.select("doc_id", "digest", "cls"), by_class, ["cls"], "size").select("doc_id", "digest", "component_id")
 
 
 def drop_similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = SIMILARITY) -> DataFrame:

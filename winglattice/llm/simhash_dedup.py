@@ -21,7 +21,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, salted_join, table
+from .common import drop_materialised, materialise, salted_join, table
 from .components import connected_components
 
 BITS = 64
@@ -189,9 +189,14 @@ def near_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     rows = materialise(fingerprints(docs, id_col, text_col, **kind), "simhash")
     classes = rows.groupBy("fp").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("size"))
     comps = connected_components(near_edges(classes.select("fp"), max_bits, segments, heavy))
-    named = classes.join(comps.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "rep", "size", F.coalesce("comp", "fp").alias("comp"))
-    smallest = named.groupBy("comp").agg(F.min("rep").alias("component_id"))
-    by_class = materialise(named.join(smallest, "comp").select("fp", "component_id", "size"), "simhash-classes")
+    named = materialise(classes.join(comps.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "rep", "size", "comp"), "simhash-named")
+    linked = named.where("comp IS NOT NULL")
+    smallest = materialise(linked.groupBy("comp").agg(F.min("rep").alias("component_id"), F.count(F.lit(1)).alias("members")), "simhash-smallest")
+    alone = named.where("comp IS NULL").select("fp", F.col("rep").alias("component_id"), "size")
+    by_class = salted_join(linked, smallest, ["comp"], "members").select("fp", "component_id", "size").unionAll(alone)
+    by_class = materialise(by_class, "simhash-classes")
+    for t in (named, smallest):
+        drop_materialised(t)
     return salted_join(rows, by_class, ["fp"], "size").select("doc_id", "fp", "component_id")
 
 

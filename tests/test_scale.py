@@ -7,7 +7,8 @@ import time
 from pyspark.sql import functions as F
 
 from winglattice.model import literal_edges
-from winglattice.plans import heaviest_first, kernels, lineage, structure
+from winglattice.operators import relational as rel
+from winglattice.plans import heaviest_first, kernels, lineage, priority_trials, structure
 
 KEY = structure.KEY
 
@@ -50,3 +51,24 @@ def test_heavy_butterflies_close_most_trials(spark, monkeypatch):
     got = kernels.kernel_winners(e, 12, coin="portable", max_edges=100)
     assert sorted(map(tuple, got.select("trial", *KEY, "w").collect())) == want
     assert sum(left) <= 2
+
+
+def test_baseline_needs_no_list_of_butterflies(spark, monkeypatch):
+    e = some_edges(spark, n=14, share=0.6).cache()
+    want = sorted(map(tuple, kernels.kernel_winners(e, 6, coin="portable").select("trial", *KEY, "w").collect()))
+    assert want == sorted(map(tuple, priority_trials.priority_wedge_winners(e, 6, every=True).collect()))
+    monkeypatch.setattr(priority_trials, "all_butterflies", None)
+    assert want == sorted(map(tuple, priority_trials.priority_wedge_winners(e, 6).collect()))
+
+
+def test_vector_pairs_are_exact(spark):
+    """Blocks of matrices, odd vectors and products beyond a double's integers."""
+    big = 3_000_000_001
+    rows = [(i, [(i * 7 + j) % 11 - 5 for j in range(6)]) for i in range(30)] + [(30, None), (31, [1, 2]), (32, [1, None, 3, 4, 5, 6]), (33, [big, 1, 0, 0, 0, 0])]
+    v = spark.createDataFrame(rows, "y bigint, qb array<bigint>")
+    got = {(r["x"], r["y"]): (r["dot"], r["gap"]) for r in rel.vector_pairs(v.selectExpr("y x", "qb qa").where("x % 3 = 0"), v, 4, 5).collect()}
+    assert len(got) == 12 * 34
+    for (x, y), value in got.items():
+        a, b = rows[x][1], rows[y][1]
+        odd = a is None or b is None or len(a) != len(b) or None in a or None in b
+        assert value == ((None, None) if odd else (sum(p * q for p, q in zip(a, b)), sum((p - q) ** 2 for p, q in zip(a, b))))

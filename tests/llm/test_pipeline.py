@@ -71,3 +71,29 @@ def test_odd_rows_pass_through_every_stage(spark, tmp_path, rows):
         kept = [r["doc_id"] for r in tables[2].collect()]
         assert len([i for i in kept if i is not None]) == len({i for i in kept if i is not None})
         assert not {4, 5} <= set(kept)
+
+
+def test_texts_go_to_python_in_small_batches(spark):
+    """An executor holds a batch twice and its worker once more: 10,000 texts at once took too much memory."""
+    keys = [f"spark.sql.execution.arrow.{k}" for k in ("maxRecordsPerBatch", "maxBytesPerBatch")]
+    before = {k: spark.conf.get(k) for k in keys}
+
+    def sizes(batches):
+        import pyarrow as pa
+
+        yield pa.RecordBatch.from_arrays([pa.array([b.num_rows for b in batches], pa.int64())], ["n"])
+
+    docs = common.table(spark, "/root/testdata/sf0.01", "documents")
+    docs = docs.unionAll(docs).unionAll(docs).unionAll(docs).coalesce(1)
+    try:
+        for _, stage in (corpus_pipeline.STAGES[i] for i in (0, 3)):
+            for k in keys:
+                spark.conf.unset(k)
+            got = [r["n"] for r in stage(spark, docs, "/root/testdata/sf0.01").mapInArrow(sizes, "n bigint").collect()]
+            assert sum(got) > common.BATCH_ROWS >= max(got)
+        spark.conf.set(keys[0], "100")
+        common.small_batches(spark)
+        assert spark.conf.get(keys[0]) == "100"  # a smaller setting stays
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)

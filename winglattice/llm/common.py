@@ -76,6 +76,21 @@ def text_megabytes(docs: DataFrame, text_col: str = "text") -> float:
     return float(docs.agg(F.coalesce(F.sum(F.octet_length(text_col)), F.lit(0)).alias("b")).first()["b"]) / 1e6
 
 
+BATCH_ROWS, BATCH_BYTES = 1000, 8 << 20  #: of an Arrow batch of texts
+BLOCK = 1 << 18  #: text bytes that a Python function of the pipeline works on at once
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Let the session hand texts to Python in small Arrow batches. By default one holds 10,000 rows or 64 MB, which the JVM has as
+    direct memory twice a task, and the worker once more. Batches say nothing about results; smaller settings stay. The setting
+    outlives the call, as tables that a stage returns run later."""
+    for key, most in (("maxRecordsPerBatch", BATCH_ROWS), ("maxBytesPerBatch", BATCH_BYTES)):
+        key = f"spark.sql.execution.arrow.{key}"
+        have = spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(spark.conf.get(key))
+        if not 0 < have <= most:
+            spark.conf.set(key, str(most))
+
+
 HOT_SHARE = 1000  #: a key is hot if it has over one row in so many; there are fewer such keys than this
 SALTS = 64  #: tasks that the rows of a hot key are dealt to
 

@@ -25,7 +25,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NON_SPACE, Words, blocks, drop_materialised, materialise, mix, salted_join, windows
+from .common import BLOCK, NON_SPACE, Words, blocks, drop_materialised, materialise, mix, salted_join, windows
 from .components import connected_components
 from .simhash_dedup import BITS, chain_found
 
@@ -123,7 +123,7 @@ def _map_sets(docs: DataFrame, columns, schema: str, make):
 
         for b in batches:
             at = b.num_columns - 1
-            for i, j, buf, bounds in blocks(b, at):
+            for i, j, buf, bounds in blocks(b, at, BLOCK):
                 made = make(list(shingle_sets(buf, bounds)))
                 arrays = [b.column(k).slice(i, j - i) for k in range(at)] + made
                 yield pa.RecordBatch.from_arrays(arrays, names)

@@ -3,10 +3,11 @@
 from __future__ import annotations
 
 from . import decontaminate, exact_dedup, near_dedup, packing, quality_qda
-from .common import table
+from .common import small_batches, table
 
 
 def quality(spark, docs, sf_dir):
+    small_batches(spark)
     return quality_qda.keep_good(docs, table(spark, sf_dir, "labels"))
 
 
@@ -15,10 +16,12 @@ def exact(spark, docs, sf_dir):
 
 
 def near(spark, docs, sf_dir):
+    small_batches(spark)
     return near_dedup.drop_similar(docs)
 
 
 def benchmark(spark, docs, sf_dir):
+    small_batches(spark)
     return decontaminate.decontaminate(docs, table(spark, sf_dir, "benchmark"))
 
 

@@ -18,7 +18,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NON_SPACE, Words, blocks, table
+from .common import BLOCK, NON_SPACE, Words, blocks, table
 
 FEATURES = [
     "log_words", "word_length", "word_length_spread", "upper", "symbols", "shouting", "digits", "repeated_word",
@@ -133,14 +133,14 @@ def fit(counts, sums, squares, shrink_pooled: float = 0.5, shrink_identity: floa
     return Model(means, np.array(factors), np.array(log_dets), float(np.log(counts[1] / counts[0])))
 
 
-def features(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def features(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block: int = 1 << 20) -> DataFrame:
     """(doc_id, x): feature vectors, one per row."""
 
     def run(batches):
         import pyarrow as pa
 
         for b in batches:
-            rows = [measure(buf, bounds) for _, _, buf, bounds in blocks(b, 1)]
+            rows = [measure(buf, bounds) for _, _, buf, bounds in blocks(b, 1, block)]
             x = np.concatenate(rows) if rows else np.empty((0, len(FEATURES)))
             flat = pa.ListArray.from_arrays(np.arange(len(x) + 1, dtype=np.int32) * len(FEATURES), pa.array(x.ravel()))
             yield pa.RecordBatch.from_arrays([b.column(0), flat], ["doc_id", "x"])
@@ -208,14 +208,14 @@ def score_documents(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id",
 
 def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.5, **kind) -> DataFrame:
     """The rows of ``docs`` that score ``threshold`` or more, with all their columns; texts are scored where they lie."""
-    model = docs.sparkSession.sparkContext.broadcast(train(features(docs, id_col, text_col), labels, **kind))
+    model = docs.sparkSession.sparkContext.broadcast(train(features(docs, id_col, text_col, BLOCK), labels, **kind))
     at = docs.columns.index(text_col)
 
     def run(batches):
         import pyarrow as pa
 
         for b in batches:
-            keep = [model.value.scores(measure(buf, bounds)) >= threshold for _, _, buf, bounds in blocks(b, at)]
+            keep = [model.value.scores(measure(buf, bounds)) >= threshold for _, _, buf, bounds in blocks(b, at, BLOCK)]
             yield b.filter(pa.array(np.concatenate(keep) if keep else np.empty(0, bool)))
 
     return docs.mapInArrow(run, docs.schema)

@@ -53,6 +53,40 @@ def test_heavy_butterflies_close_most_trials(spark, monkeypatch):
     assert sum(left) <= 2
 
 
+def test_sparse_graph_leaves_no_trial_to_the_rounds(spark, monkeypatch):
+    """Where no heaviest edges meet in a butterfly the limit falls until every trial is closed; either pivot and either bound."""
+    e = some_edges(spark, seed=8, n=150, share=0.05, probabilities=(0.5, 0.7)).cache()
+    want = sorted(map(tuple, kernels.kernel_winners(e, 30, coin="portable").select("trial", *KEY, "w").collect()))
+    monkeypatch.setattr(kernels, "settle_open", None)
+    for options in ({"pivot": "l"}, {"pivot": "r"}, {"bound": "global"}):
+        got = kernels.kernel_winners(e, 30, coin="portable", max_edges=600, **options)
+        assert sorted(map(tuple, got.select("trial", *KEY, "w").collect())) == want
+
+
+def test_limit_rises_where_too_many_edges_are_heavy(spark):
+    """Not even the heaviest butterflies' edges may go out, or only those of some: the rounds settle the rest."""
+    rng = random.Random(3)
+    for weight in (lambda: 5, lambda: rng.choice((1, 1, 1, 9))):
+        e = literal_edges(spark, [(l, r, weight(), 0.4) for l in range(14) for r in range(14)]).cache()
+        want = sorted(map(tuple, kernels.kernel_winners(e, 5, coin="portable").select("trial", *KEY, "w").collect()))
+        for most in (10, 60):
+            got = kernels.kernel_winners(e, 5, coin="portable", max_edges=most)
+            assert sorted(map(tuple, got.select("trial", *KEY, "w").collect())) == want
+
+
+def test_tables_between_steps_are_dropped(spark):
+    """Of the bounds only one table is there while they are used, and none after the last trial is closed."""
+    e = some_edges(spark, n=40, share=0.5, probabilities=(0.9,)).cache()
+    at = lineage.shared_dir(spark).removeprefix("file://")
+    tables = lambda: {f for f in os.listdir(at) if f.startswith(("pairs-", "bounds-", "heavy"))}
+    before = tables()
+    held = heaviest_first.held_bounds(e.select("l", "r", "w", "p_thr"))
+    assert {f.split("-")[0] for f in tables() - before} == {"bounds"} and held.count()
+    lineage.drop(held)
+    assert kernels.kernel_winners(e, 12, coin="portable", max_edges=100).count() >= 12
+    assert tables() == before
+
+
 def test_baseline_needs_no_list_of_butterflies(spark, monkeypatch):
     e = some_edges(spark, n=14, share=0.6).cache()
     want = sorted(map(tuple, kernels.kernel_winners(e, 6, coin="portable").select("trial", *KEY, "w").collect()))

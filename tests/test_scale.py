@@ -87,6 +87,35 @@ def test_tables_between_steps_are_dropped(spark):
     assert tables() == before
 
 
+def test_global_bounds_of_uneven_weights_leave_no_trial_to_the_rounds(spark, monkeypatch):
+    """Few edges are far heavier than the rest, so every edge's global bound is beyond all butterflies."""
+    rng = random.Random(4)
+    e = literal_edges(spark, [(l, r, 500 if (l + r) % 40 == 0 else rng.randint(1, 60), 0.6) for l in range(40) for r in range(40) if rng.random() < 0.3 or (l + r) % 40 == 0]).cache()
+    want = sorted(map(tuple, kernels.kernel_winners(e, 20, coin="portable").select("trial", *KEY, "w").collect()))
+    monkeypatch.setattr(kernels, "settle_open", None)
+    got = kernels.kernel_winners(e, 20, coin="portable", max_edges=400, bound="global")
+    assert sorted(map(tuple, got.select("trial", *KEY, "w").collect())) == want
+
+
+def test_open_trials_are_settled_in_batches(spark, monkeypatch):
+    e = some_edges(spark, n=20, share=0.5, probabilities=(0.3,)).cache()
+    want = sorted(map(tuple, kernels.kernel_winners(e, 9, coin="portable").select("trial", *KEY, "w").collect()))
+    sizes, settle = [], kernels.settle_open
+    monkeypatch.setattr(kernels, "settle_open", lambda bounded, still, *a: sizes.append(still.count()) or settle(bounded, still, *a))
+    monkeypatch.setattr(kernels, "_heavy_edges", lambda *a: None)
+    got = kernels.kernel_winners(e, 9, coin="portable", max_edges=10)
+    assert sorted(map(tuple, got.select("trial", *KEY, "w").collect())) == want
+    assert sum(sizes) == 9 and max(sizes) <= kernels.WEDGES
+
+
+def test_cold_item_graph_joins_sales_once(spark):
+    """Degrees are those that the ratings are counted by: no second build of the same pairs."""
+    from winglattice.sources.graphs import graph
+
+    plan = graph(spark, "/root/testdata/sf0.001", "g5")._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("orders.parquet") + plan.count("Relation [o_") <= 2
+
+
 def test_baseline_needs_no_list_of_butterflies(spark, monkeypatch):
     e = some_edges(spark, n=14, share=0.6).cache()
     want = sorted(map(tuple, kernels.kernel_winners(e, 6, coin="portable").select("trial", *KEY, "w").collect()))
